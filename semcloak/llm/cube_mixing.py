@@ -7,7 +7,7 @@ A source with target / size = r takes every document floor(r) times, and one tim
 f = r - floor(r). The flight phase of the cube method moves these probabilities inside the null space of the
 constraints "expected number of documents" and "expected number of words" until at most as many as there are
 constraints stay fractional; it runs on blocks of BLOCK documents of one source, then on blocks of what the
-blocks left, until one block per source is left. That small landing problem (a handful of documents) is
+blocks left, until one block per source is left, where the flight stops at LANDING documents. That small landing problem is
 settled by the subset whose words come nearest to what is due, ties by count and then by order.
 
 Random signs come from hashes of row content, so that reruns agree whatever the partitioning.
@@ -19,7 +19,6 @@ are ignored by ``plan_mix``.
 
 from __future__ import annotations
 
-import itertools
 from functools import reduce
 
 import numpy as np
@@ -33,6 +32,8 @@ from semcloak.runtime import materialise
 
 CAP = 3
 BLOCK = 2048
+#: Documents of a source that the landing phase settles at most.
+LANDING = 14
 EPS = 1e-9
 _WORD = "[^\\x20\\x09-\\x0D]+"
 
@@ -61,41 +62,41 @@ def source_targets(sizes: DataFrame, cap: int = CAP) -> DataFrame:
     return w.select("source", "n", "source_size", F.when(full, F.col("most")).otherwise(F.col("lam") * F.col("weight")).alias("target"))
 
 
-def flight(prob: np.ndarray, costs: np.ndarray, rng: np.random.Generator) -> np.ndarray:
-    """Move ``prob`` inside the null space of sum(prob * costs) until at most rows-of-costs entries are fractional."""
+def flight(prob: np.ndarray, costs: np.ndarray, rng: np.random.Generator, leave: int = 0) -> np.ndarray:
+    """Move ``prob`` inside the null space of sum(prob * costs), two constraints, until at most two entries, or
+    at most ``leave`` ones, are fractional."""
     p = prob.astype(float).copy()
-    k = costs.shape[0] + 1
-    open_ = [i for i in range(len(p)) if EPS < p[i] < 1 - EPS]
-    hand = open_[:k]
-    rest = iter(open_[k:])
-    while len(hand) == k:
-        u = np.linalg.svd(costs[:, hand])[2][-1] if k != 3 else np.cross(costs[0, hand], costs[1, hand])
-        if not np.any(np.abs(u) > 1e-12 * max(1.0, np.abs(costs[:, hand]).max())):
-            u = np.array([1.0, -1.0] + [0.0] * (k - 2)) if costs[0, hand[0]] == costs[0, hand[1]] else np.array([costs[0, hand[1]], -costs[0, hand[0]]] + [0.0] * (k - 2))
+    queue = [i for i in range(len(p)) if EPS < p[i] < 1 - EPS]
+    n_open, nxt, hand = len(queue), 3, queue[:3]
+    while len(hand) == 3 and n_open > leave:
+        c = costs[:, hand]
+        u = np.cross(c[0], c[1])
+        if np.abs(u).max() <= 1e-12 * max(1.0, np.abs(c).max()):
+            u = np.array([1.0, -1.0, 0.0])  # all three cost the same
         u = u / np.abs(u).max()
         q = p[hand]
         with np.errstate(divide="ignore", invalid="ignore"):
             up = np.where(u > 0, (1 - q) / u, np.where(u < 0, -q / u, np.inf)).min()
             down = np.where(u < 0, (q - 1) / u, np.where(u > 0, q / u, np.inf)).min()
         q = q + up * u if rng.random() * (up + down) < down else q - down * u
-        p[hand] = np.where(q < EPS, 0.0, np.where(q > 1 - EPS, 1.0, q))
-        hand = [i for i in hand if 0.0 < p[i] < 1.0]
-        for i in rest:
-            hand.append(i)
-            if len(hand) == k:
-                break
-        else:
-            if len(hand) < k:
-                break
+        p[hand] = q = np.where(q < EPS, 0.0, np.where(q > 1 - EPS, 1.0, q))
+        stay = [i for i, x in zip(hand, q, strict=True) if 0.0 < x < 1.0]
+        n_open -= 3 - len(stay)
+        more = queue[nxt : nxt + 3 - len(stay)]
+        nxt += len(more)
+        hand = stay + more
     return p
 
 
 def landing(prob: np.ndarray, sizes: np.ndarray, due: float) -> np.ndarray:
-    """Settle the few fractional entries: the subset whose words come nearest to ``due``."""
+    """Settle the few fractional entries: the subset whose words come nearest to ``due``, ties by count and order."""
     open_ = np.flatnonzero((prob > 0) & (prob < 1))
     out = np.round(prob)
-    best = min(itertools.product((0, 1), repeat=len(open_)), key=lambda s: (abs(float(np.dot(s, sizes[open_])) - due), abs(sum(s) - prob[open_].sum()), s))
-    out[open_] = best
+    if len(open_):
+        subsets = (np.arange(1 << len(open_))[:, None] >> np.arange(len(open_))) & 1
+        words = np.abs(subsets @ sizes[open_] - due)
+        count = np.abs(subsets.sum(1) - prob[open_].sum())
+        out[open_] = subsets[np.lexsort((np.arange(len(subsets)), count, words))[0]]
     return out
 
 
@@ -110,7 +111,7 @@ def _fly(land: bool):
         u, size = np.asarray(block.column("u")), np.asarray(block.column("size")).astype(float)
         order = np.lexsort((size, u))
         block, u, size = block.take(pa.array(order)), u[order], size[order]
-        p = flight(np.asarray(block.column("p")), np.vstack([np.ones(len(size)), size]), np.random.default_rng(_seed(u)))
+        p = flight(np.asarray(block.column("p")), np.vstack([np.ones(len(size)), size]), np.random.default_rng(_seed(u)), LANDING if land else 0)
         if land:
             open_ = (p > 0) & (p < 1)
             p = landing(p, size, float((p * size)[open_].sum()))
