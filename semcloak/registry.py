@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+from semcloak.plans import model  # noqa: F401  (registers its queries)
+from semcloak.plans.catalog import ORACLES, QUERIES
+
 
 def queries() -> dict:
-    return {}
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict:
-    return {}
+    return dict(ORACLES)
