@@ -13,7 +13,7 @@ Steps, none of which emits all pairs of a group or gathers a group in one task:
 3. each band bucket links its members to its smallest member; pairs are verified once;
 4. connected components by repeated minimum propagation with pointer jumping over written tables;
 5. buckets that still hold several components are cut into bounded blocks; block pairs compare sketches
-   of members in different components, and whatever may reach the threshold is verified.
+   of members in different components, and what may reach the threshold is confirmed on the full sets there.
 
 A pair at the threshold shares no band with probability (1 - t^ROWS)^BANDS, about 1.2e-5 at t = 0.8.
 
@@ -40,7 +40,8 @@ ROWS, BANDS = 7, 48
 COORDS = ROWS * BANDS
 #: Coordinates (their low 16 bits) that are kept for estimates.
 KEPT = 128
-BLOCK = 1024
+#: Shingles of a block of bucket members, about.
+BLOCK = 400_000
 
 
 def shingle_sets(words: bs.Words, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -171,23 +172,37 @@ def components(vertices: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def _block_pairs(percent: int):
-    """Members of one bucket's two blocks -> pairs of different components whose sketches may agree enough."""
+    """Members of one bucket's two blocks -> links between different components, confirmed on the full sets.
+
+    Components that a link joins count as one from then on, so at most one link a member is returned.
+    """
     t = percent / 100
     need = KEPT * t - 5 * (KEPT * t * (1 - t)) ** 0.5
 
     def run(table: pa.Table) -> pa.Table:
-        v, comp, n, side = (np.asarray(table.column(c)) for c in ("v", "comp", "n", "side"))
+        v, comp, n, side = (np.asarray(table.column(c).combine_chunks()) for c in ("v", "comp", "n", "side"))
         sk = np.frombuffer(b"".join(table.column("sk").to_pylist()), np.uint16).reshape(len(v), KEPT)
-        left = np.flatnonzero(side & 1)
+        flat = np.unique(np.asarray(table.column("grams").combine_chunks().flatten()), return_inverse=True)[1]
+        first = np.concatenate([[0], np.cumsum(n)])
+        mark = np.zeros(int(flat.max(initial=0)) + 1, bool)
+        comp = np.unique(comp, return_inverse=True)[1]
         right = np.flatnonzero(side & 2)
         a, b = [], []
-        for x in left:
+        for x in np.flatnonzero(side & 1):
             y = right[(comp[right] != comp[x]) & ((v[right] > v[x]) | (side[right] != 3))]
             y = y[100 * np.minimum(n[y], n[x]) >= percent * np.maximum(n[y], n[x])]
-            if len(y):
-                y = y[(sk[y] == sk[x]).sum(1) >= need]
-                a += [min(v[x], v[z]) for z in y]
-                b += [max(v[x], v[z]) for z in y]
+            y = y[(sk[y] == sk[x]).sum(1) >= need]
+            if not len(y):
+                continue
+            own = flat[first[x] : first[x + 1]]
+            mark[own] = True
+            both = np.add.reduceat(mark[flat], first[:-1])[y] if 8 * len(y) > len(v) else np.array([mark[flat[first[z] : first[z + 1]]].sum() for z in y])
+            mark[own] = False
+            for z in y[100 * both >= percent * (n[x] + n[y] - both)]:
+                if comp[z] != comp[x]:
+                    a.append(v[x])
+                    b.append(v[z])
+                    comp[comp == comp[z]] = comp[x]
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return run
@@ -209,28 +224,26 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     sets = materialise(texts.mapInArrow(_set_batches(k), "v long, grams array<long>").where(F.size("grams") > 0), "sets")
     edges = materialise(_verified(pairs, sets, percent), "edges")
     comp = materialise(components(ids, edges), "comp")
-    if more := _across(shared, comp, classes, pairs, sets, percent):
+    if more := _across(shared, comp, classes, sets, percent):
         comp = materialise(components(ids, edges.unionByName(more)), "comp")
     named = materialise(classes.select("s1", "s2", "n", "v").join(comp, "v", "left").select("s1", "s2", "n", F.coalesce("comp", "v").alias("component_id")), "named")
     out = sk.select("id", "n", "s1", "s2").join(named, ["s1", "s2", "n"], "left").select("id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("component_id", "id")).otherwise(F.col("id")).alias("component_id"))
     return out.withColumn("kept", F.col("id").eqNullSafe(F.col("component_id")))
 
 
-def _across(shared: DataFrame, comp: DataFrame, classes: DataFrame, tested: DataFrame, sets: DataFrame, percent: int) -> DataFrame | None:
+def _across(shared: DataFrame, comp: DataFrame, classes: DataFrame, sets: DataFrame, percent: int) -> DataFrame | None:
     """Links between members of one bucket that the first pass left in different components.
 
-    Every such pair is looked at: a pair apart after this step was apart, and tested, before it.
+    Every such pair is looked at inside its bucket's blocks; only links leave them.
     """
     placed = shared.select("key", "v", "n").join(comp, "v")
-    mixed = materialise(placed.groupBy("key").agg(F.count("*").alias("m"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 < c1 AND m > 2").select("key", "m"), "mixed")
+    mixed = materialise(placed.groupBy("key").agg(F.count("*").alias("m"), F.sum("n").alias("grams"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 < c1 AND m > 2").select("key", F.ceil(F.col("grams") / BLOCK).alias("blocks")), "mixed")
     if mixed.isEmpty():
         return None
-    blocks = F.ceil(F.col("m") / BLOCK)
-    at = placed.join(mixed, "key").join(classes.select("v", "sk"), "v").withColumn("at", F.pmod(F.xxhash64("v"), blocks)).withColumn("blocks", blocks)
+    at = placed.join(mixed, "key").join(classes.select("v", "sk"), "v").join(sets, "v").where(F.size("grams") == F.col("n")).withColumn("at", F.pmod(F.xxhash64("v"), F.col("blocks")))
     role = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda o: F.struct(F.least(o, F.col("at")).alias("p"), F.greatest(o, F.col("at")).alias("q"), F.when(o == F.col("at"), 3).when(F.col("at") < o, 1).otherwise(2).alias("side")))
-    dealt = at.select("key", "v", "comp", "n", "sk", F.explode(role).alias("w")).select("key", "v", "comp", "n", "sk", "w.*")
-    found = dealt.groupBy("key", "p", "q").applyInArrow(_block_pairs(percent), "a long, b long").distinct().join(tested, ["a", "b"], "left_anti")
-    more = materialise(_verified(materialise(found, "found"), sets, percent), "more")
+    dealt = at.select("key", "v", "comp", "n", "sk", "grams", F.explode(role).alias("w")).select("key", "v", "comp", "n", "sk", "grams", "w.*")
+    more = materialise(dealt.groupBy("key", "p", "q").applyInArrow(_block_pairs(percent), "a long, b long").distinct(), "more")
     return None if more.isEmpty() else more
 
 
