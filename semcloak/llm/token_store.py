@@ -1,17 +1,17 @@
 """Token ids in a binary file format coded by a static range asymmetric numeral system.
 
-File format: Parquet rows, one per block, ordered by (part, block). A block holds whole documents in
-ascending id order; its ``data`` column is::
+File format: Parquet rows, one per segment of a part, parts and segments in ascending id order. A segment has its
+frequency table (2^SCALE slots over the ids that occur in it, deflated) and blocks of whole documents, each block with the
+number of ids before it in the part, its number of ids, the CRC-32 of its data, and data::
 
     header   magic 'RAN1', lanes, steps, tokens, documents, checkpoint interval (little-endian uint32)
-    docs     per document: id (int64, and a null flag byte), tokens (uint32)
+    docs     per document: id (int64), then null flags (a byte each), then numbers of tokens (uint32)
     points   per checkpoint: word offset (uint32) and the lanes' states (uint64)
     words    32-bit renormalisation words
 
-with ``crc`` the CRC-32 of data. Symbols are laid out step by step over the lanes; every lane is an own
-coder, all lanes share one static frequency table (also a Parquet row), whose counts come from a pass over
-all documents and are scaled to 2^SCALE with at least one slot for each id of the vocabulary. Decoding can
-begin at any checkpoint of any block, so blocks and spans within blocks decode in parallel.
+Symbols are laid out step by step over the lanes; every lane is a coder of its own, and all lanes of all blocks
+of a segment share the segment's table. Decoding can begin at any checkpoint of any block, so blocks and spans within
+blocks decode in parallel. A writing task holds one segment's ids (SEGMENT_TOKENS, or one document if that has more).
 
 Cases: null and empty texts have the end id alone; repeated ids are ordered by text; null ids come first;
 an empty table writes no block; extra columns are ignored.
@@ -19,10 +19,10 @@ an empty table writes no block; extra columns are ignored.
 
 from __future__ import annotations
 
-import re
+import json
 import struct
+import unicodedata
 import zlib
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,60 +37,92 @@ from semcloak.runtime import write_table
 SCALE = 20
 LANES = 1024
 BLOCK_TOKENS = 1 << 18
+SEGMENT_TOKENS = 1 << 22
 CHECKPOINT_STEPS = 128
 _LOW = np.uint64(1 << 31)
 _U = np.uint64
-_MEMO_MAX = 400_000
+#: Words, and pieces, that a worker remembers.
+_MEMO_MAX = 600_000
 
 
 class WordEncoder:
-    """Ids of a text, word by word through a bounded memo.
+    """Ids of a text, word by word through bounded memos that live as long as the worker.
 
-    Sound for tokenizers that never join text across a space or line end (white space dropped, as with
-    word-end pieces); ``splits`` says whether that is so, otherwise whole texts are encoded.
+    Sound where the tokenizer's own file says that nothing joins across a space or line end: it drops white space, and
+    its model sees the matches of one pattern in the normalised (composed, lower-case) text. Words of Latin
+    characters are then cut by that pattern here and only pieces not met before go to the model; words with other
+    characters, unprintable ones or an added token's string go through the whole tokenizer, as do all texts of other tokenizers.
     """
 
     def __init__(self, path: str):
+        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.size = self.tokenizer.get_vocab_size()
-        self.memo: dict[str, list[int]] = {}
-        self.splits = self._whole(" a b\n\nc  d ") == self._whole("a") + self._whole("b") + self._whole("c") + self._whole("d")
-
-    def _whole(self, text: str) -> list[int]:
-        return self.tokenizer.encode(text, add_special_tokens=False).ids
-
-    def pieces(self, text: str) -> list[str]:
-        """What is encoded apart: words where that is sound, else the whole text."""
-        return re.split("[ \n]+", text) if self.splits else [text]
-
-    def counts(self, pieces: Counter, size: int) -> np.ndarray:
-        total = np.zeros(size, np.int64)
-        names = list(pieces)
-        for k in range(0, len(names), 50_000):
-            part = names[k : k + 50_000]
-            for w, e in zip(part, self.tokenizer.encode_batch(part, add_special_tokens=False), strict=True):
-                for x in e.ids:
-                    total[x] += pieces[w]
-        return total
-
-    def ids(self, text: str) -> list[int]:
+        plan = json.loads(self.tokenizer.to_str())
+        norm, pre = plan.get("normalizer") or {}, plan.get("pre_tokenizer") or {}
+        norms, pres = norm.get("normalizers", []), pre.get("pretokenizers", [])
+        self.splits = [x["type"] for x in norms] == ["NFC", "Replace", "Lowercase"] and [x["type"] for x in pres] == ["Split", "ByteLevel"] and pres[0]["behavior"] == "Removed" and pres[0]["invert"] and not pres[1]["add_prefix_space"] and not pres[1]["use_regex"] and norms[1]["pattern"] == {"Regex": "\\s+"}
+        if self.splits:
+            self.pattern = regex.compile(pres[0]["pattern"]["Regex"])
+        self.added = [t["content"] for t in plan.get("added_tokens", [])]
+        self.model = self.tokenizer.model
+        self.letters = _byte_letters()
+        self.pieces: dict[str, bytes] = {}
+        outer = self
+
+        class Memo(dict):
+            def __missing__(self, word: str) -> bytes:
+                got = outer.word(word)
+                if len(self) < _MEMO_MAX:
+                    self[word] = got
+                return got
+
+        self.memo = Memo()
+
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def word(self, word: str) -> bytes:
+        if not word:
+            return b""
+        if not word.isascii():
+            if max(word) >= "\u0250":
+                return self._whole(word)
+            word_ = unicodedata.normalize("NFC", word).lower()
+        else:
+            word_ = word.lower()
+        if not word.isprintable() or "<" in word and any(t in word for t in self.added):
+            return self._whole(word)
+        out = b""
+        for piece in self.pattern.findall(word_):
+            got = self.pieces.get(piece)
+            if got is None:
+                text = piece if piece.isascii() else "".join([self.letters[b] for b in piece.encode()])
+                got = np.array([t.id for t in self.model.tokenize(text)], "<u4").tobytes()
+                if len(self.pieces) < _MEMO_MAX:
+                    self.pieces[piece] = got
+            out += got
+        return out
+
+    def ids(self, text: str) -> bytes:
+        """The ids as little-endian unsigned 32-bit integers."""
         if not self.splits:
             return self._whole(text)
-        words = self.pieces(text)
-        memo = self.memo
-        new = [w for w in dict.fromkeys(words) if w not in memo]
-        if new:
-            if len(memo) + len(new) > _MEMO_MAX:
-                memo.clear()
-                new = list(dict.fromkeys(words))
-            for w, e in zip(new, self.tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-                memo[w] = e.ids
-        out: list[int] = []
-        for w in words:
-            out += memo[w]
-        return out
+        return b"".join(map(self.memo.__getitem__, text.replace("\n", " ").split(" ")))
+
+
+def _byte_letters() -> list[str]:
+    """The letter that stands for each byte in byte-level vocabularies: visible Latin-1 ones themselves, others from 256 on."""
+    out, spare = [], 256
+    for b in range(256):
+        if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b <= 255:
+            out.append(chr(b))
+        else:
+            out.append(chr(spare))
+            spare += 1
+    return out
 
 
 _encoders: dict[str, WordEncoder] = {}
@@ -103,13 +135,16 @@ def encoder(path: str) -> WordEncoder:
 
 
 def scaled_frequencies(counts: np.ndarray, scale: int = SCALE) -> np.ndarray:
-    """Slots of each id, summing to 2^scale, at least one each."""
-    n, total = len(counts), 1 << scale
-    if n > total:
-        raise ValueError("the vocabulary is larger than the table")
-    spare = total - n
-    slots = 1 + (counts.astype(object) * spare // max(1, int(counts.sum()))).astype(np.int64)
-    slots[int(np.argmax(slots))] += total - int(slots.sum())
+    """Slots of each id, summing to 2^scale: at least one for each id that occurs, none for others."""
+    there = np.flatnonzero(counts)
+    total = 1 << scale
+    if len(there) > total:
+        raise ValueError("more ids than slots")
+    slots = np.zeros(len(counts), np.int64)
+    if len(there):
+        spare = total - len(there)
+        slots[there] = 1 + (counts[there] * (spare / counts.sum())).astype(np.int64)
+        slots[there[np.argmax(slots[there])]] += total - slots.sum()
     return slots
 
 
@@ -186,101 +221,90 @@ def unpack_block(coder: Coder, data: bytes, crc: int) -> tuple[list[int | None],
     return [None if f else int(x) for x, f in zip(doc_ids, flags, strict=True)], lengths, np.concatenate(spans) if spans else np.zeros(0, np.uint32)
 
 
-def _count_ids(path: str, end_id: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(path)
-        total = np.zeros(max(enc.size, end_id + 1), np.int64)
-        seen: Counter = Counter()
-        for batch in batches:
-            for text in batch.column("text").to_pylist():
-                seen.update(enc.pieces(text or ""))
-                if len(seen) > _MEMO_MAX:
-                    total += enc.counts(seen, len(total))
-                    seen.clear()
-            total[end_id] += batch.num_rows
-        total += enc.counts(seen, len(total))
-        some = np.flatnonzero(total)
-        yield bs.to_batches(pa.schema([("token", pa.int64()), ("n", pa.int64()), ("size", pa.int64())]), {"token": some, "n": total[some], "size": np.full(len(some), len(total))})
-
-    return run
+FILE_SCHEMA = "part int, segment long, table binary, blocks array<struct<start: long, n_tokens: long, crc: long, data: binary>>"
 
 
-def _write_blocks(path: str, end_id: int, slots: bytes):
+def _write_segments(path: str, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        enc, coder, part = encoder(path), Coder(np.frombuffer(slots, np.int64)), TaskContext.get().partitionId()
-        doc_ids, lengths, held, n, block, before = [], [], [], 0, 0, 0
+        enc, part = encoder(path), TaskContext.get().partitionId()
+        size = max(enc.size, end_id + 1)
+        end = np.array([end_id], "<u4").tobytes()
+        docs: list[tuple[int | None, int]] = []
+        held: list[bytes] = []
+        n, segment, before = 0, 0, 0
 
         def flush() -> pa.RecordBatch:
-            data = pack_block(coder, doc_ids, lengths, np.concatenate(held))
-            return bs.to_batches(pa.schema([("part", pa.int32()), ("block", pa.int64()), ("part_start", pa.int64()), ("n_tokens", pa.int64()), ("crc", pa.int64()), ("data", pa.binary())]), {"part": [part], "block": [block], "part_start": [before], "n_tokens": [n], "crc": [zlib.crc32(data)], "data": [data]})
+            ids = np.frombuffer(b"".join(held), "<u4")
+            slots = scaled_frequencies(np.bincount(ids, minlength=size))
+            coder, blocks, at, first, tokens = Coder(slots), [], 0, 0, 0
+            for k, (_, m) in enumerate(docs):
+                tokens += m
+                if tokens >= BLOCK_TOKENS or k == len(docs) - 1:
+                    some = docs[first : k + 1]
+                    data = pack_block(coder, [d for d, _ in some], [c for _, c in some], ids[at : at + tokens])
+                    blocks.append({"start": before + at, "n_tokens": tokens, "crc": zlib.crc32(data), "data": data})
+                    at, first, tokens = at + tokens, k + 1, 0
+            block = pa.struct([("start", pa.int64()), ("n_tokens", pa.int64()), ("crc", pa.int64()), ("data", pa.binary())])
+            return bs.to_batches(
+                pa.schema([("part", pa.int32()), ("segment", pa.int64()), ("table", pa.binary()), ("blocks", pa.list_(block))]), {"part": [part], "segment": [segment], "table": [zlib.compress(slots.astype("<u4").tobytes())], "blocks": [blocks]}
+            )
 
         for batch in batches:
             for doc, text in zip(batch.column("id").to_pylist(), batch.column("text"), strict=True):
-                ids = np.array([*enc.ids(text.as_py() or ""), end_id], np.uint32)
-                doc_ids.append(doc)
-                lengths.append(len(ids))
+                ids = enc.ids(text.as_py() or "") + end
+                docs.append((doc, len(ids) // 4))
                 held.append(ids)
-                n += len(ids)
-                if n >= BLOCK_TOKENS:
+                n += len(ids) // 4
+                if n >= SEGMENT_TOKENS:
                     yield flush()
-                    before, block = before + n, block + 1
-                    doc_ids, lengths, held, n = [], [], [], 0
+                    before, segment = before + n, segment + 1
+                    docs, held, n = [], [], 0
         if n:
             yield flush()
 
     return run
 
 
-def _read_blocks(slots: bytes):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = Coder(np.frombuffer(slots, np.int64))
-        for batch in batches:
-            for start, crc, data in zip(batch.column("start").to_pylist(), batch.column("crc").to_pylist(), batch.column("data"), strict=True):
-                doc_ids, lengths, ids = unpack_block(coder, data.as_py(), crc)
-                ends = np.cumsum(lengths.astype(np.int64))
-                raw = ids.astype("<u4")
-                yield bs.to_batches(
-                    pa.schema([("id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64())]),
-                    {"id": doc_ids, "start": start + ends - lengths, "n_tokens": lengths.astype(np.int64), "ids_crc32": [zlib.crc32(raw[e - k : e].tobytes()) for e, k in zip(ends, lengths, strict=True)]},
-                )
-
-    return run
+def _read_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    key, coder = None, None
+    for batch in batches:
+        for part, segment, table_, start, crc, data in zip(*(batch.column(c) for c in ("part", "segment", "table", "start", "crc", "data")), strict=True):
+            if key != (part.as_py(), segment.as_py()):
+                key, coder = (part.as_py(), segment.as_py()), Coder(np.frombuffer(zlib.decompress(table_.as_py()), "<u4").astype(np.int64))
+            doc_ids, lengths, ids = unpack_block(coder, data.as_py(), crc.as_py())
+            ends = np.cumsum(lengths.astype(np.int64))
+            raw = memoryview(ids.astype("<u4").tobytes())
+            yield bs.to_batches(
+                pa.schema([("id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64())]),
+                {"id": doc_ids, "start": start.as_py() + ends - lengths, "n_tokens": lengths.astype(np.int64), "ids_crc32": [zlib.crc32(raw[4 * (e - k) : 4 * e]) for e, k in zip(ends.tolist(), lengths.tolist(), strict=True)]},
+            )
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = 2) -> tuple[str, str]:
-    """Write the frequency table and the blocks; return their two paths in the shared folder."""
+def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = 2) -> str:
+    """Write the token files and return their path in the shared folder. Every text is tokenized once."""
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    counted = base.select("text").mapInArrow(_count_ids(tokenizer, end_id), "token long, n long, size long").groupBy("token").agg(F.sum("n").alias("n"), F.max("size").alias("size")).collect()  # one row per id of the vocabulary
-    counts = np.zeros(max([r["size"] for r in counted], default=end_id + 1), np.int64)
-    for r in counted:
-        counts[r.token] = r.n
-    slots = scaled_frequencies(counts)
-    spark = docs.sparkSession
-    freq = write_table(spark.createDataFrame([(SCALE, bytearray(slots.astype(np.int64).tobytes()))], "scale int, slots binary").coalesce(1), "token_table")
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ordered = base.repartitionByRange(parts, "id").sortWithinPartitions("id", "text")
-    blocks = write_table(ordered.mapInArrow(_write_blocks(tokenizer, end_id, slots.tobytes()), "part int, block long, part_start long, n_tokens long, crc long, data binary"), "token_blocks")
-    return freq, blocks
+    return write_table(ordered.mapInArrow(_write_segments(tokenizer, end_id), FILE_SCHEMA), "token_files")
 
 
-def read_token_files(spark, freq: str, blocks: str) -> DataFrame:
+def read_token_files(spark, path: str) -> DataFrame:
     """(id, start, n_tokens, ids_crc32) of each document, decoded from the files."""
-    slots = bytes(spark.read.parquet(freq).first().slots)
-    stored = spark.read.parquet(blocks)
-    parts = stored.groupBy("part").agg(F.sum("n_tokens").alias("n")).collect()  # one row per written file
+    stored = spark.read.schema(FILE_SCHEMA).parquet(path)
+    parts = stored.select("part", F.aggregate("blocks", F.lit(0).cast("long"), lambda a, b: a + b["n_tokens"]).alias("n")).groupBy("part").agg(F.sum("n").alias("n")).collect()  # one row per written file
     starts, total = [], 0
     for r in sorted(parts, key=lambda r: r.part):
         starts.append((r.part, total))
         total += r.n
-    at = spark.createDataFrame(starts, "part int, base long")
-    return stored.join(F.broadcast(at), "part").select((F.col("base") + F.col("part_start")).alias("start"), "crc", "data").mapInArrow(_read_blocks(slots), "id long, start long, n_tokens long, ids_crc32 long")
+    at = F.broadcast(spark.createDataFrame(starts, "part int, base long"))
+    blocks = stored.join(at, "part").select("part", "segment", "table", "base", F.explode("blocks").alias("b")).select("part", "segment", "table", (F.col("base") + F.col("b.start")).alias("start"), "b.crc", "b.data")
+    return blocks.mapInArrow(_read_blocks, "id long, start long, n_tokens long, ids_crc32 long")
 
 
 def op9_token_store(spark, sf_dir: str, docs: DataFrame | None = None) -> DataFrame:
     from semcloak import _tokenizer_assets
 
     docs = table(spark, sf_dir, "documents") if docs is None else docs
-    freq, blocks = write_token_files(docs, str(_tokenizer_assets.path("word_bpe_49k.json")))
-    return read_token_files(spark, freq, blocks).withColumnRenamed("id", "doc_id")
+    return read_token_files(spark, write_token_files(docs, str(_tokenizer_assets.path("word_bpe_49k.json")))).withColumnRenamed("id", "doc_id")
