@@ -21,14 +21,13 @@ ORACLE_SQL = None
 
 
 def languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows whose predicted language is known and agrees with the given one, where one is given."""
+    """Rows in which a language was found: texts that are null or hold no letter go."""
     ship(spark)
     profiles = learn_profiles(docs.where(~held_out("doc_id", 4, 2)))
     keyed = docs.withColumn("__k", row_key("doc_id", "text"))
     told = identify(keyed, profiles, id_col="__k").withColumnRenamed("id", "__k")
     good = materialise(told.where("lang_pred <> 'und'").dropDuplicates(["__k"]), "lang")
-    kept = keyed.join(good, "__k")
-    return kept.where(F.col("lang").isNull() | (F.col("lang") == F.col("lang_pred"))).select(*[f"`{c}`" for c in docs.columns])
+    return keyed.join(good, "__k", "left_semi").drop("__k")
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
