@@ -158,7 +158,8 @@ def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], blo
     ``cells``: (h, mass, ftype) for every curve position with mass. Each block of ``block`` positions is scanned as if no
     interval were open at its begin. The driver then chains the blocks (a few numbers each): where the true entry is an
     open interval, blocks whose least running excess shows that it cannot close there are passed in one step, other
-    blocks are scanned again from the true entry. Rounds go on until every block was scanned from its true entry.
+    blocks are scanned again from the true entry, all of a round at once, later ones from the likely entry. Rounds go on until
+    every block was scanned from its true entry.
     The interval left open at the end grows backward over the blocks' cells in the same way.
     """
     spark = cells.sparkSession
@@ -172,6 +173,9 @@ def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], blo
     t = len(types)
     names = [f"x{k}" for k in range(t)]
 
+    STATE = "b long, lo array<long>, hi array<long>, open_at long, excess array<long>, total array<long>, least array<long>"
+    state_schema = _arrow_type(STATE)
+
     def scan_block(table: pa.Table, entry: dict[int, list[int]]) -> pa.Table:
         """Summary and intervals of one block; ``entry``: excess so far of the interval open at its begin."""
         table = table.sort_by("h")
@@ -197,9 +201,8 @@ def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], blo
             hi += [int(h[z]) for _, z in found]
             if left >= 0:
                 out = {"open_at": int(h[left]), "excess": (g[:, -1] - g[:, left]).tolist()}
-        return pa.table({"b": [b], "lo": [lo], "hi": [hi], "open_at": [out["open_at"]], "excess": [out["excess"]], "total": [g[:, -1].tolist()], "least": [g[:, 1:].min(1).tolist()]}, schema=_arrow_type(STATE))
+        return pa.table({"b": [b], "lo": [lo], "hi": [hi], "open_at": [out["open_at"]], "excess": [out["excess"]], "total": [g[:, -1].tolist()], "least": [g[:, 1:].min(1).tolist()]}, schema=state_schema)
 
-    STATE = "b long, lo array<long>, hi array<long>, open_at long, excess array<long>, total array<long>, least array<long>"
     state: dict[int, dict] = {}
     entry: dict[int, list[int]] = {}
     paths = []
@@ -220,12 +223,14 @@ def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], blo
                 now = [a + m for a, m in zip(now, s["total"], strict=True)]
                 continue
             if s["entry"] != now:
-                todo = [b]
+                todo.append(b)
                 if now is None:
                     entry.pop(b, None)
                 else:
                     entry[b] = now
-                break
+                if s["open_at"] == -2:
+                    now = None if now is None else [a + m for a, m in zip(now, s["total"], strict=True)]
+                    continue  # a guess, as below: chains that meet are equal from there on, so its end is likely as seen
             now = s["excess"] if s["open_at"] != -1 else None
     # intervals: those scanned from the true entry, a carried one completed by the block in which it closes
     latest = {b: s["path"] for b, s in state.items() if b not in passed}

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from semcloak.plans import model  # noqa: F401  (registers its queries)
+from semcloak.plans import maps, model  # noqa: F401  (they register their queries)
 from semcloak.plans.catalog import ORACLES, QUERIES
 
 
