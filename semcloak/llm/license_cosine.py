@@ -1,9 +1,9 @@
 """License scan by sparse TF-IDF cosine to templates, with nearest-ancestor inheritance. DataFrame functions only.
 
 Every line of a text is a candidate header. Its terms are weighted by term frequency and by inverse document
-frequency over all rows; terms outside the templates weigh as terms no row holds. A line is compared with every template
-that shares a distinctive term (a term of at most a third of the templates) with it; the best cosine of at least LEAST
-names the row's own license. A row most of whose words stand in such lines is a license file: it speaks
+frequency over all rows; terms outside the templates weigh as terms no row holds. Lines without any telling term cannot
+reach the least cosine and are left out beforehand; the others are compared with every template, and the best cosine of at
+least LEAST names the row's own license. A row most of whose words stand in such lines is a license file: it speaks
 for its directory. A row without a license of its own inherits from the nearest ancestor directory that has a license file.
 
 The templates are a fixed list, so what is broadcast (their terms) does not grow with the data.
@@ -15,6 +15,10 @@ table gives no rows.
 
 from __future__ import annotations
 
+import math
+import re
+from collections import Counter
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -46,42 +50,62 @@ TEMPLATES = (
     ("proprietary", "All rights reserved."),
 )
 LEAST = 0.8
-_TERM = "[^a-z0-9.]+"
+#: Terms are runs of a-z, digits and dots before a digit, after lower-casing.
+_BETWEEN = r"[^a-z0-9.]+|\.(?![0-9])"
 
 
 def _terms(text):
-    """Terms of a line: runs of a-z, digits and inner dots."""
-    return F.filter(F.transform(F.split(F.lower(text), _TERM), lambda t: F.regexp_replace(t, r"^\.+|\.+$", "")), lambda t: t != "")
+    return F.array_remove(F.split(F.lower(text), _BETWEEN), "")
+
+
+def _plain_terms(text: str) -> list[str]:
+    return [t for t in re.split(_BETWEEN, text.lower()) if t]
+
+
+def template_weights(df: dict[str, int], rows: int) -> tuple[list[tuple[int, str, str, float]], list[str], dict[str, float]]:
+    """Unit vectors of the templates as (template, name, term, weight) rows; the telling terms; idf of known terms.
+
+    A line's cosine with a template is at most the root of the squared weights of the terms they share. For each
+    template its rarest terms are telling until the others' squared weights sum to less than LEAST^2: a line without
+    any telling term cannot reach LEAST.
+    """
+    vocabulary = sorted({t for _, text in TEMPLATES for t in _plain_terms(text)})
+    idf = {t: math.log((rows + 1) / (df.get(t, 0) + 1)) + 1.0 for t in vocabulary}
+    out, telling = [], set()
+    for k, (name, text) in enumerate(TEMPLATES):
+        tf = Counter(_plain_terms(text))
+        w = {t: n * idf[t] for t, n in tf.items()}
+        norm = math.sqrt(sum(x * x for x in w.values()))
+        out += [(k, name, t, x / norm) for t, x in sorted(w.items())]
+        rest = 1.0
+        for t in sorted(w, key=lambda t: (df.get(t, 0), t)):
+            if rest < 0.999 * LEAST * LEAST:
+                break
+            telling.add(t)
+            rest -= (w[t] / norm) ** 2
+    return out, sorted(telling), idf
 
 
 def scan_licenses(docs: DataFrame, path, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, own_license, own_score, license, origin) of every row; ``path``: a column expression for its path."""
     spark = docs.sparkSession
     base = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"), path.cast("string").alias("path")).withColumn("rk", row_key("id", "text", "path"))
-    dirs = F.when(F.instr("path", "/") > 0, F.regexp_replace("path", "/[^/]*$", ""))
-    base = base.withColumn("dir", dirs)
-    plan = spark.createDataFrame([(k, name, text) for k, (name, text) in enumerate(TEMPLATES)], "t int, name string, text string").coalesce(1)
-    parts = plan.select("t", "name", F.explode(_terms(F.col("text"))).alias("term")).groupBy("t", "name", "term").agg(F.count("*").alias("tf"))
-    vocabulary = sorted({r.term for r in parts.select("term").distinct().collect()})  # the templates' terms
-    in_templates = {r.term: r.m for r in parts.groupBy("term").agg(F.count_distinct("t").alias("m")).collect()}
-    telling = [w for w in vocabulary if 3 * in_templates[w] <= len(TEMPLATES)]
-    known = F.array(*[F.lit(w) for w in vocabulary])
-    # document frequencies over all rows
-    counted = base.select(F.explode(F.array_union(F.array_intersect(_terms(F.coalesce("text", F.lit(""))), known), F.array(F.lit("")))).alias("term")).groupBy("term").agg(F.count("*").alias("df"))
-    df = {r.term: r.df for r in counted.collect()}  # at most one row per template term
-    rows = df.get("", 0)
-    idf = F.broadcast(spark.createDataFrame([(w, df.get(w, 0)) for w in vocabulary], "term string, df long").select("term", F.log((F.lit(rows) + 1.0) / (F.col("df") + 1.0)).alias("idf")).coalesce(1))
-    top = F.log(F.lit(rows + 1.0))
-    weights = parts.join(idf, "term").withColumn("w", F.col("tf") * (F.col("idf") + 1.0))
-    norm = weights.groupBy("t").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    template = F.broadcast(weights.join(norm, "t").select("t", "name", "term", (F.col("w") / F.col("norm")).alias("tw")))
-    pattern = r"(?i)(?:^|[^a-z0-9])(?:" + "|".join(w.replace(".", r"\.") for w in telling) + r")(?:$|[^a-z0-9])"
-    lines = base.select("rk", F.size(_terms(F.coalesce("text", F.lit("")))).alias("words"), F.posexplode(F.split("text", "\n")).alias("line_no", "line")).where(F.col("line").rlike(pattern))
-    lines = lines.select("rk", "words", "line_no", _terms(F.col("line")).alias("terms")).dropDuplicates(["rk", "line_no"])
+    base = base.withColumn("dir", F.when(F.instr("path", "/") > 0, F.regexp_replace("path", "/[^/]*$", "")))
+    vocabulary = sorted({t for _, text in TEMPLATES for t in _plain_terms(text)})
+    # document frequencies over all rows; the empty term counts the rows
+    known = F.array_intersect(_terms(F.coalesce("text", F.lit(""))), F.array(*[F.lit(w) for w in vocabulary]))
+    df = {r.term: r.df for r in base.select(F.explode(F.array_append(known, "")).alias("term")).groupBy("term").agg(F.count("*").alias("df")).collect()}  # at most one row per template term
+    rows = df.pop("", 0)
+    weights, telling, idf = template_weights(df, rows)
+    template = F.broadcast(spark.createDataFrame(weights, "t int, name string, term string, tw double").coalesce(1))  # fixed by TEMPLATES
+    known_idf = F.broadcast(spark.createDataFrame(sorted(idf.items()), "term string, idf double").coalesce(1))
+    some = base.select("rk", "text", _terms(F.col("text")).alias("terms")).where(F.arrays_overlap("terms", F.array(*[F.lit(w) for w in telling])))
+    lines = some.select("rk", F.size("terms").alias("words"), F.posexplode(F.split("text", "\n")).alias("line_no", "line")).select("rk", "words", "line_no", _terms(F.col("line")).alias("terms"))
+    lines = lines.where(F.arrays_overlap("terms", F.array(*[F.lit(w) for w in telling]))).dropDuplicates(["rk", "line_no"])
     each = lines.select("rk", "words", "line_no", F.size("terms").alias("length"), F.explode("terms").alias("term")).groupBy("rk", "words", "line_no", "length", "term").agg(F.count("*").alias("tf"))
-    each = each.join(idf, "term", "left").withColumn("w", F.col("tf") * (F.coalesce("idf", top) + 1.0))
-    lengths = F.sqrt(F.sum(F.col("w") * F.col("w")).over(Window.partitionBy("rk", "line_no")))
-    scored = each.withColumn("norm", lengths).join(template, "term").groupBy("rk", "words", "line_no", "length", "t", "name").agg((F.sum(F.col("w") * F.col("tw")) / F.first("norm")).alias("score")).where(F.col("score") >= LEAST)
+    each = each.join(known_idf, "term", "left").withColumn("w", F.col("tf") * F.coalesce("idf", F.lit(math.log(rows + 1) + 1.0)))
+    norm = F.sqrt(F.sum(F.col("w") * F.col("w")).over(Window.partitionBy("rk", "line_no")))
+    scored = each.withColumn("norm", norm).join(template, "term").groupBy("rk", "words", "line_no", "length", "t", "name").agg((F.sum(F.col("w") * F.col("tw")) / F.first("norm")).alias("score")).where(F.col("score") >= LEAST)
     best = scored.groupBy("rk", "words", "line_no", "length").agg(F.max(F.struct("score", F.negate("t").alias("t"), "name")).alias("b"))
     own = best.groupBy("rk", "words").agg(F.max(F.struct("b.score", "b.t", "b.name")).alias("b"), F.sum("length").alias("matched"))
     own = materialise(own.select("rk", F.col("b.name").alias("own_license"), F.round("b.score", 6).alias("own_score"), (2 * F.col("matched") >= F.col("words")).alias("is_file")), "own")
