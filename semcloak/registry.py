@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from semcloak.plans import maps, model, operators, workloads  # noqa: F401  (they register their queries)
+from semcloak.plans import maps, model, operators, surface, workloads  # noqa: F401  (they register their queries)
 from semcloak.plans.catalog import ORACLES, QUERIES
 
 
