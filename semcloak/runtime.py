@@ -56,7 +56,20 @@ def write_table(df: DataFrame, label: str) -> str:
 def materialise(df: DataFrame, label: str = "table") -> DataFrame:
     """Cut the lineage by a written table: survives lost executors, is computed once and has real sizes."""
     schema = df.schema
-    return df.sparkSession.read.schema(schema).parquet(write_table(df, label))
+    path = write_table(df, label)
+    out = df.sparkSession.read.schema(schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def drop(*tables: DataFrame) -> None:
+    """Delete materialised tables that no result still to be computed reads."""
+    for t in tables:
+        path = t.__dict__.pop("_written_at", None)
+        if path:
+            jvm = t.sparkSession._jvm
+            p = jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(t.sparkSession._jsc.hadoopConfiguration()).delete(p, True)
 
 
 def local_session(cores: str = "4", app: str = "semcloak") -> SparkSession:

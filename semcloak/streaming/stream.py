@@ -41,12 +41,12 @@ def disclosure_sessions(stream: DataFrame, gap: str = "30 minutes", late: str =
 
 
 class RateGuard(StatefulProcessor):
-    """Marks a disclosure that follows the user's last one within the gap; state ends an idle day later."""
+    """Marks a disclosure that follows the last one of the user within the gap. State: one timestamp per user."""
 
     GAP_SECONDS = 1800
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.last = handle.getValueState("last", "ts timestamp", 24 * 3600 * 1000)
+        self.last = handle.getValueState("last", "ts timestamp")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:  # noqa: N802
         pdf = pd.concat(list(rows)).sort_values("ts", kind="stable")
