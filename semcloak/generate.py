@@ -294,3 +294,83 @@ def _blocks_backward(rows: DataFrame, found: DataFrame, names: list[str], start:
         lo = 0
     kept = found.where(F.col("h_hi") < lo)
     return kept.unionByName(spark.createDataFrame([(int(lo), int(end))], "h_lo long, h_hi long"))
+
+
+# ---------------------------------------------------------------- independent clusters of rectangles
+
+
+def _overlapping(reach: np.ndarray, owner: np.ndarray) -> list[tuple[int, int]]:
+    """Pairs of different owners whose rectangles (x0, y0, x1, y1) share a cell."""
+    pairs = set()
+    for i in range(0, len(reach), 512):
+        a = reach[i : i + 512, None, :]
+        hit = (a[..., 0] <= reach[None, :, 2]) & (reach[None, :, 0] <= a[..., 2]) & (a[..., 1] <= reach[None, :, 3]) & (reach[None, :, 1] <= a[..., 3]) & (owner[i : i + 512, None] < owner[None, :])
+        pairs |= {(int(owner[i + x]), int(owner[y])) for x, y in zip(*np.nonzero(hit), strict=True)}
+    return sorted(pairs)
+
+
+def rect_growth_components(cells: DataFrame, rects: DataFrame, prefs: list[tuple[str, int, int]], side: int, strict: bool = False, score: str = "max_ratio") -> DataFrame:
+    """Rectangle growth of one profile with independent clusters of rectangles in parallel; the map equals rect_growth's.
+
+    Growth reads nothing beyond the cells it has looked at. Every rectangle starts as a cluster of its own; clusters
+    whose looked-at areas meet are united and grown again, in the common order, until no two areas meet. At the driver stand
+    the rectangles and areas, at most one of each per place. Where everything percolates, one cluster, and so one task, is left.
+    """
+    spark = cells.sparkSession
+    ship(spark)
+    types, num, den = (list(x) for x in zip(*prefs, strict=True))
+    packed = PackedCells(cells, side, None)
+    square = lambda a: a.reshape(side, side)
+    space = rk.Space(square(packed.mass), np.stack([square(x) for x in packed.sens(types)]), num, den, strict)
+    wanted = rects.where(F.col("ftype").isin(types)).select("feature_id", "x0", "y0", "x1", "y1").orderBy("feature_id").limit(side * side).collect()  # disjoint: at most one per cell
+    inputs = rk.merge_touching_inputs([tuple(r)[1:] for r in wanted if any(space._sum(p, tuple(r)[1:]) > 0 for p in space.parts)])
+    if not inputs or not space.good((0, 0, side - 1, side - 1)):
+        return spark.createDataFrame([(None, None, None, None, None, None, rk.INFEASIBLE if inputs else rk.EMPTY)], "region_id long, x0 long, y0 long, x1 long, y1 long, mass long, status string")
+    sent = spark.sparkContext.broadcast((packed, inputs))
+    grown = "cluster long, key long, x0 long, y0 long, x1 long, y1 long, r0 long, r1 long, r2 long, r3 long, mass long, status string"
+    schema = _arrow_type(grown)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c, every = sent.value
+        at = None
+        for batch in batches:
+            at = at or rk.Space(square(c.mass), np.stack([square(x) for x in c.sens(types)]), num, den, strict)
+            for cluster, members in zip(batch.column("cluster").to_pylist(), batch.column("members").to_pylist(), strict=True):
+                g = rk.Growth(at, [every[k] for k in members], score)
+                m = g.run()
+                keyed = list(zip(m.reach, m.rects, strict=True))
+                rows = [(cluster, members[k - 1], *r, *m.reach[k], at.mass(r), m.status) for k, r in keyed]
+                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(schema)], schema=schema)
+
+    clusters = {k: [k] for k in range(len(inputs))}
+    todo, found = dict(clusters), {}
+    while todo:
+        frame = spark.createDataFrame(list(todo.items()), "cluster long, members array<long>").repartition(max(1, min(len(todo), spark.sparkContext.defaultParallelism * 4)))
+        for c in todo:
+            found[c] = []
+        for r in frame.mapInArrow(run, grown).collect():  # at most one region per place
+            found[r.cluster].append(r)
+        rows = [r for rs in found.values() for r in rs]
+        meets = _overlapping(np.array([(r.r0, r.r1, r.r2, r.r3) for r in rows]).reshape(-1, 4), np.array([r.cluster for r in rows], np.int64))
+        up = {c: c for c in clusters}
+
+        def root(c: int, up: dict = up) -> int:
+            while up[c] != c:
+                c = up[c]
+            return c
+
+        for a, b in meets:
+            a, b = root(a), root(b)
+            up[max(a, b)] = min(a, b)
+        todo = {}
+        for c in sorted(clusters, reverse=True):
+            if root(c) != c:
+                todo[root(c)] = []
+        for c in list(clusters):
+            r = root(c)
+            if r in todo:
+                todo[r] = sorted(todo[r] + clusters.pop(c))
+                found.pop(c)
+        clusters |= todo
+    rows = sorted((r for rs in found.values() for r in rs), key=lambda r: r.key)
+    return spark.createDataFrame([(k, r.x0, r.y0, r.x1, r.y1, r.mass, r.status) for k, r in enumerate(rows)], "region_id long, x0 long, y0 long, x1 long, y1 long, mass long, status string")

@@ -7,10 +7,15 @@ import uuid
 from pyspark.sql import functions as F
 
 from semcloak.curve import hilbert_index
+from semcloak.enforce import map_cells
+from semcloak.features import rasterise
 from semcloak.functions import sqlfuncs
+from semcloak.grid import all_cells
 from semcloak.plans import inputs as ip
 from semcloak.plans import sqltext as sq
 from semcloak.plans.catalog import query
+from semcloak.plans.model import ONE
+from semcloak.plans.workloads import ascii_rows
 from semcloak.plans.maps import PERSONAL_MAPS, one_map, one_sql, personal_maps, positions_h, rect_map
 from semcloak.runtime import shared_dir
 from semcloak.sources import grid_source
@@ -99,3 +104,17 @@ def t3(spark, d):
 def t4(spark, d):
     e = _streamed(spark, d).withColumn("ts", F.col("ts").cast("timestamp"))
     return _table(spark, st.disclosure_sessions(e), "complete").groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("disclosures").alias("disclosures"))
+
+
+@query("u3_sens_agg", f"SELECT gx // 8 AS band, CASE WHEN sum(mass) > 0 THEN CAST(sum(CASE WHEN ftype = '{ip.PLACE}' THEN mass ELSE 0 END) AS DOUBLE) / CAST(sum(mass) AS DOUBLE) ELSE 0 END AS psens FROM {ONE} GROUP BY 1")
+def u3(spark, d):
+    return ip.cells(spark, d).groupBy(F.floor(F.col("gx") / 8).alias("band")).agg(sqlfuncs.sens_agg(F.col("mass"), F.col("ftype"), ip.PLACE).alias("psens"))
+
+
+@query("e12_ascii", one_sql(final=f"SELECT gy, string_agg(CASE WHEN s AND c THEN '#' WHEN c THEN '+' WHEN s THEN 'x' ELSE '.' END, '' ORDER BY gx) AS line FROM (SELECT g.gx, g.gy, EXISTS (SELECT 1 FROM {sq.raster(sq.features(N, ip.PITCH, 12))} f WHERE f.gx = g.gx AND f.gy = g.gy) AS s, EXISTS (SELECT 1 FROM m WHERE g.h BETWEEN h_lo AND h_hi) AS c FROM {sq.hilbert(sq.grid(N), 6)} g) GROUP BY 1"))
+def e12(spark, d):
+    """The map as text, one line per grid row."""
+    covered = map_cells(one_map(spark, d)).select("h", F.lit(True).alias("covered"))
+    places = rasterise(ip.places(spark, d)).select("gx", "gy", F.lit(True).alias("sensitive"))
+    c = ip.with_h(all_cells(spark, N)).join(covered, "h", "left").join(places, ["gx", "gy"], "left")
+    return ascii_rows(c.select("gx", "gy", F.coalesce("sensitive", F.lit(False)).alias("sensitive"), F.coalesce("covered", F.lit(False)).alias("covered")), N)

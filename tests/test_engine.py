@@ -43,6 +43,14 @@ def test_block_scan_with_two_types(spark):
     assert sorted((r.h_lo, r.h_hi) for r in gn.curve_growth_blocks(ip.with_h(c).select("h", "mass", "ftype"), prefs, 700).collect()) == one
 
 
+def test_clusters_in_parallel_equal_the_single_run(spark):
+    for kind, count, pref in (("lineitem", 8, (PLACE, 1, 5)), ("lineitem", 15, (PLACE, 1, 10)), ("events", 12, (PLACE, 1, 5)), ("uniform", 15, (PLACE, 1, 5)), ("events", 15, (PLACE, 1, 100))):
+        c, r = ip.cells(spark, SF2, kind, count), ip.places(spark, SF2, count)
+        cols = ("region_id", "x0", "y0", "x1", "y1", "mass", "status")
+        one = [tuple(x) for x in gn.rect_growth(c, r, ip.prefs(spark, pref), 64).select(*cols).orderBy("region_id").collect()]
+        assert [tuple(x) for x in gn.rect_growth_components(c, r, [pref], 64).orderBy("region_id").collect()] == one
+
+
 def test_maps_do_not_depend_on_partitioning(spark):
     c = ip.cells(spark, SF, "lineitem", 8)
     a, b = (sorted((r.h_lo, r.h_hi) for r in gn.curve_growth(c.repartition(n), ip.prefs(spark, (PLACE, 1, 10)), 64).collect()) for n in (1, 9))
