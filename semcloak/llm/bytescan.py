@@ -6,12 +6,13 @@ Texts are handled in chunks of whole rows of about CHUNK bytes, so memory stays
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 
-CHUNK = 2_000_000
+CHUNK = 1_000_000
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _BASE_INV = pow(_BASE, -1, 1 << 64)
@@ -131,6 +132,25 @@ def to_batches(schema: pa.Schema, columns: dict) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(columns[f.name], type=f.type) if not isinstance(columns[f.name], (pa.Array, pa.ChunkedArray)) else columns[f.name].cast(f.type) for f in schema], schema=schema)
 
 
+#: Functions that empty caches which may outlive a task.
+CACHES: list[Callable[[], None]] = []
+
+
+def give_back(caches: bool = True) -> None:
+    """Return memory to the system: workers live on between tasks and share an executor's memory.
+
+    Caches that an operator keeps between its own tasks go as soon as another operator's task has run.
+    """
+    for empty in CACHES if caches else ():
+        empty()
+    _powers[:] = [np.ones(1, _U), np.ones(1, _U)]
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library
+
+
 def list_array(values: np.ndarray, counts: np.ndarray, kind: pa.DataType) -> pa.Array:
     """A list column from flat values and the length of each list."""
     off = np.zeros(len(counts) + 1, np.int32)

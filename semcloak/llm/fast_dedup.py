@@ -33,7 +33,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from semcloak.llm import bytescan as bs
-from semcloak.runtime import materialise
+from semcloak.llm.idfilter import IdFilter
+from semcloak.runtime import drop, materialise
 
 _U = np.uint64
 ROWS, BANDS = 7, 48
@@ -123,17 +124,22 @@ def _sketch_batches(k: int):
                         "sk": [row.tobytes() if ok else b"" for row, ok in zip((sk[:, :KEPT] & _U(0xFFFF)).astype(np.uint16), some)],
                     },
                 )
+        bs.give_back()
 
     return run
 
 
-def _set_batches(k: int):
+def _set_batches(k: int, wanted: IdFilter):
+    """Sets of the rows whose id may be wanted."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            batch = batch.filter(pa.array(wanted.maybe(batch.column("v"))))
             buf, bounds, _ = bs.text_buffers(batch.column("text"))
             for i, j in bs.row_chunks(bounds):
                 grams, counts = shingle_sets(bs.Words(buf, bounds, i, j, bs.SPACE_SEPARATED), k)
                 yield bs.to_batches(pa.schema([("v", pa.int64()), ("grams", pa.list_(pa.int64()))]), {"v": batch.column("v").slice(i, j - i), "grams": bs.list_array(grams.view(np.int64), counts, pa.int64())})
+        bs.give_back()
 
     return run
 
@@ -161,14 +167,15 @@ def components(vertices: DataFrame, edges: DataFrame) -> DataFrame:
         across = links.join(at, "b").select("a", "cb").groupBy("a").agg(F.min("cb").alias("cb"))
         step = materialise(own.join(across, "a").select("a", "ca", F.least("ca", "cb").alias("low")), "step")
         # the old label's root learns of the lowest label any of its vertices has met
-        hooks = step.where("low < ca").groupBy(F.col("ca").alias("v")).agg(F.min("low").alias("hook"))
+        hooks = materialise(step.where("low < ca").groupBy(F.col("ca").alias("v")).agg(F.min("low").alias("hook")), "hooks")
         if hooks.isEmpty():
+            drop(step, hooks, links)
             return vertices.join(label, "v", "left").select("v", F.coalesce("comp", "v").alias("comp"))
-        hooks = materialise(hooks, "hooks")
         met = step.select(F.col("a").alias("v"), "low").join(hooks, "v", "left").select("v", F.least("low", F.coalesce("hook", "low")).alias("comp"))
         met = materialise(met, "met")
         jump = met.select(F.col("v").alias("comp"), F.col("comp").alias("up"))
-        label = materialise(met.join(jump, "comp", "left").select("v", F.least("comp", F.coalesce("up", "comp")).alias("comp")), "labels")
+        old, label = label, materialise(met.join(jump, "comp", "left").select("v", F.least("comp", F.coalesce("up", "comp")).alias("comp")), "labels")
+        drop(old, step, hooks, met)
 
 
 def _block_pairs(percent: int):
@@ -211,22 +218,30 @@ def _block_pairs(percent: int):
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, percent: int = 80) -> DataFrame:
     """(id, n_shingles, component_id, kept) of each row of ``docs``, beside nothing else."""
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    sk = materialise(base.mapInArrow(_sketch_batches(k), _SKETCH), "sketch")
+    full = materialise(base.mapInArrow(_sketch_batches(k), _SKETCH), "sketch")
     # equal sets are one class, named by its least id
-    classes = materialise(sk.where("n > 0 AND id IS NOT NULL").groupBy("s1", "s2", "n").agg(F.min("id").alias("v"), F.first("bands").alias("bands"), F.first("sk").alias("sk")), "classes")
+    classes = materialise(full.where("n > 0 AND id IS NOT NULL").groupBy("s1", "s2", "n").agg(F.min("id").alias("v"), F.first("bands").alias("bands"), F.first("sk").alias("sk")), "classes")
+    sk = materialise(full.select("id", "n", "s1", "s2"), "digests")
+    drop(full)
     buckets = classes.select("v", "n", F.explode("bands").alias("key"))
     firsts = materialise(buckets.groupBy("key").agg(F.min("v").alias("a"), F.min_by("n", "v").alias("na"), F.max("v").alias("z")).where("a < z").drop("z"), "firsts")
     shared = materialise(buckets.join(firsts, "key"), "shared")
     close = 100 * F.least("n", "na") >= percent * F.greatest("n", "na")
     pairs = materialise(shared.where((F.col("v") != F.col("a")) & close).select("a", F.col("v").alias("b")).distinct(), "pairs")
     ids = materialise(shared.select("v").distinct(), "ids")
-    texts = base.where("id IS NOT NULL").select(F.col("id").alias("v"), "text").join(ids, "v", "left_semi")
-    sets = materialise(texts.mapInArrow(_set_batches(k), "v long, grams array<long>").where(F.size("grams") > 0), "sets")
+    drop(firsts)
+    texts = base.where("id IS NOT NULL").select(F.col("id").alias("v"), "text")
+    sets = texts.mapInArrow(_set_batches(k, IdFilter.of(ids, "v")), "v long, grams array<long>").where(F.size("grams") > 0)
+    sets = materialise(sets.join(ids, "v", "left_semi"), "sets")
     edges = materialise(_verified(pairs, sets, percent), "edges")
     comp = materialise(components(ids, edges), "comp")
     if more := _across(shared, comp, classes, sets, percent):
+        drop(comp)
         comp = materialise(components(ids, edges.unionByName(more)), "comp")
+        drop(more)
+    drop(shared, pairs, sets, edges)
     named = materialise(classes.select("s1", "s2", "n", "v").join(comp, "v", "left").select("s1", "s2", "n", F.coalesce("comp", "v").alias("component_id")), "named")
+    drop(classes, comp, ids)
     out = sk.select("id", "n", "s1", "s2").join(named, ["s1", "s2", "n"], "left").select("id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("component_id", "id")).otherwise(F.col("id")).alias("component_id"))
     return out.withColumn("kept", F.col("id").eqNullSafe(F.col("component_id")))
 
@@ -244,9 +259,29 @@ def _across(shared: DataFrame, comp: DataFrame, classes: DataFrame, sets: DataFr
     role = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda o: F.struct(F.least(o, F.col("at")).alias("p"), F.greatest(o, F.col("at")).alias("q"), F.when(o == F.col("at"), 3).when(F.col("at") < o, 1).otherwise(2).alias("side")))
     dealt = at.select("key", "v", "comp", "n", "sk", "grams", F.explode(role).alias("w")).select("key", "v", "comp", "n", "sk", "grams", "w.*")
     more = materialise(dealt.groupBy("key", "p", "q").applyInArrow(_block_pairs(percent), "a long, b long").distinct(), "more")
+    drop(mixed)
     return None if more.isEmpty() else more
 
 
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of ``docs`` that stay: one of each class, the least id; of several rows with that id, one.
+
+    Only rows whose id may be one to go, may repeat or is null are moved; all others are passed on where they are. Rows
+    without an id belong to no group and stay.
+    """
+    classes = materialise(near_duplicates(docs, id_col, text_col, k, percent), "near_duplicates")
+    odd = classes.groupBy("id").agg(F.count("*").alias("rows"), F.bool_and("kept").alias("kept")).where("id IS NOT NULL AND (rows > 1 OR NOT kept)")
+    odd = materialise(odd, "odd_ids")
+    screen = IdFilter.of(odd, "id")
+    clear = screen.rows(docs, id_col, maybe=False)
+    some = screen.rows(docs, id_col, maybe=True)
+    stays = odd.select(F.col("id").alias("__id"), F.col("kept").alias("__kept"))
+    known = some.where(F.col(id_col).isNotNull()).join(stays, F.col(id_col) == F.col("__id"), "left")
+    once = known.where("__kept IS NULL").drop("__id", "__kept").unionByName(known.where("__kept").drop("__id", "__kept").dropDuplicates([id_col]))
+    nameless = docs.where(F.col(id_col).isNull())
+    return clear.unionByName(once).unionByName(nameless)
+
+
 def op6_fast_dedup(spark, sf_dir: str) -> DataFrame:
     from semcloak.llm.common import table
 
