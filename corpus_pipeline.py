@@ -9,33 +9,27 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from semcloak.llm.common import row_key, table
+from semcloak.llm.common import prepare, row_key, table
 from semcloak.llm.cube_mixing import mixed_documents
-from semcloak.llm.fast_dedup import near_duplicates
-from semcloak.llm.rank_language import held_out, identify, learn_profiles
+from semcloak.llm.fast_dedup import keep_one
+from semcloak.llm.rank_language import held_out, learn_profiles, with_language
 from semcloak.llm.token_store import op9_token_store
 from semcloak.llm.winnowing import contaminated, contamination
-from semcloak.runtime import materialise, ship
+from semcloak.runtime import materialise
 
 ORACLE_SQL = None
 
 
 def languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows in which a language was found: texts that are null or hold no letter go."""
-    ship(spark)
-    profiles = learn_profiles(docs.where(~held_out("doc_id", 4, 2)))
-    keyed = docs.withColumn("__k", row_key("doc_id", "text"))
-    told = identify(keyed, profiles, id_col="__k").withColumnRenamed("id", "__k")
-    good = materialise(told.where("lang_pred <> 'und'").dropDuplicates(["__k"]), "lang")
-    return keyed.join(good, "__k", "left_semi").drop("__k")
+    prepare(spark)
+    return with_language(docs, learn_profiles(docs.where(~held_out("doc_id", 4, 2))))
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate class (shingles of five words, similarity 0.8 or more)."""
-    ship(spark)
-    kept = near_duplicates(docs, k=5, percent=80).where("kept").select(F.col("id").alias("__id")).distinct()
-    kept = materialise(kept, "kept")
-    return docs.join(kept, docs.doc_id.eqNullSafe(kept["__id"]), "left_semi").dropDuplicates(["doc_id"])
+    prepare(spark)
+    return keep_one(docs, k=5, percent=80)
 
 
 def uncontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -48,13 +42,13 @@ def uncontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every document as often as the mix takes it."""
-    ship(spark)
+    prepare(spark)
     return mixed_documents(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token files of all documents, read back: doc_id, start, n_tokens, ids_crc32."""
-    ship(spark)
+    prepare(spark)
     return op9_token_store(spark, sf_dir, docs)
 
 

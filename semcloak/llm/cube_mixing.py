@@ -154,14 +154,15 @@ def mix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def mixed_documents(docs: DataFrame, **names) -> DataFrame:
     """The mix itself: every row of ``docs`` as many times as it is taken."""
     key = tuple(docs.columns)
-    times = mix_counts(docs, key_cols=key, **names).groupBy("rk").agg(F.sum("copies").alias("copies")).where("copies > 0")
-    times = materialise(times, "times")
+    times = mix_counts(docs, key_cols=key, **names).groupBy(F.col("rk").alias("__rk")).agg(F.sum("copies").alias("__copies")).where("__copies > 0")
+    times = materialise(times, "times")  # merged at every size: what is kept of a source is no small share of its rows
     rows = docs.withColumn("__rk", row_key(*key))
     # equal rows share one count, so each stands once here
     first = rows.groupBy("__rk").agg(F.count("*").alias("__m")).where("__m > 1")
     several = materialise(first, "several")
     plain = rows if several.isEmpty() else rows.join(several, "__rk", "left_anti").unionByName(rows.join(several, "__rk", "left_semi").dropDuplicates(["__rk"]))
-    return plain.join(times, plain["__rk"] == times.rk).select(*[F.col(f"`{c}`") for c in docs.columns], F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("__nth")).drop("__nth")
+    taken = plain.join(times.hint("merge"), "__rk").withColumn("__nth", F.explode(F.sequence(F.lit(1).cast("long"), "__copies")))
+    return taken.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op7_cube_mixing(spark, sf_dir: str) -> DataFrame:

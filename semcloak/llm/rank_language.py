@@ -27,6 +27,8 @@ from semcloak.llm.common import table
 
 PROFILE = 400
 TEXT_PROFILE = 300
+#: Bytes of text that are worked on at a time: the n-grams of a chunk take some 150 times its bytes.
+CHUNK = 500_000
 _U = np.uint64
 
 _LETTER = np.full(256, 32, np.uint8)
@@ -78,7 +80,7 @@ def _learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         buf, bounds, _ = bs.text_buffers(batch.column("text"))
         langs = np.array(batch.column("lang").to_pylist(), object)
-        for i, j in bs.row_chunks(bounds):
+        for i, j in bs.row_chunks(bounds, CHUNK):
             codes, rows = ngrams(*_padded(buf, bounds, i, j))
             names, of = np.unique(langs[i:j].astype(str), return_inverse=True)
             key = np.sort((of[rows].astype(_U) << _U(24)) | codes.astype(_U))
@@ -96,6 +98,7 @@ def _learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     held[name] = g, c
     for name, (g, c) in held.items():
         yield bs.to_batches(schema, {"lang": [name] * len(g), "gram": g.astype(np.int64), "n": c})
+    bs.give_back()
 
 
 class Profiles:
@@ -135,31 +138,52 @@ def _has_letter(raw: bytes) -> bool:
     return any(c.isalpha() for c in raw.decode("utf-8", "replace"))
 
 
+def _judge(prof: Profiles | None, buf: np.ndarray, bounds: np.ndarray, nulls: np.ndarray, i: int, j: int, unknown: str = "und") -> tuple[np.ndarray, np.ndarray]:
+    """Language and score of rows i to j; ``unknown`` names texts with letters where no language was learnt."""
+    b, row = _padded(buf, bounds, i, j)
+    some = (b != 32).astype(np.int64)
+    ascii_letters = np.bincount(row, some * (b < 128), j - i) > 0
+    other = np.bincount(row, some * (b >= 128), j - i) > 0
+    ok = ascii_letters & ~nulls[i:j]
+    for r in np.flatnonzero(other & ~ascii_letters & ~nulls[i:j]):
+        ok[r] = _has_letter(buf[int(bounds[i + r]) : int(bounds[i + r + 1])].tobytes())
+    names, score = np.full(j - i, "und", object), np.zeros(j - i)
+    names[ok] = unknown
+    if prof and ok.any():
+        codes, of = ngrams(b, row)
+        d, most = prof.distances(codes, of, j - i)
+        names[ok] = np.array(prof.langs, object)[d.argmin(1)[ok]]
+        score[ok] = np.clip(1 - d.min(1)[ok] / np.maximum(most[ok], 1), 0, 1)
+    return names, score
+
+
 def _predict(rows: list[tuple[str, int, int]]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         prof = Profiles(rows) if rows else None
         for batch in batches:
             buf, bounds, nulls = bs.text_buffers(batch.column("text"))
-            for i, j in bs.row_chunks(bounds):
-                b, row = _padded(buf, bounds, i, j)
-                some = (b != 32).astype(np.int64)
-                ascii_letters = np.bincount(row, some * (b < 128), j - i) > 0
-                other = np.bincount(row, some * (b >= 128), j - i) > 0
-                ok = ascii_letters & ~nulls[i:j]
-                for r in np.flatnonzero(other & ~ascii_letters & ~nulls[i:j]):
-                    ok[r] = _has_letter(buf[int(bounds[i + r]) : int(bounds[i + r + 1])].tobytes())
-                names, score = np.full(j - i, "und", object), np.zeros(j - i)
-                if prof and ok.any():
-                    codes, of = ngrams(b, row)
-                    d, most = prof.distances(codes, of, j - i)
-                    best = d.argmin(1)
-                    names[ok] = np.array(prof.langs, object)[best[ok]]
-                    score[ok] = np.clip(1 - d.min(1)[ok] / np.maximum(most[ok], 1), 0, 1)
+            for i, j in bs.row_chunks(bounds, CHUNK):
+                names, score = _judge(prof, buf, bounds, nulls, i, j)
                 yield bs.to_batches(pa.schema([("id", pa.int64()), ("lang_pred", pa.string()), ("score", pa.float64())]), {"id": batch.column("id").slice(i, j - i), "lang_pred": names.tolist(), "score": score})
+        bs.give_back()
 
     return run
 
 
+def with_language(docs: DataFrame, profiles: list[tuple[str, int, int]], text_col: str = "text") -> DataFrame:
+    """The rows whose text is in some language (with letters, that is), passed on where they are; all columns stay."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        prof = Profiles(profiles) if profiles else None
+        for batch in batches:
+            buf, bounds, nulls = bs.text_buffers(batch.column(batch.schema.get_field_index(text_col)))
+            found = [np.zeros(0, object)] + [_judge(prof, buf, bounds, nulls, i, j, "mis")[0] for i, j in bs.row_chunks(bounds, CHUNK)]
+            yield batch.filter(pa.array(np.concatenate(found) != "und", pa.bool_()))
+        bs.give_back()
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def learn_profiles(training: DataFrame, text_col: str = "text", lang_col: str = "lang") -> list[tuple[str, int, int]]:
     """(language, n-gram, rank) rows, PROFILE for each language at most, from all rows of ``training``."""
     rows = training.select(F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang")).where("text IS NOT NULL AND lang IS NOT NULL")

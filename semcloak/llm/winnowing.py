@@ -110,6 +110,7 @@ def _text_prints(span: int, lengths: list[int], bits: bytes):
                     pa.schema([("rk", pa.int64()), ("n_words", pa.int64()), ("prints", pa.list_(pa.int64()))]),
                     {"rk": batch.column("rk").slice(i, j - i), "n_words": words.counts(), "prints": bs.list_array(h.view(np.int64), np.bincount(r, minlength=j - i), pa.int64())},
                 )
+        bs.give_back()
 
     return run
 
