@@ -277,3 +277,34 @@ def w13(spark, d):
 def w16(spark, d):
     """Whole places against parts of them: subdivision depth 0, 1, 2."""
     return _union([ms.rect_measures(rect_map(spark, d, "lineitem", 8, [(PLACE, 1, 5)], depth=k)).select(F.lit(k).alias("depth"), "regions", "cells", "avg_cells", "map_bytes", "status") for k in (0, 1, 2)])
+
+
+# ---------------------------------------------------------------- random placement, as the experiments have it
+
+
+def accuracy_random(spark, method, n=128, counts=(6, 20, 40, 60), seeds=(0, 1, 2), size=4, density=None) -> DataFrame:
+    """Means over seeds of randomly placed objects: (objects, tau, runs, regions, cells, degeneration, avg_cells)."""
+    mass = dn.uniform_density(spark, n) if density is None else density
+    out = []
+    for count in counts:
+        for seed in seeds:
+            r = ft.random_features(spark, n, count, size, 1000 * seed + count, PLACE)
+            c = ft.cell_table(mass, ft.rasterise(r))
+            if method == "curve":
+                m = ms.curve_measures(gn.curve_growth(c, _bounds(spark), n))
+            else:
+                m = ms.rect_measures(gn.quadrant_growth(c, r, _bounds(spark), n, 0 if method == "rect" else 1))
+            out.append(m.select(F.lit(count).alias("objects"), F.col("profile_sig").cast("int").alias("tau"), "regions", "cells", "status"))
+    return ms.over_draws(_union(out), ("objects", "tau"))
+
+
+for _m, _name in (("curve", "cg"), ("rect", "rg"), ("quadrant", "qg")):
+
+    def _random(spark, d, method=_m):
+        return accuracy_random(spark, method)
+
+    def _random_skewed(spark, d, method=_m):
+        return accuracy_random(spark, method, counts=(10, 40), density=ip.density(spark, d, "attraction", 128))
+
+    query(f"w1_random_{_name}")(_random)
+    query(f"w1_random_skewed_{_name}")(_random_skewed)
