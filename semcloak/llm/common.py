@@ -8,8 +8,21 @@ from pyspark.sql import functions as F
 from semcloak.runtime import ship
 
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def prepare(spark: SparkSession) -> None:
+    """Ship the package; where the session has the default Arrow batch of 10,000 rows, make it 1,000.
+
+    Rows are whole texts here: 10,000 of them are tens of MB in the JVM and in each Python worker at once.
+    """
     ship(spark)
+    if spark.conf.get(_BATCH) == "10000":
+        spark.conf.set(_BATCH, "1000")
+
+
+def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    prepare(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
