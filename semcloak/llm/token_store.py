@@ -41,12 +41,12 @@ SEGMENT_TOKENS = 1 << 22
 CHECKPOINT_STEPS = 128
 _LOW = np.uint64(1 << 31)
 _U = np.uint64
-#: Words, and pieces, that a worker remembers.
-_MEMO_MAX = 600_000
+#: Words, and pieces of words, that a worker remembers.
+_MEMO_MAX, _PIECES_MAX = 300_000, 200_000
 
 
 class WordEncoder:
-    """Ids of a text, word by word through bounded memos that live as long as the worker.
+    """Ids of a text, word by word through bounded memos that live until another operator's task runs in the worker.
 
     Sound where the tokenizer's own file says that nothing joins across a space or line end: it drops white space, and
     its model sees the matches of one pattern in the normalised (composed, lower-case) text. Words of Latin
@@ -80,6 +80,12 @@ class WordEncoder:
                 return got
 
         self.memo = Memo()
+        bs.CACHES.append(self.forget)
+
+    def forget(self) -> None:
+        """Empty the memos: idle workers keep their memory, which other steps on the executor need."""
+        self.memo.clear()
+        self.pieces.clear()
 
     def _whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
@@ -101,7 +107,7 @@ class WordEncoder:
             if got is None:
                 text = piece if piece.isascii() else "".join([self.letters[b] for b in piece.encode()])
                 got = np.array([t.id for t in self.model.tokenize(text)], "<u4").tobytes()
-                if len(self.pieces) < _MEMO_MAX:
+                if len(self.pieces) < _PIECES_MAX:
                     self.pieces[piece] = got
             out += got
         return out
@@ -263,6 +269,8 @@ def _write_segments(path: str, end_id: int):
                     docs, held, n = [], [], 0
         if n:
             yield flush()
+        docs, held = [], []
+        bs.give_back(caches=False)
 
     return run
 
