@@ -36,7 +36,7 @@ def shared_dir(spark: SparkSession) -> str:
     Only where the setting is absent (tests on one machine) a folder of our own is used and set.
     """
     sc = spark.sparkContext
-    where = sc.getConf().get("spark.checkpoint.dir", None)
+    where = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
     if where is None:
         set_by_user = sc._jsc.sc().getCheckpointDir()
         if set_by_user.isDefined():
