@@ -106,3 +106,25 @@ def test_words_match_the_pattern():
 def test_kept_is_the_smallest(spark):
     out = fd.near_duplicates(spark.createDataFrame([(9, "a b c d e f g"), (4, "a b c d e f g")], "doc_id long, text string"))
     assert {r.id for r in out.where(F.col("kept")).collect()} == {4}
+
+
+def test_id_filter_never_loses_an_id(spark):
+    from semcloak.llm.idfilter import IdFilter
+
+    ids = spark.range(0, 3000, 3).select(F.when(F.col("id") > 0, F.col("id") * 7919 - 5000).alias("k")).repartition(4)
+    screen = IdFilter.of(ids, "k")
+    df = spark.range(-6000, 24000).select(F.col("id").alias("k"), F.lit("x").alias("text")).unionByName(spark.createDataFrame([(None, "n")], "k long, text string"))
+    maybe, clear = screen.rows(df, "k", True), screen.rows(df, "k", False)
+    assert df.count() == maybe.count() + clear.count() and clear.join(ids, "k").count() == 0
+    assert maybe.where("k IS NULL").count() == 1 and maybe.count() < 0.2 * df.count()
+    nothing = IdFilter.of(ids.where("false"), "k")
+    assert nothing.rows(df, "k", True).count() == 1
+
+
+def test_keep_one(odd_docs, no_docs):
+    kept = fd.keep_one(odd_docs, k=2)
+    assert kept.columns == odd_docs.columns
+    ids = sorted(r.doc_id for r in kept.collect() if r.doc_id is not None)
+    assert ids == [1, 2, 3, 6, 8, 9, 10, 11]  # 4 and 5 are near copies of 3, 7 of 6
+    assert kept.where("doc_id IS NULL").count() == 2
+    assert fd.keep_one(no_docs).count() == 0
