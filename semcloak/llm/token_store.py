@@ -35,14 +35,14 @@ from semcloak.llm.common import table
 from semcloak.runtime import write_table
 
 SCALE = 20
-LANES = 1024
+LANES = 2048
 BLOCK_TOKENS = 1 << 18
 SEGMENT_TOKENS = 1 << 22
-CHECKPOINT_STEPS = 128
+CHECKPOINT_STEPS = 64
 _LOW = np.uint64(1 << 31)
 _U = np.uint64
 #: Words, and pieces of words, that a worker remembers.
-_MEMO_MAX, _PIECES_MAX = 300_000, 200_000
+_MEMO_MAX, _PIECES_MAX = 450_000, 350_000
 
 
 class WordEncoder:
