@@ -43,6 +43,8 @@ _LOW = np.uint64(1 << 31)
 _U = np.uint64
 #: Words, and pieces of words, that a worker remembers.
 _MEMO_MAX, _PIECES_MAX = 450_000, 350_000
+#: The same where memory is shared with other steps: such memos also end with their task.
+_LEAN = (150_000, 100_000)
 
 
 class WordEncoder:
@@ -70,12 +72,13 @@ class WordEncoder:
         self.model = self.tokenizer.model
         self.letters = _byte_letters()
         self.pieces: dict[str, bytes] = {}
+        self.most = (_MEMO_MAX, _PIECES_MAX)
         outer = self
 
         class Memo(dict):
             def __missing__(self, word: str) -> bytes:
                 got = outer.word(word)
-                if len(self) < _MEMO_MAX:
+                if len(self) < outer.most[0]:
                     self[word] = got
                 return got
 
@@ -107,7 +110,7 @@ class WordEncoder:
             if got is None:
                 text = piece if piece.isascii() else "".join([self.letters[b] for b in piece.encode()])
                 got = np.array([t.id for t in self.model.tokenize(text)], "<u4").tobytes()
-                if len(self.pieces) < _PIECES_MAX:
+                if len(self.pieces) < self.most[1]:
                     self.pieces[piece] = got
             out += got
         return out
@@ -230,11 +233,12 @@ def unpack_block(coder: Coder, data: bytes, crc: int) -> tuple[list[int | None],
 FILE_SCHEMA = "part int, segment long, table binary, blocks array<struct<start: long, n_tokens: long, crc: long, data: binary>>"
 
 
-def _write_segments(path: str, end_id: int):
+def _write_segments(path: str, end_id: int, lean: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         enc, part = encoder(path), TaskContext.get().partitionId()
+        enc.most = _LEAN if lean else (_MEMO_MAX, _PIECES_MAX)
         size = max(enc.size, end_id + 1)
         end = np.array([end_id], "<u4").tobytes()
         docs: list[tuple[int | None, int]] = []
@@ -270,7 +274,7 @@ def _write_segments(path: str, end_id: int):
         if n:
             yield flush()
         docs, held = [], []
-        bs.give_back(caches=False)
+        bs.give_back(caches=lean)
 
     return run
 
@@ -290,12 +294,12 @@ def _read_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = 2) -> str:
+def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = 2, lean: bool = False) -> str:
     """Write the token files and return their path in the shared folder. Every text is tokenized once."""
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ordered = base.repartitionByRange(parts, "id").sortWithinPartitions("id", "text")
-    return write_table(ordered.mapInArrow(_write_segments(tokenizer, end_id), FILE_SCHEMA), "token_files")
+    return write_table(ordered.mapInArrow(_write_segments(tokenizer, end_id, lean), FILE_SCHEMA), "token_files")
 
 
 def read_token_files(spark, path: str) -> DataFrame:
@@ -314,5 +318,6 @@ def read_token_files(spark, path: str) -> DataFrame:
 def op9_token_store(spark, sf_dir: str, docs: DataFrame | None = None) -> DataFrame:
     from semcloak import _tokenizer_assets
 
+    lean = docs is not None  # a stage among others
     docs = table(spark, sf_dir, "documents") if docs is None else docs
-    return read_token_files(spark, write_token_files(docs, str(_tokenizer_assets.path("word_bpe_49k.json")))).withColumnRenamed("id", "doc_id")
+    return read_token_files(spark, write_token_files(docs, str(_tokenizer_assets.path("word_bpe_49k.json")), lean=lean)).withColumnRenamed("id", "doc_id")
