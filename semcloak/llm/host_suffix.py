@@ -11,8 +11,10 @@ quotations and copies of articles repeat without being boilerplate, and plain bl
 are mostly covered go and the unique runs stay. Pages with equal streams count as one content, so that
 copies do not cover each other.
 
-Work is dealt by (host, shard): a host of more than SHARD_BYTES of html is cut by the hash of its pages into shards of
-about that size, each of which has its own suffix array. Pages never leave their shard, and no group grows with a host.
+A host of more than SHARD_BYTES of html is cut by the hash of its pages into shards of about that size, so no group grows
+with a host. Each shard has its own suffix array, whose distinct substrings of DEPTH tokens meet those of the host's other
+shards by a 64-bit hash, so what is covered does not depend on the cut. Only substrings asked for by a page that has plain
+blocks and no body leave their shard; a host without such a page needs no array.
 
 Cases: null or empty html: empty text; null url: a host of its own; broken markup (unclosed or crossed tags) closes at the
 enclosing block; a page repeated row by row yields a row each; null ids stay; extra columns are ignored.
@@ -20,6 +22,7 @@ enclosing block; a page repeated row by row yields a row each; null ids stay; ex
 
 from __future__ import annotations
 
+import hashlib
 import html
 import re
 from collections.abc import Iterator
@@ -31,7 +34,8 @@ from pyspark.sql import functions as F
 
 from semcloak.llm import bytescan as bs
 from semcloak.llm.common import table
-from semcloak.runtime import materialise
+from semcloak.llm.idfilter import IdFilter
+from semcloak.runtime import drop, materialise
 
 DEPTH = 8
 SHARD_BYTES = 4 << 20
@@ -200,53 +204,92 @@ def covered_tokens(tokens: np.ndarray, content: np.ndarray, depth: int = DEPTH)
     np.maximum.at(high, group, owner)
     begins = np.zeros(n, bool)
     begins[order] = (low < high)[group]
+    return _spread(np.flatnonzero(begins), n, depth)
+
+
+class Stream:
+    """Tokens of some pages: the words of their blocks, a mark after every block and one of its own at each page's end."""
+
+    def __init__(self, pages: list[tuple[list[str], list[int]]]):
+        blocks = [b for texts, _ in pages for b in texts]
+        n_blocks = np.array([len(t) for t, _ in pages], np.int64)
+        buf, bounds, _ = bs.text_buffers(pa.array(blocks, pa.large_string()))
+        hashes, self.count = [], np.zeros(len(blocks), np.int64)
+        for i, j in bs.row_chunks(bounds):
+            w = bs.Words(buf, bounds, i, j, bs.SPACE_SEPARATED)
+            hashes.append(w.hash)
+            self.count[i:j] = w.counts()
+        words = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
+        self.role = np.array([r for _, roles in pages for r in roles], np.int64)
+        self.block_page = np.repeat(np.arange(len(pages)), n_blocks)
+        self.first_block = np.concatenate([[0], np.cumsum(n_blocks)])
+        word_block = np.repeat(np.arange(len(blocks)), self.count)
+        self.tokens = np.zeros(len(words) + len(blocks), np.uint64)
+        self.of_block = np.zeros(len(self.tokens), np.int64)
+        self.at = np.arange(len(words)) + word_block
+        self.tokens[self.at], self.of_block[self.at] = words, word_block
+        marks = np.cumsum(self.count) + np.arange(len(blocks))
+        last = np.append(self.block_page[1:] != self.block_page[:-1], True) if len(blocks) else np.zeros(0, bool)
+        self.tokens[marks] = np.where(last, np.arange(len(blocks), dtype=np.uint64) + np.uint64(2), np.uint64(1))
+        self.of_block[marks] = np.arange(len(blocks))
+        self.page = self.block_page[self.of_block] if len(blocks) else np.zeros(0, np.int64)
+        self.begin = np.searchsorted(self.page, np.arange(len(pages) + 1))  # first token of each page
+
+    def windows(self, depth: int = DEPTH) -> tuple[np.ndarray, np.ndarray]:
+        """(position, hash) of every run of ``depth`` tokens inside one page; the hash is the same in every stream."""
+        n = len(self.tokens) - depth + 1
+        if n <= 0:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        h = np.zeros(n, np.uint64)
+        for t in range(depth):
+            h = h * np.uint64(0xD6E8FEB86659FD93) + self.tokens[t : n + t]
+        at = np.flatnonzero(np.arange(n) + depth < self.begin[self.page[:n] + 1])  # before the page's mark
+        return at, bs.mix(h[at]).view(np.int64)
+
+    def covered_blocks(self, mask: np.ndarray) -> np.ndarray:
+        """Which blocks have more than half of their words in ``mask``."""
+        return np.bincount(self.of_block[self.at], mask[self.at], len(self.count)) * 2 > self.count
+
+
+def _spread(begins: np.ndarray, n: int, depth: int = DEPTH) -> np.ndarray:
+    """Mask of n tokens: those in the windows that begin at ``begins``."""
     edge = np.zeros(n + 1, np.int64)
-    at = np.flatnonzero(begins)
-    edge[at] += 1
-    np.add.at(edge, np.minimum(at + depth, n), -1)
+    np.add.at(edge, begins, 1)
+    np.add.at(edge, np.minimum(begins + depth, n), -1)
     return np.cumsum(edge[:-1]) > 0
 
 
+def article_text(texts: list[str], roles: list[int], covered: np.ndarray) -> str:
+    """A page's body blocks, or without any its plain blocks that are not covered."""
+    if BODY in roles:
+        return "\n".join(t for t, r in zip(texts, roles, strict=True) if r == BODY)
+    return "\n".join(t for t, r, c in zip(texts, roles, covered, strict=True) if r == PLAIN and not c)
+
+
 def unique_text(pages: list[tuple[list[str], list[int]]]) -> list[str]:
-    """The article text of each page of one host's shard."""
-    blocks = [b for texts, _ in pages for b in texts]
-    n_blocks = np.array([len(t) for t, _ in pages], np.int64)
-    buf, bounds, _ = bs.text_buffers(pa.array(blocks, pa.large_string()))
-    hashes, count = [], np.zeros(len(blocks), np.int64)
-    for i, j in bs.row_chunks(bounds):
-        w = bs.Words(buf, bounds, i, j, bs.SPACE_SEPARATED)
-        hashes.append(w.hash)
-        count[i:j] = w.counts()
-    words = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
+    """The article text of each page of one host."""
+    s = Stream(pages)
     # pages with equal streams are one content; only one of them enters the array
     first: dict[tuple, int] = {}
     content = [first.setdefault(tuple(t), k) for k, (t, _) in enumerate(pages)]
-    block_page = np.repeat(np.arange(len(pages)), n_blocks)
-    word_block = np.repeat(np.arange(len(blocks)), count)
-    ends = np.cumsum(count) if len(count) else count
-    # every block is followed by a mark, every page by a mark of its own
     stands = np.array([content[p] == p for p in range(len(pages))], bool)
-    tokens = np.zeros(len(words) + len(blocks), np.uint64)
-    of_block = np.zeros(len(tokens), np.int64)
-    at = np.arange(len(words)) + word_block
-    tokens[at], of_block[at] = words, word_block
-    marks = ends + np.arange(len(blocks))
-    last = np.append(block_page[1:] != block_page[:-1], True) if len(blocks) else np.zeros(0, bool)
-    tokens[marks] = np.where(last, np.arange(len(blocks), dtype=np.uint64) + np.uint64(2), np.uint64(1))
-    of_block[marks] = np.arange(len(blocks))
-    use = stands[block_page[of_block]] if len(blocks) else np.zeros(0, bool)
-    mask = np.zeros(len(tokens), bool)
-    mask[use] = covered_tokens(tokens[use], block_page[of_block[use]])
-    covered = np.bincount(of_block[at], mask[at], len(blocks)) * 2 > count  # more than half of the block's words
-    start = np.concatenate([[0], np.cumsum(n_blocks)])
-    out = []
-    for p, (texts, roles) in enumerate(pages):
-        if BODY in roles:
-            out.append("\n".join(t for t, r in zip(texts, roles, strict=True) if r == BODY))
-        else:
-            of = covered[start[content[p]] : start[content[p] + 1]] if len(blocks) else []
-            out.append("\n".join(t for t, r, c in zip(texts, roles, of, strict=True) if r == PLAIN and not c))
-    return out
+    use = stands[s.page]
+    mask = np.zeros(len(s.tokens), bool)
+    mask[use] = covered_tokens(s.tokens[use], s.page[use])
+    covered = s.covered_blocks(mask)
+    return [article_text(texts, roles, covered[s.first_block[content[p]] : s.first_block[content[p] + 1]]) for p, (texts, roles) in enumerate(pages)]
+
+
+def _undecided(roles: list[int]) -> bool:
+    """Whether a page's text depends on what other pages repeat."""
+    return BODY not in roles and PLAIN in roles
+
+
+def _content(texts: list[str]) -> int:
+    return int.from_bytes(hashlib.blake2b("\n".join(texts).encode(), digest_size=8).digest(), "little", signed=True)
+
+
+_PARSED = "page_id long, url string, host string, shard long, texts array<string>, roles array<tinyint>"
 
 
 def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -264,6 +307,103 @@ def _decide(group: pa.Table) -> pa.Table:
     return pa.table({"page_id": group.column("page_id"), "url": group.column("url"), "text": pa.array(text, pa.string()), "n_chars": pa.array([len(t) for t in text], pa.int64())})
 
 
+_TEXT = "page_id long, url string, text string, n_chars long"
+_TEXT_ARROW = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64())])
+_OPEN = "page_id long, url string, host string, content long, texts array<string>, roles array<tinyint>, at array<int>, hashes array<long>"
+_OPEN_ARROW = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("host", pa.string()), ("content", pa.int64()), ("texts", pa.list_(pa.string())), ("roles", pa.list_(pa.int8())), ("at", pa.list_(pa.int32())), ("hashes", pa.list_(pa.int64()))])
+
+
+def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts of the pages that need no other page."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, 256):
+            part = batch.slice(i, 256)
+            got = [page_blocks(h) for h in part.column("html").to_pylist()]
+            mine = [k for k, (_, roles) in enumerate(got) if not _undecided(roles)]
+            text = [article_text(*got[k], np.zeros(len(got[k][0]), bool)) for k in mine]
+            some = part.take(pa.array(mine, pa.int64()))
+            yield bs.to_batches(_TEXT_ARROW, {"page_id": some.column("page_id"), "url": some.column("url"), "text": text, "n_chars": [len(t) for t in text]})
+
+
+def _open_pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The other pages, with the windows that touch a plain block: position in the page's stream and hash."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, 256):
+            part = batch.slice(i, 256)
+            got = [page_blocks(h) for h in part.column("html").to_pylist()]
+            mine = [k for k, (_, roles) in enumerate(got) if _undecided(roles)]
+            if not mine:
+                continue
+            s = Stream([got[k] for k in mine])
+            at, h = s.windows()
+            plain = np.append(0, np.cumsum(s.role[s.of_block] == PLAIN))
+            tells = plain[at + DEPTH] > plain[at]
+            at, h = at[tells], h[tells]
+            page = s.page[at]
+            n = np.bincount(page, minlength=len(mine))
+            some = part.take(pa.array(mine, pa.int64()))
+            yield bs.to_batches(
+                _OPEN_ARROW,
+                {
+                    "page_id": some.column("page_id"), "url": some.column("url"), "host": some.column("host"), "content": [_content(got[k][0]) for k in mine], "texts": [got[k][0] for k in mine], "roles": [got[k][1] for k in mine],
+                    "at": bs.list_array(at - s.begin[page], n, pa.int32()), "hashes": bs.list_array(h, n, pa.int64()),
+                },
+            )
+
+
+def _shard_windows(asked: IdFilter):
+    """One row for each distinct window of a shard that may be asked for, with its least and greatest content."""
+
+    def run(group: pa.Table) -> pa.Table:
+        first = {_content(t): (t, r) for t, r in zip(group.column("texts").to_pylist(), group.column("roles").to_pylist(), strict=True)}
+        s = Stream(list(first.values()))
+        rank = suffix_order(s.tokens)[1] if len(s.tokens) else np.zeros(0, np.int64)
+        at, h = s.windows()
+        maybe = asked.maybe(pa.array(h)) if len(h) else np.zeros(0, bool)
+        at, h = at[maybe], h[maybe]
+        owner = np.array(list(first), np.int64)[s.page[at]]
+        _, one, of = np.unique(rank[at], return_index=True, return_inverse=True)
+        low, high = owner[one], owner[one]
+        np.minimum.at(low, of, owner)
+        np.maximum.at(high, of, owner)
+        return pa.table({"host": pa.array([group.column("host")[0].as_py()] * len(one), pa.string()), "hash": h[one], "low": low, "high": high})
+
+    return run
+
+
+def _close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts of open pages from the beginnings of their covered windows."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, 256):
+            part = batch.slice(i, 256)
+            pages = list(zip(part.column("texts").to_pylist(), part.column("roles").to_pylist(), strict=True))
+            s = Stream(pages)
+            begins = [np.array(b or [], np.int64) + s.begin[k] for k, b in enumerate(part.column("begins").to_pylist())]
+            covered = s.covered_blocks(_spread(np.concatenate(begins), len(s.tokens)))
+            text = [article_text(t, r, covered[s.first_block[k] : s.first_block[k + 1]]) for k, (t, r) in enumerate(pages)]
+            yield bs.to_batches(_TEXT_ARROW, {"page_id": part.column("page_id"), "url": part.column("url"), "text": text, "n_chars": [len(t) for t in text]})
+
+
+def _across_shards(dealt: DataFrame) -> DataFrame:
+    """Texts of the pages of hosts of more than one shard, as if each host had a single suffix array.
+
+    A window is covered where it stands in two contents of the host, whichever their shards: each shard's suffix array
+    gives its distinct windows with their least and greatest content, and these meet by (host, hash).
+    """
+    settled = dealt.mapInArrow(_settled, _TEXT)
+    open_ = materialise(dealt.mapInArrow(_open_pages, _OPEN), "open_pages")
+    if open_.isEmpty():
+        return settled
+    once = open_.groupBy("host", "content").agg(F.first(F.struct("at", "hashes")).alias("w"))
+    asked = materialise(once.select("host", "content", F.explode(F.arrays_zip("w.at", "w.hashes")).alias("w")).select("host", "content", F.col("w.at").alias("at"), F.col("w.hashes").alias("hash")), "asked")
+    parsed = dealt.mapInArrow(_parse, _PARSED)
+    found = parsed.groupBy("host", "shard").applyInArrow(_shard_windows(IdFilter.of(asked, "hash")), "host string, hash long, low long, high long")
+    repeats = materialise(found.groupBy("host", "hash").agg(F.min("low").alias("low"), F.max("high").alias("high")).where("low < high").select("host", "hash"), "repeats")
+    begins = materialise(asked.join(repeats, ["host", "hash"]).groupBy("host", "content").agg(F.collect_list("at").alias("begins")), "begins")
+    drop(asked, repeats)
+    return settled.unionByName(open_.drop("at", "hashes").join(begins, ["host", "content"], "left").mapInArrow(_close, _TEXT))
+
+
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """(page_id, url, text, n_chars) of every row of ``pages``."""
     host = F.coalesce(F.lower(F.regexp_extract(F.col(url_col).cast("string"), r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/@?#]*@)?([^/:?#]+)", 1)), F.lit(""))
@@ -272,9 +412,12 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     n_large = large.count()
     # hosts above one shard: each has SHARD_BYTES of html at least, so their number is bounded by the input's size / 4 MB
     side = F.broadcast(large) if n_large <= 100_000 else large
-    dealt = base.join(side, "host", "left").withColumn("shard", F.pmod(F.xxhash64("page_id", "url"), F.coalesce("shards", F.lit(1).cast("long")))).drop("shards")
-    parsed = dealt.mapInArrow(_parse, "page_id long, url string, host string, shard long, texts array<string>, roles array<tinyint>")
-    return parsed.groupBy("host", "shard").applyInArrow(_decide, "page_id long, url string, text string, n_chars long")
+    whole = base.join(side, "host", "left_anti").withColumn("shard", F.lit(0).cast("long")) if n_large else base.withColumn("shard", F.lit(0).cast("long"))
+    out = whole.mapInArrow(_parse, _PARSED).groupBy("host", "shard").applyInArrow(_decide, _TEXT)
+    if not n_large:
+        return out
+    dealt = base.join(side, "host").withColumn("shard", F.pmod(F.xxhash64("page_id", "url"), F.col("shards"))).drop("shards")
+    return out.unionByName(_across_shards(dealt))
 
 
 def op1_host_suffix(spark, sf_dir: str) -> DataFrame:

@@ -68,6 +68,25 @@ def test_copied_articles_stay(spark):
     assert {r.text for r in hs.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()} == {" ".join(f"w{j}" for j in range(40))}
 
 
+def test_a_large_hosts_shards_are_compared(spark, monkeypatch):
+    """Passages on few pages of a large host go as they do on a small one."""
+    rng = np.random.default_rng(11)
+    own = lambda k, n=40: " ".join(f"w{k}x{j}" for j in range(n))
+    rows = []
+    for k in range(60):
+        shared = "".join(f"<div>{own(1000 + g, 12)}</div>" for g in {k // 2, 30 + k % 20})  # each on two or three pages
+        split = f"<p>{own(2000 + k // 2, 3)}</p><p>{own(3000 + k // 2, 4)}</p>"  # a window over a block's end
+        rows.append((k, f"http://h/{k}", f"<body><nav>n{k}</nav>{shared}<div>{own(k, int(rng.integers(12, 60)))}</div>{split}</body>"))
+    rows += [(100, "http://h/100", rows[0][2]), (101, "http://h/0", rows[3][2]), (102, "http://h/102", f"<article><p>{own(7)}</p></article>"), (103, "http://h/103", None), (104, "http://other/", rows[5][2])]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
+    want = {r.page_id: r.text for r in hs.extract(df).collect()}
+    monkeypatch.setattr(hs, "SHARD_BYTES", 2000)
+    got = {r.page_id: r.text for r in hs.extract(df).collect()}
+    assert got == want and len(got) == len(rows)
+    assert "w1000x0" not in got[0] and "w0x0" in got[0] and "w7x0" not in got[7]
+    assert "w1002x0" in got[104]  # the only page of its host
+
+
 def brute_topk(rows, k):
     ok = [(i, np.floor(64 * np.array(v, float))) for i, v in rows if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
     out = {}
