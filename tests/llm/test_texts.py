@@ -185,6 +185,21 @@ def test_licenses(spark, odd_docs, no_docs):
     assert lc.scan_licenses(no_docs, F.col("path")).count() == 0
 
 
+def test_licenses_beyond_single_lines(spark):
+    """Wrapped headers, headers with more on their line, and whole license files."""
+    full, fill = dict(lc.full_texts()), " ".join(f"w{k}" for k in range(80))
+    mit = "// Permission is hereby granted, free of charge, to any person obtaining a\n// copy of this software and associated documentation files, to deal in\n// the Software without restriction."
+    rows = [
+        (1, f"{mit}\n{fill}", "a/1"), (2, f"# Licensed under the Apache\n# License, Version 2.0.\n{fill}", "a/2"), (3, f"{fill} Released under the MIT License. {fill}", "a/3"),
+        (4, full["GPL-2.0"], "b/COPYING"), (5, fill, "b/x/5"), (6, full["BSD-2-Clause"].replace("<year>", "1999"), "c/LICENSE"), (7, None, "c/7"), (8, f"{fill}\nlicense of the software under version", "d/8"), (9, full["MIT"], "e/LICENSE"), (10, full["GPL-3.0"], "f/COPYING"),
+    ]
+    docs = spark.createDataFrame(rows + [(100 + k, f"v{k} the of and to", None) for k in range(40)], "doc_id long, text string, where_ string")
+    got = {r.id: (r.own_license, r.license, r.origin) for r in lc.scan_licenses(docs, F.col("where_")).collect()}
+    own = {1: "MIT", 2: "Apache-2.0", 3: "MIT", 4: "GPL-2.0", 6: "BSD-2-Clause", 9: "MIT", 10: "GPL-3.0"}
+    assert {k: v[0] for k, v in got.items() if v[0]} == own and len(got) == 50
+    assert got[5] == (None, "GPL-2.0", "inherited") and got[7] == (None, "BSD-2-Clause", "inherited")
+
+
 def test_license_plan_has_no_python(spark, odd_docs):
     plan = lc.scan_licenses(odd_docs, F.col("path"))._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|MapInArrow|Cartesian", plan)
