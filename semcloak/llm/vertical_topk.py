@@ -10,8 +10,8 @@ Queries go out in blocks of QUERY_BLOCK vectors (a fixed size); every task keeps
 best over all its candidates, and the tasks' lists are merged by one window over k rows per task. With more than one
 block the passes' results are written before the next one starts.
 
-Cases: vectors that are null, of another length than the most common one among the queries' block, or hold null or
-non-finite components take no part; with fewer than k candidates all are returned; equal scores are ordered by the smaller
+Cases: vectors that are null, empty, or hold null or non-finite components take no part; a query meets the vectors of its own
+length; with fewer than k candidates all are returned; equal scores are ordered by the smaller
 id; repeated ids are candidates each; a query never meets rows of its own id; empty tables give no rows.
 """
 
@@ -36,20 +36,20 @@ DIMS = 16
 SCALE = 64
 
 
-def _integers(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
-    """Row numbers and integer vectors (as float64) of the valid rows, all of one length."""
+def _integers(batch: pa.RecordBatch) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """Row numbers and integer vectors (as float64) of the valid rows, by length."""
     col = batch.column("embedding")
     sizes = np.array([len(v) if v.is_valid else -1 for v in col]) if not isinstance(col, pa.ListArray) else np.where(np.asarray(col.is_valid()), np.asarray(col.value_lengths().fill_null(0)), -1)
     flat = np.asarray(col.flatten().cast(pa.float64()).fill_null(np.nan), float)
     start = np.concatenate([[0], np.cumsum(np.maximum(sizes, 0))])
-    good = np.flatnonzero(sizes > 0)
-    if not len(good):
-        return good, np.zeros((0, 0))
-    width = np.bincount(sizes[good]).argmax()
-    good = good[sizes[good] == width]
-    x = flat[(start[good][:, None] + np.arange(width)).ravel()].reshape(len(good), width)
-    ok = np.isfinite(x).all(1)
-    return good[ok], np.floor(SCALE * x[ok])
+    out = {}
+    for width in np.unique(sizes[sizes > 0]).tolist():
+        good = np.flatnonzero(sizes == width)
+        x = flat[(start[good][:, None] + np.arange(width)).ravel()].reshape(len(good), width)
+        ok = np.isfinite(x).all(1)
+        if ok.any():
+            out[width] = good[ok], np.floor(SCALE * x[ok])
+    return out
 
 
 def _exact_kind(q: np.ndarray, c: np.ndarray):
@@ -112,18 +112,22 @@ class TopK:
             self.floor[r] = s[order[-1]]
 
 
-def _search(ids: np.ndarray, q: np.ndarray, k: int):
+def _search(asked: dict[int, tuple[np.ndarray, np.ndarray]], k: int):
+    """``asked``: ids and vectors of the queries, by length."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        top = TopK(ids, q, k)
+        tops = {width: TopK(ids, q, k) for width, (ids, q) in asked.items()}
         for batch in batches:
-            good, x = _integers(batch)
-            if len(good) and x.shape[1] == q.shape[1]:
+            for width, (good, x) in _integers(batch).items():
+                if width not in tops:
+                    continue
                 own = np.asarray(batch.column("id"))[good]
                 for i in range(0, len(own), TILE):
-                    top.add(own[i : i + TILE], x[i : i + TILE])
-        n = np.array([len(s) for s, _ in top.best])
-        if n.sum():
-            yield bs.to_batches(pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())]), {"query_id": np.repeat(ids, n), "vec_id": np.concatenate([i for _, i in top.best]), "score": np.concatenate([s for s, _ in top.best])})
+                    tops[width].add(own[i : i + TILE], x[i : i + TILE])
+        for top in tops.values():
+            n = np.array([len(s) for s, _ in top.best])
+            if n.sum():
+                yield bs.to_batches(pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())]), {"query_id": np.repeat(top.ids, n), "vec_id": np.concatenate([i for _, i in top.best]), "score": np.concatenate([s for s, _ in top.best])})
 
     return run
 
@@ -139,11 +143,10 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, id_col: str = "v
         part = asked if blocks == 1 else asked.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == b)
         got = part.toArrow().combine_chunks()  # one block: about QUERY_BLOCK vectors
         batch = got.to_batches()[0] if got.num_rows else None
-        good, q = _integers(batch) if batch is not None else (np.zeros(0, np.int64), np.zeros((0, 0)))
-        if not len(good):
+        by_length = {width: (np.asarray(batch.column("id"))[good], q) for width, (good, q) in (_integers(batch) if batch is not None else {}).items()}
+        if not by_length:
             continue
-        ids = np.asarray(batch.column("id"))[good]
-        passed = pick(vectors).mapInArrow(_search(ids, q, k), "query_id long, vec_id long, score long")
+        passed = pick(vectors).mapInArrow(_search(by_length, k), "query_id long, vec_id long, score long")
         order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
         ranked = passed.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
         found.append(ranked if blocks == 1 else materialise(ranked, "topk"))

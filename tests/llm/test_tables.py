@@ -111,6 +111,20 @@ def test_topk_with_ties_and_bad_vectors(spark):
     assert vt.search(few, few.where("vec_id = 0")).count() == 4
 
 
+@pytest.mark.parametrize("parts", [1, 4])
+def test_topk_of_mixed_lengths(spark, parts):
+    rng = np.random.default_rng(5)
+    rows = [(k, [float(x) for x in rng.normal(size=3 if k % 5 == 0 and k % 40 else 24)]) for k in range(120)]
+    want = {}
+    for width in (3, 24):
+        want |= brute_topk([r for r in rows if len(r[1]) == width], 20)
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(parts)
+    got = defaultdict(list)
+    for r in vt.search(df, df.where("vec_id % 20 = 0")).collect():
+        got[r.query_id].append((r["rank"], r.vec_id, r.score))
+    assert {k: sorted(v) for k, v in got.items()} == want and len(want) == 6
+
+
 def test_topk_beyond_float_range():
     top = vt.TopK(np.array([1]), np.array([[2.0**40, 1.0]]), 2)
     top.add(np.array([5, 6, 7]), np.array([[2.0**40, 3.0], [2.0**40, 4.0], [0.0, 0.0]]))
