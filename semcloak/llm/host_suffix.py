@@ -1,23 +1,26 @@
-"""Main text of web pages by host suffix arrays, guarded by page structure.
+"""Main text of web pages by host suffix arrays, with markup for what repetition cannot tell.
 
 Every page becomes a stream of blocks (text between block-level tags) with a role read from the markup: *body*
 (inside an article or main element), *frame* (menus, headers, footers, sidebars, notices, adverts, forms, reader
-comments, hidden parts) or *plain*. The token streams of one host's pages are concatenated, with marks at block ends and
+comments, hidden parts), *hint* (inside an article, in an element whose class or id hints at one of those) or *plain*. The
+token streams of one host's pages are concatenated, with marks at block ends and
 a mark of its own at each page's end; a suffix array sorted to DEPTH tokens brings equal substrings together, and
 every token inside a substring of DEPTH tokens or more that stands in two different page contents is *covered*.
 
-Frame blocks go. Where a page has body blocks with text, they are the article: they stay even where covered, since
-quotations and copies of articles repeat without being boilerplate, and plain blocks beside them go. Elsewhere plain blocks that
-are mostly covered go and the unique runs stay. Pages with equal streams count as one content, so that
-copies do not cover each other.
+Covered text outside a marked article is boilerplate and goes, unique text stays; markup decides the two cases in
+which that is wrong: frame blocks that happen to be unique (adverts, comments, menus of one page) go, and body blocks stay where
+covered, since quotations and copies of articles repeat without being boilerplate. So: frame blocks go; where a page has body blocks
+with text, they are the article, and plain blocks beside them go; elsewhere a plain block that is mostly covered goes, and of
+the others covered runs go and unique runs stay; a hint block goes if it is mostly covered or too short for the array to
+judge (under DEPTH words). Pages with equal streams count as one content, so that copies do not cover each other.
 
 A host of more than SHARD_BYTES of html is cut by the hash of its pages into shards of about that size, so no group grows
 with a host. Each shard has its own suffix array, whose distinct substrings of DEPTH tokens meet those of the host's other
-shards by a 64-bit hash, so what is covered does not depend on the cut. Only substrings asked for by a page that has plain
-blocks and no body leave their shard; a host without such a page needs no array.
+shards by a 64-bit hash, so what is covered does not depend on the cut. Only substrings asked for by a page whose text
+depends on them leave their shard; a host without such a page needs no array.
 
-Cases: null or empty html: empty text; null url: a host of its own; broken markup (unclosed or crossed tags) closes at the
-enclosing block; a page repeated row by row yields a row each; null ids stay; extra columns are ignored.
+Cases: null or empty html: empty text; null url: a host of its own; broken markup (unclosed or crossed tags, quotes inside unquoted
+values, a tag cut off at the end) closes at the enclosing block; very long pages are read whole; a page repeated row by row yields a row each; null ids stay; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -39,10 +42,10 @@ from semcloak.runtime import drop, materialise
 
 DEPTH = 8
 SHARD_BYTES = 4 << 20
-BODY, FRAME, PLAIN = 0, 1, 2
+BODY, FRAME, PLAIN, HINT = 0, 1, 2, 3
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|</?[a-zA-Z][^>]*\Z", re.S)
-_ATTR = re.compile(r"([a-zA-Z_:][-\w:.]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:=\s*+(?:\"[^\"]*\"|'[^']*')|[^>])*+)>|</?[a-zA-Z][^>]*\Z", re.S)
+_ATTR = re.compile(r"([a-zA-Z_:][-\w:.]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>][^\s>]*)))?")
 _RAW = {"script", "style", "textarea", "title", "noscript", "iframe", "template", "noembed", "noframes", "xmp"}
 _GONE = {"head", "svg", "math", "select", "button", "object", "canvas", "audio", "video", "map", "datalist"}
 _VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
@@ -55,6 +58,8 @@ _EXTRA = {
     "ad", "ads", "adv", "advert", "adverts", "advertisement", "advertising", "adsense", "sponsor", "sponsored", "promo", "promotion", "banner", "cookie", "cookies", "notice", "notices", "consent", "gdpr", "alert", "popup", "modal",
     "overlay", "comment", "comments", "commentlist", "disqus", "respond", "replies", "social", "share", "sharing", "related", "recommended", "newsletter", "subscribe", "subscription", "signup", "login", "search", "skip",
 }
+_GENERIC = {"area", "bar", "block", "box", "button", "buttons", "container", "content", "form", "group", "icons", "inner", "item", "items", "label", "link", "links", "list", "panel", "post", "posts", "section", "site", "slot", "text", "thread", "title", "unit", "wrap", "wrapper"}
+_HOLDERS = {"article", "aside", "div", "dl", "fieldset", "ol", "section", "table", "ul"}
 _SPLIT = re.compile(r"[-_\s]+")
 
 
@@ -66,6 +71,13 @@ def _marks(name: str) -> set[str]:
     return {p for p in (parts[0], parts[-1], name.lower()) if p in _LAYOUT or p in _EXTRA}
 
 
+def _hints(name: str) -> bool:
+    """Whether a class or id name inside an article hints at something beside it: its head word does, or all its words do."""
+    parts = [p for p in _SPLIT.split(name.lower()) if p]
+    tells = [p in _LAYOUT or p in _EXTRA for p in parts]
+    return bool(parts) and bool(_marks(name)) and (tells[-1] or all(t or p in _GENERIC for t, p in zip(tells, parts, strict=True)))
+
+
 def _role(tag: str, attrs: str, outer: tuple[int, bool]) -> tuple[int, bool]:
     """(role, whether an article element may still turn it into body) inside an element."""
     role, soft = outer
@@ -77,19 +89,19 @@ def _role(tag: str, attrs: str, outer: tuple[int, bool]) -> tuple[int, bool]:
             found.setdefault(m[1].lower(), m[2] or m[3] or m[4] or "")
     if tag in _FRAME_TAGS or "hidden" in found or found.get("aria-hidden") == "true" or found.get("role", "").lower() in _FRAME_ROLES or re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", found.get("style", "")):
         return FRAME, False
-    told: set[str] = set()
-    if tag not in ("html", "body"):
-        for key in ("class", "id"):
-            for name in found.get(key, "").split():
-                told |= _marks(name)
+    names = [n for key in ("class", "id") for n in found.get(key, "").split()] if tag not in ("html", "body") else []
+    if role in (BODY, HINT):
+        if tag in _HOLDERS and any(n.lower() in _LAYOUT or n.lower() in _EXTRA for n in names):
+            return FRAME, False
+        # a heading's id is an anchor within the article
+        return (HINT, False) if any(_hints(n) for n in (found.get("class", "").split() if tag not in _HOLDERS else names)) else outer
+    told = {t for n in names for t in _marks(n)}
     if told & _EXTRA:
         return FRAME, False
     if tag in ("article", "main") or found.get("role", "").lower() in ("main", "article") or "articlebody" in found.get("itemprop", "").lower():
         return BODY, False
-    if tag == "header" and role != BODY or told and role != BODY:
+    if tag == "header" or told:
         return FRAME, True
-    if told:
-        return FRAME, False
     return outer
 
 
@@ -246,9 +258,9 @@ class Stream:
         at = np.flatnonzero(np.arange(n) + depth < self.begin[self.page[:n] + 1])  # before the page's mark
         return at, bs.mix(h[at]).view(np.int64)
 
-    def covered_blocks(self, mask: np.ndarray) -> np.ndarray:
-        """Which blocks have more than half of their words in ``mask``."""
-        return np.bincount(self.of_block[self.at], mask[self.at], len(self.count)) * 2 > self.count
+    def covered_words(self, mask: np.ndarray) -> list[np.ndarray]:
+        """For each block, which of its words are in ``mask``."""
+        return np.split(mask[self.at], np.cumsum(self.count)[:-1]) if len(self.count) else []
 
 
 def _spread(begins: np.ndarray, n: int, depth: int = DEPTH) -> np.ndarray:
@@ -259,11 +271,33 @@ def _spread(begins: np.ndarray, n: int, depth: int = DEPTH) -> np.ndarray:
     return np.cumsum(edge[:-1]) > 0
 
 
-def article_text(texts: list[str], roles: list[int], covered: np.ndarray) -> str:
-    """A page's body blocks, or without any its plain blocks that are not covered."""
-    if BODY in roles:
-        return "\n".join(t for t, r in zip(texts, roles, strict=True) if r == BODY)
-    return "\n".join(t for t, r, c in zip(texts, roles, covered, strict=True) if r == PLAIN and not c)
+def _stays(text: str, role: int, marked: bool, covered: np.ndarray) -> str:
+    """What stays of a block; ``marked``: its page has an article; ``covered``: which of its words are."""
+    if role == BODY:
+        return text
+    mostly = 2 * int(covered.sum()) > len(covered)
+    if role == FRAME or mostly or role == PLAIN and marked or role == HINT and len(covered) < DEPTH:
+        return ""
+    if role == HINT or not covered.any():
+        return text
+    return " ".join(w for w, c in zip(text.split(" "), covered, strict=True) if not c)
+
+
+def article_text(texts: list[str], roles: list[int], covered: list[np.ndarray]) -> str:
+    """A page's text from its blocks, their roles and the covered words of each."""
+    marked = BODY in roles
+    return "\n".join(kept for t, r, c in zip(texts, roles, covered, strict=True) if (kept := _stays(t, r, marked, c)))
+
+
+def block_counts(pages: list[tuple[list[str], list[int]]]) -> dict[tuple[int, bool], int]:
+    """Number of blocks by role and whether mostly covered, over the distinct pages of one host."""
+    distinct = list({tuple(t): (t, r) for t, r in pages}.values())
+    s = Stream(distinct)
+    out: dict[tuple[int, bool], int] = {}
+    for role, c in zip(s.role.tolist(), s.covered_words(covered_tokens(s.tokens, s.page)), strict=True):
+        key = role, 2 * int(c.sum()) > len(c)
+        out[key] = out.get(key, 0) + 1
+    return out
 
 
 def unique_text(pages: list[tuple[list[str], list[int]]]) -> list[str]:
@@ -276,19 +310,20 @@ def unique_text(pages: list[tuple[list[str], list[int]]]) -> list[str]:
     use = stands[s.page]
     mask = np.zeros(len(s.tokens), bool)
     mask[use] = covered_tokens(s.tokens[use], s.page[use])
-    covered = s.covered_blocks(mask)
+    covered = s.covered_words(mask)
     return [article_text(texts, roles, covered[s.first_block[content[p]] : s.first_block[content[p] + 1]]) for p, (texts, roles) in enumerate(pages)]
 
 
 def _undecided(roles: list[int]) -> bool:
     """Whether a page's text depends on what other pages repeat."""
-    return BODY not in roles and PLAIN in roles
+    return HINT in roles or BODY not in roles and PLAIN in roles
 
 
 def _content(texts: list[str]) -> int:
     return int.from_bytes(hashlib.blake2b("\n".join(texts).encode(), digest_size=8).digest(), "little", signed=True)
 
 
+_NONE = np.zeros(0, bool)
 _PARSED = "page_id long, url string, host string, shard long, texts array<string>, roles array<tinyint>"
 
 
@@ -320,13 +355,13 @@ def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             part = batch.slice(i, 256)
             got = [page_blocks(h) for h in part.column("html").to_pylist()]
             mine = [k for k, (_, roles) in enumerate(got) if not _undecided(roles)]
-            text = [article_text(*got[k], np.zeros(len(got[k][0]), bool)) for k in mine]
+            text = [article_text(*got[k], [_NONE] * len(got[k][0])) for k in mine]
             some = part.take(pa.array(mine, pa.int64()))
             yield bs.to_batches(_TEXT_ARROW, {"page_id": some.column("page_id"), "url": some.column("url"), "text": text, "n_chars": [len(t) for t in text]})
 
 
 def _open_pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The other pages, with the windows that touch a plain block: position in the page's stream and hash."""
+    """The other pages, with the windows that touch a plain or hint block: position in the page's stream and hash."""
     for batch in batches:
         for i in range(0, batch.num_rows, 256):
             part = batch.slice(i, 256)
@@ -336,7 +371,7 @@ def _open_pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 continue
             s = Stream([got[k] for k in mine])
             at, h = s.windows()
-            plain = np.append(0, np.cumsum(s.role[s.of_block] == PLAIN))
+            plain = np.append(0, np.cumsum(s.role[s.of_block] >= PLAIN))
             tells = plain[at + DEPTH] > plain[at]
             at, h = at[tells], h[tells]
             page = s.page[at]
@@ -379,7 +414,7 @@ def _close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             pages = list(zip(part.column("texts").to_pylist(), part.column("roles").to_pylist(), strict=True))
             s = Stream(pages)
             begins = [np.array(b or [], np.int64) + s.begin[k] for k, b in enumerate(part.column("begins").to_pylist())]
-            covered = s.covered_blocks(_spread(np.concatenate(begins), len(s.tokens)))
+            covered = s.covered_words(_spread(np.concatenate(begins), len(s.tokens)))
             text = [article_text(t, r, covered[s.first_block[k] : s.first_block[k + 1]]) for k, (t, r) in enumerate(pages)]
             yield bs.to_batches(_TEXT_ARROW, {"page_id": part.column("page_id"), "url": part.column("url"), "text": text, "n_chars": [len(t) for t in text]})
 
