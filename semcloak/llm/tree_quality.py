@@ -6,11 +6,11 @@ bin), the best split by gain, leaves by Newton steps. A fitted model is a set of
 child, value) that all rows walk through together, one level at a time.
 
 Learning reads labels through a bounded sample of labelled rows: at most ``max_rows``, those with the least hash of
-their id, so that it does not depend on row order.
+their id and text, so that it does not depend on row order. The bound holds for labels and again for the labelled texts.
 
 Cases: null and empty texts have all statistics 0 and are scored like any other; null ids stay; rows without
 a label are scored and teach nothing; with no labels, or one class alone, the score is the label mean (0.5 with none);
-repeated label rows count as often as they occur; extra columns are ignored.
+repeated label rows and repeated ids count as often as they occur, within the bound; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -170,14 +170,18 @@ def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         buf, bounds, _ = bs.text_buffers(batch.column("text"))
         for i, j in bs.row_chunks(bounds):
             x = statistics(buf, bounds, i, j)
-            yield bs.to_batches(pa.schema([("label", pa.int64()), ("x", pa.list_(pa.float64()))]), {"label": batch.column("label").slice(i, j - i), "x": bs.list_array(x.ravel(), np.full(j - i, x.shape[1]), pa.float64())})
+            yield bs.to_batches(_MEASURED, {"h": batch.column("h").slice(i, j - i), "label": batch.column("label").slice(i, j - i), "x": bs.list_array(x.ravel(), np.full(j - i, x.shape[1]), pa.float64())})
+
+
+_MEASURED = pa.schema([("h", pa.int64()), ("label", pa.int64()), ("x", pa.list_(pa.float64()))])
 
 
 def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", max_rows: int = 8000) -> Model:
     """Fit on at most ``max_rows`` labelled rows. ``labels`` holds only rows that may be learnt from."""
     chosen = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("long").alias("label")).where("id IS NOT NULL AND label IN (0, 1)").orderBy(F.xxhash64("id"), "id", "label").limit(max_rows)
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(chosen), "id").select("label", "text")  # at most max_rows rows are sent
-    got = rows.mapInArrow(_measure, "label long, x array<double>").toArrow()
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(chosen), "id").select(F.xxhash64("id", "text").alias("h"), "label", "text")  # at most max_rows labels are sent
+    # an id may stand on any number of rows: the bound holds again for what reaches the driver
+    got = rows.mapInArrow(_measure, "h long, label long, x array<double>").orderBy("h", "label").limit(max_rows).toArrow()
     y = np.asarray(got.column("label").combine_chunks()).astype(float) if got.num_rows else np.zeros(0)
     x = np.asarray(got.column("x").combine_chunks().flatten()).reshape(-1, len(NAMES)) if got.num_rows else np.zeros((0, len(NAMES)))
     order = np.lexsort((*x.T, y)) if len(y) else np.zeros(0, np.int64)  # row order does not matter
