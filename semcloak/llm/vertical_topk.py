@@ -12,7 +12,8 @@ block the passes' results are written before the next one starts.
 
 Cases: vectors that are null, empty, or hold null or non-finite components take no part; a query meets the vectors of its own
 length; with fewer than k candidates all are returned; equal scores are ordered by the smaller
-id; repeated ids are candidates each; a query never meets rows of its own id; empty tables give no rows.
+id; repeated ids are candidates each; a query never meets rows of its own id; rows of one id with equal vectors are one query, with
+different vectors a query each, with ranks of its own; a score beyond 64 bits is given as the nearest 64-bit number; empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -112,8 +113,11 @@ class TopK:
             self.floor[r] = s[order[-1]]
 
 
+_PASSED = pa.schema([(name, pa.int64()) for name in ("width", "q", "query_id", "vec_id", "score")])
+
+
 def _search(asked: dict[int, tuple[np.ndarray, np.ndarray]], k: int):
-    """``asked``: ids and vectors of the queries, by length."""
+    """``asked``: ids and vectors of the queries, by length; a query is known by its length and its place in that list."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tops = {width: TopK(ids, q, k) for width, (ids, q) in asked.items()}
@@ -124,10 +128,10 @@ def _search(asked: dict[int, tuple[np.ndarray, np.ndarray]], k: int):
                 own = np.asarray(batch.column("id"))[good]
                 for i in range(0, len(own), TILE):
                     tops[width].add(own[i : i + TILE], x[i : i + TILE])
-        for top in tops.values():
+        for width, top in tops.items():
             n = np.array([len(s) for s, _ in top.best])
             if n.sum():
-                yield bs.to_batches(pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())]), {"query_id": np.repeat(top.ids, n), "vec_id": np.concatenate([i for _, i in top.best]), "score": np.concatenate([s for s, _ in top.best])})
+                yield bs.to_batches(_PASSED, {"width": np.full(n.sum(), width), "q": np.repeat(np.arange(len(n)), n), "query_id": np.repeat(top.ids, n), "vec_id": np.concatenate([i for _, i in top.best]), "score": np.concatenate([s for s, _ in top.best])})
 
     return run
 
@@ -135,19 +139,19 @@ def _search(asked: dict[int, tuple[np.ndarray, np.ndarray]], k: int):
 def search(vectors: DataFrame, queries: DataFrame, k: int = 20, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """(query_id, rank, vec_id, score): the k best rows of ``vectors`` for each row of ``queries``."""
     pick = lambda df: df.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("embedding")).where("id IS NOT NULL AND embedding IS NOT NULL")
-    asked = pick(queries)
+    asked = pick(queries).distinct()
     n = asked.count()
     blocks = max(1, -(-n // QUERY_BLOCK))
     found = []
     for b in range(blocks):
-        part = asked if blocks == 1 else asked.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == b)
+        part = asked if blocks == 1 else asked.where(F.pmod(F.xxhash64("id", "embedding"), F.lit(blocks)) == b)
         got = part.toArrow().combine_chunks()  # one block: about QUERY_BLOCK vectors
         batch = got.to_batches()[0] if got.num_rows else None
         by_length = {width: (np.asarray(batch.column("id"))[good], q) for width, (good, q) in (_integers(batch) if batch is not None else {}).items()}
         if not by_length:
             continue
-        passed = pick(vectors).mapInArrow(_search(by_length, k), "query_id long, vec_id long, score long")
-        order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+        passed = pick(vectors).mapInArrow(_search(by_length, k), "width long, q long, query_id long, vec_id long, score long")
+        order = Window.partitionBy("width", "q").orderBy(F.desc("score"), "vec_id")
         ranked = passed.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
         found.append(ranked if blocks == 1 else materialise(ranked, "topk"))
     if not found:
