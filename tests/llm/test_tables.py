@@ -220,3 +220,20 @@ def test_registry_names(spark):
     assert sorted(int(n[2:].split("_")[0]) for n in names) == list(range(1, 11)) and "pipeline" in entry.queries()
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert F is not None
+
+
+def test_topk_of_repeated_query_rows(spark):
+    rng = np.random.default_rng(7)
+    rows = [(int(k), [float(x) for x in rng.integers(-3, 4, 20)]) for k in range(70)]
+    other = [float(x) for x in rng.integers(-3, 4, 20)]
+    df = spark.createDataFrame([*rows, rows[20], rows[20], (40, other)], "vec_id long, embedding array<double>").repartition(3)
+    got = defaultdict(list)
+    for r in vt.search(df, df.where("vec_id % 20 = 0"), k=9).collect():
+        got[r.query_id].append((r["rank"], r.vec_id, r.score))
+    every = [*rows, rows[20], rows[20], (40, other)]
+
+    def best(i, q):
+        s = sorted((-int(np.floor(64 * np.array(q)) @ np.floor(64 * np.array(c))), j) for j, c in every if j != i)[:9]
+        return [(n + 1, j, -x) for n, (x, j) in enumerate(s)]
+
+    assert {k: sorted(v) for k, v in got.items()} == {k: sorted(best(k, rows[k][1]) + (best(40, other) if k == 40 else [])) for k in (0, 20, 40, 60)}

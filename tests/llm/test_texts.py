@@ -245,3 +245,95 @@ def test_word_encoder_agrees_with_the_tokenizer():
         for _ in range(1500):
             text = "".join(rng.choice(letters) for _ in range(rng.randint(0, 14)))
             assert np.frombuffer(enc.ids(text), "<u4").tolist() == tok.encode(text, add_special_tokens=False).ids, text
+
+
+def test_quality_bound_holds_for_repeated_ids(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(tq, "fit", lambda x, y: seen.append(len(y)))
+    docs = spark.range(400).select(F.lit(1).alias("doc_id"), F.concat(F.lit("text "), "id").alias("text"))
+    tq.learn(docs, spark.createDataFrame([(1, 1)], "doc_id long, quality int"), max_rows=10)
+    assert seen == [10]
+
+
+def plain_statistics(text):
+    """The statistics in plain Python."""
+    raw = (text or "").encode()
+    if not raw:
+        return [0.0] * len(tq.NAMES)
+    low = bytes(b + 32 if 65 <= b <= 90 else b for b in raw)
+    words = re.findall(rb"[^ \t\n\x0b\x0c\r]+", low)
+    spans = [m.span() for m in re.finditer(rb"[^ \t\n\x0b\x0c\r]+", low)]
+    lines = re.findall(rb"[^\n]+", low)
+    n, w = len(raw), len(words)
+    share = lambda a, b: a / max(b, 1)
+    count = lambda f: sum(f(b) for b in raw)
+    alnum = lambda b: 97 <= b <= 122 or 65 <= b <= 90 or 48 <= b <= 57 or b >= 128
+    known = b" \t\x0b\x0c\r\n,.!?|"
+    pairs = list(zip(words, words[1:], strict=False))
+    return [
+        np.log1p(n), np.log1p(w), share(sum(map(len, words)), w), count(lambda b: 97 <= b <= 122 or 65 <= b <= 90) / n, count(lambda b: b >= 128) / n, count(lambda b: 48 <= b <= 57) / n,
+        count(lambda b: 65 <= b <= 90) / n, count(lambda b: b in b" \t\x0b\x0c\r") / n, raw.count(b"\n") / n, raw.count(b",") / n, count(lambda b: b in b".!?") / n, count(lambda b: not alnum(b) and b not in known) / n, raw.count(b"|") / n,
+        share(len(set(words)), w), share(max([words.count(x) for x in set(words)], default=0), w), 1 - share(len(set(pairs)), len(pairs)), share(sum(len(x) <= 2 for x in words), w), share(sum(len(x) >= 12 for x in words), w), np.log1p(share(n, len(lines))),
+        1 - share(len(set(lines)), len(lines)), share(sum(not alnum(x[-1]) and x[-1] not in known for x in words), w), share(sum(65 <= raw[a] <= 90 for a, _ in spans), w),
+    ]
+
+
+def test_quality_statistics_and_splits_against_plain_forms(spark):
+    import pyarrow as pa
+
+    from semcloak.llm import bytescan as bs
+
+    texts = [r.text for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").limit(120).collect()] + [None, "", "A b\n\nA b\nÉ ##", "|", "x x x x"]
+    buf, bounds, _ = bs.text_buffers(pa.array(texts))
+    assert np.allclose(tq.statistics(buf, bounds, 0, len(texts)), [plain_statistics(t) for t in texts], atol=1e-9)
+    # the first split of the first tree is the best one over all statistics and cuts
+    rng = np.random.default_rng(5)
+    x, y = rng.integers(0, 12, (300, 3)).astype(float), rng.integers(0, 2, 300).astype(float)
+    y[x[:, 1] > 6] = 1
+    m = tq.fit(x, y, trees=1, depth=1, ridge=1.0)
+    g = y.mean() - y
+    h = np.full(300, y.mean() * (1 - y.mean()))
+    gain = {}
+    for k in range(3):
+        for c in np.unique(x[:, k])[:-1]:
+            a = x[:, k] <= c
+            if h[a].sum() >= 1 and h[~a].sum() >= 1:
+                gain[k, c] = sum(g[s].sum() ** 2 / (h[s].sum() + 1) for s in (a, ~a))
+    assert (int(m.stat[0]), float(m.cut[0])) == max(gain, key=gain.get)
+
+
+def test_registered_quality_query(spark):
+    sf = "/root/testdata/sf0.01"
+    rows = tq.op4_tree_quality(spark, sf).collect()
+    labels = {r.doc_id: r.quality for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    assert len(rows) == spark.read.parquet(f"{sf}/documents.parquet").count()
+    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and r.predicted == int(r.score >= 0.3) for r in rows)
+    good, bad = [[r.score for r in rows if r.held_out and labels.get(r.doc_id) == q] for q in (1, 0)]
+    assert np.mean([a > b for a in good for b in bad]) > 0.95
+
+
+def test_registered_language_query(spark):
+    sf = "/root/testdata/sf0.001"
+    docs = {r.doc_id: r for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = rl.op8_rank_language(spark, sf).collect()
+    assert len(rows) == len(docs) and all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 4 == 2) and 0 <= r.score <= 1 for r in rows)
+    held = [r for r in rows if r.held_out and docs[r.doc_id].lang]
+    assert np.mean([r.lang_pred == docs[r.doc_id].lang for r in held]) > 0.95
+
+
+ASSIGN = re.compile("(password|passwd|secret|token|api_?key)[\"']? *[:=] *[\"']?([A-Za-z0-9+/_.=-]+)", re.I | re.A)
+
+
+def test_registered_secret_query_against_plain_patterns(spark):
+    sf = "/root/testdata/sf0.01"
+    got = {r.doc_id: r for r in si.op3_secret_index(spark, sf).collect()}
+    for d in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        t = d.text or ""
+        spans = [(m.start(), 0, "assign", m.end()) for m in ASSIGN.finditer(t) if len(m[2]) >= 8]
+        spans += [(m.start(), 1, "access", m.end()) for m in re.finditer("AKIA[A-Z0-9]+", t) if m.end() - m.start() >= 16]
+        spans += [(m.start(), 2, "hex", m.end()) for m in re.finditer("[0-9a-f]+", t) if m.end() - m.start() >= 32]
+        digest = hashlib.sha256(",".join(f"{k}:{a}:{b}" for a, _, k, b in sorted(spans)).encode()).hexdigest()
+        n = [sum(x[1] == k for x in spans) for k in range(3)]
+        r = got[d.doc_id]
+        assert ([r.n_assign, r.n_access, r.n_hex], r.base_sha256) == (n, digest)
+        assert {f"{k}:{a}:{b}" for a, _, k, b in spans} <= set(r.spans.split(","))
