@@ -27,11 +27,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def row_key(*names: str) -> Column:
-    """One long for the content of the named columns, nulls told apart from every value.
+    """128 bits (a struct of two longs) for the content of the named columns, nulls told apart from every value.
 
     Equal rows share it, so that facts about a text can be joined back to each of its rows.
     """
     parts = []
     for n in names:
         parts += [F.col(n).isNull(), F.coalesce(F.col(n).cast("string"), F.lit(""))]
-    return F.xxhash64(*parts)
+    return F.struct(F.xxhash64(*parts).alias("a"), F.xxhash64(F.lit("second"), *reversed(parts)).alias("b"))

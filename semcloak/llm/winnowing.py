@@ -3,17 +3,18 @@
 Words are runs of digits, letters and everything beyond ASCII after lower-casing A-Z. A *window* is
 ``span`` consecutive words of a benchmark item; an item with fewer words, but some, is one window.
 
-Fingerprints: hashes of K consecutive words, of which the least in every run of W is kept, K + W - 1 = span,
-so any shared window has a fingerprint in common. Fingerprints of the texts are joined with those of the
-items; items too short for that are looked up by the hash of their whole word sequence. Every (text, item)
-pair that shares one is then extended on the whole texts: the text's words inside any occurrence of one of
-the item's windows are marked, words compared as strings after their hashes agree.
-
-The item table's own fingerprints go to the tasks as a fixed-size bit table (BITS bits, whatever the number of
-items), which only keeps fingerprints that cannot match from being shuffled; the join is what decides.
-
-Cases: null and empty texts have no words and are clean; an item without words has no window; repeated rows
-are judged alike and all stay; null ids are kept; extra columns are ignored; no items: nothing is hit.
+Fingerprints: hashes of K consecutive words, of which every run of W keeps the least, K + W - 1 = span, so each window of
+``span`` words names one fingerprint, the same wherever the window stands. Windows shorter than span are their own
+fingerprint. Items give each distinct window once, with its fingerprint, a hash of all its words and the class of the item
+ids that hold it. A text gives those of its windows whose fingerprint may be an item's (a Bloom filter of bounded size spares
+the others the shuffle). Texts and items meet by fingerprint; a hit is extended to the window by the hash of all its
+words, 128 bits in all with the fingerprint. The positions of a text's windows give the words hit.
+
+No text leaves the pass that reads it, and a passage that many items and many texts share is one row of windows and one
+class of items, however many they are: ids are put together once for each distinct set of classes.
+
+Cases: null and empty texts have no words and are clean; an item without words has no window; an item with a null id
+takes no part; repeated rows are judged alike and all stay; null ids of texts are kept; extra columns are ignored; no items: nothing is hit.
 """
 
 from __future__ import annotations
@@ -28,159 +29,136 @@ from pyspark.sql import functions as F
 
 from semcloak.llm import bytescan as bs
 from semcloak.llm.common import row_key, table
-from semcloak.runtime import materialise
+from semcloak.llm.idfilter import IdFilter
+from semcloak.runtime import drop, materialise
 
 K = 7
-BITS = 1 << 23
 _U = np.uint64
-
-
-def window_minima(values: np.ndarray, rows: np.ndarray, w: int) -> np.ndarray:
-    """Positions of the least value of each run of w values within one row (all values of shorter rows' least)."""
-    n = len(values)
-    if not n:
-        return np.zeros(0, np.int64)
-    last = np.flatnonzero(np.append(rows[1:] != rows[:-1], True))
-    end = last[np.searchsorted(last, np.arange(n))]  # last position of the row
-    low = values.copy()
-    at = np.arange(n)
-    for t in range(1, w):
-        j = np.minimum(np.arange(n) + t, end)
-        better = values[j] <= low  # the rightmost least one, so that neighbours tend to agree
-        low = np.where(better, values[j], low)
-        at = np.where(better, j, at)
-    start = np.searchsorted(rows, rows)  # first position of the row
-    whole = (end - np.arange(n) >= w - 1) | (np.arange(n) == start)
-    return np.unique(at[whole])
+_B1, _B2 = _U(0xD6E8FEB86659FD93), _U(0x9FB21C651E98DF25)
+
+
+def _rolling(h: np.ndarray, m: int, base: np.uint64) -> np.ndarray:
+    """Hash of every run of m words, across rows too."""
+    n = len(h) - m + 1
+    out = np.zeros(max(n, 0), _U)
+    for t in range(m if n > 0 else 0):
+        out = out * base + h[t : n + t]
+    return bs.mix(out + _U(m))
+
+
+def windows(words: bs.Words, m: int, span: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(row, position, fingerprint, hash of all words) of every run of m words within a row, m = span or less."""
+    h, row = words.hash, words.row_of_word()
+    n = len(h) - m + 1
+    if n <= 0:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, _U), np.zeros(0, _U)
+    at = np.flatnonzero(row[:n] == row[m - 1 :])
+    whole = _rolling(h, m, _B2)[at]
+    if m < span or m < K:
+        return row[at], at - words.first[row[at]], bs.mix(_rolling(h, m, _B1) ^ _U(m))[at], whole
+    grams = _rolling(h, K, _B1)
+    least = grams[:n].copy()
+    for t in range(1, m - K + 1):
+        np.minimum(least, grams[t : n + t], out=least)
+    return row[at], at - words.first[row[at]], least[at], whole
 
 
 def fingerprints(words: bs.Words, span: int, short_lengths: list[int]) -> tuple[np.ndarray, np.ndarray]:
-    """(hash, row) of each row's winnowed fingerprints, and of its word sequences of the short lengths."""
-    g, rows = words.grams(K)
-    at = window_minima(g, rows, span - K + 1)
-    out, of = [g[at]], [rows[at]]
-    for m in short_lengths:
-        h, r = words.grams(m)
-        out.append(bs.mix(h ^ _U(m)))
-        of.append(r)
-    return np.concatenate(out), np.concatenate(of)
+    """(fingerprint, row): each row's distinct ones, of the windows of span words and of the short lengths."""
+    got = [windows(words, m, span) for m in (span, *short_lengths)]
+    row, prints = np.concatenate([g[0] for g in got]), np.concatenate([g[2] for g in got])
+    order = np.lexsort((prints, row))
+    row, prints = row[order], prints[order]
+    new = np.append(True, (prints[1:] != prints[:-1]) | (row[1:] != row[:-1])) if len(row) else np.zeros(0, bool)
+    return prints[new], row[new]
 
 
-def _probe(prints: np.ndarray) -> np.ndarray:
-    return (bs.mix(prints ^ _U(0xA0761D6478BD642F)) % _U(BITS)).astype(np.int64)
+_ITEM_WINDOWS = pa.schema([("item_id", pa.string()), ("m", pa.int32()), ("print", pa.int64()), ("words", pa.int64())])
 
 
-def _item_prints(span: int):
+def _item_windows(span: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             buf, bounds, _ = bs.text_buffers(batch.column("text"))
             for i, j in bs.row_chunks(bounds):
                 words = bs.Words(buf, bounds, i, j, bs.ALNUM_WORDS)
-                counts = words.counts()
-                lengths = sorted(set(counts[(counts > 0) & (counts < span)].tolist()))
-                long = np.flatnonzero(counts >= span)
-                h, r = fingerprints(words, span, [])
-                keep = np.isin(r, long)
-                h, r, m = h[keep], r[keep], np.zeros(keep.sum(), np.int64)
-                for n in lengths:
-                    g, of = words.grams(n)
-                    mine = counts[of] == n
-                    h, r, m = np.concatenate([h, bs.mix(g[mine] ^ _U(n))]), np.concatenate([r, of[mine]]), np.concatenate([m, np.full(mine.sum(), n)])
-                yield bs.to_batches(pa.schema([("item_key", pa.int64()), ("length", pa.int64()), ("print", pa.int64()), ("bit", pa.int64())]), {"item_key": batch.column("item_key").take(pa.array(r + i)), "length": m, "print": h.view(np.int64), "bit": _probe(h)})
+                counts = np.minimum(words.counts(), span)
+                for m in np.unique(counts[counts > 0]).tolist():
+                    row, _, prints, whole = windows(words, m, span)
+                    mine = counts[row] == m
+                    row, prints, whole = row[mine], prints[mine], whole[mine]
+                    yield bs.to_batches(_ITEM_WINDOWS, {"item_id": batch.column("item_id").take(pa.array(row + i)), "m": np.full(len(row), m), "print": prints.view(np.int64), "words": whole.view(np.int64)})
 
     return run
 
 
-def _text_prints(span: int, lengths: list[int], bits: bytes):
+_FOUND = "n_words long, at array<struct<pos:int,m:int,print:long,words:long>>"
+
+
+def _text_windows(span: int, lengths: list[int], known: IdFilter):
+    place = pa.struct([("pos", pa.int32()), ("m", pa.int32()), ("print", pa.int64()), ("words", pa.int64())])
+    schema = pa.schema([("n_words", pa.int64()), ("at", pa.list_(place))])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        there = np.unpackbits(np.frombuffer(bits, np.uint8)).astype(bool)
         for batch in batches:
             buf, bounds, _ = bs.text_buffers(batch.column("text"))
             for i, j in bs.row_chunks(bounds):
                 words = bs.Words(buf, bounds, i, j, bs.ALNUM_WORDS)
-                h, r = fingerprints(words, span, lengths)
-                keep = there[_probe(h)]
-                h, r = h[keep], r[keep]
-                order = np.lexsort((h, r))
-                h, r = h[order], r[order]
-                if len(h):
-                    new = np.append(True, (h[1:] != h[:-1]) | (r[1:] != r[:-1]))
-                    h, r = h[new], r[new]
-                yield bs.to_batches(
-                    pa.schema([("rk", pa.int64()), ("n_words", pa.int64()), ("prints", pa.list_(pa.int64()))]),
-                    {"rk": batch.column("rk").slice(i, j - i), "n_words": words.counts(), "prints": bs.list_array(h.view(np.int64), np.bincount(r, minlength=j - i), pa.int64())},
-                )
+                parts = []
+                for m in lengths:
+                    row, pos, prints, whole = windows(words, m, span)
+                    keep = known.maybe(pa.array(prints.view(np.int64)))
+                    parts.append((row[keep], pos[keep], np.full(keep.sum(), m), prints[keep], whole[keep]))
+                row, pos, m, prints, whole = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else (np.zeros(0, np.int64),) * 5
+                order = np.argsort(row, kind="stable")
+                places = pa.StructArray.from_arrays([pa.array(x[order].astype(t) if t else x[order].view(np.int64)) for x, t in ((pos, np.int32), (m, np.int32), (prints, None), (whole, None))], fields=list(place))
+                off = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=j - i))]).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(off), places)
+                own = [batch.column(k).slice(i, j - i) for k in range(batch.num_columns - 1)]  # all but the text
+                yield pa.RecordBatch.from_arrays([*own, pa.array(words.counts(), pa.int64()), lists], names=[*batch.schema.names[:-1], *schema.names])
         bs.give_back()
 
     return run
 
 
-def _word_list(words: bs.Words, row: int) -> list[bytes]:
-    return [words.bytes[s:e].tobytes() for s, e in zip(words.starts[words.first[row] : words.first[row + 1]], words.ends[words.first[row] : words.first[row + 1]], strict=True)]
-
-
-def mark_occurrences(text: str, items: list[str], span: int) -> tuple[int, list[bool]]:
-    """Number of the text's words inside occurrences of the items' windows; which items occur."""
-    column = pa.array([text, *items], pa.large_string())
-    buf, bounds, _ = bs.text_buffers(column)
-    words = bs.Words(buf, bounds, 0, len(column), bs.ALNUM_WORDS)
-    mine = _word_list(words, 0)
-    hit = np.zeros(len(mine) + 1, np.int64)
-    hashed: dict[int, tuple[np.ndarray, dict]] = {}
-    occurs = []
-    for row in range(1, len(column)):
-        theirs = _word_list(words, row)
-        m = min(span, len(theirs))
-        found = False
-        if m:
-            if m not in hashed:
-                g = words.grams(m)
-                own = g[0][g[1] == 0]
-                order = np.argsort(own, kind="stable")
-                hashed[m] = (own[order], order)
-            ordered, order = hashed[m]
-            g, of = words.grams(m)
-            for p, h in enumerate(g[of == row]):
-                for q in order[np.searchsorted(ordered, h, "left") : np.searchsorted(ordered, h, "right")]:
-                    if mine[q : q + m] == theirs[p : p + m]:
-                        found = True
-                        hit[q] += 1
-                        hit[q + m] -= 1
-        occurs.append(found)
-    return int((np.cumsum(hit[:-1]) > 0).sum()), occurs
-
-
-def _extend(span: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out: dict[str, list] = {"rk": [], "n_hit": [], "items": []}
-            for rk, text, items in zip(batch.column("rk").to_pylist(), batch.column("text"), batch.column("items"), strict=True):
-                items = items.as_py()
-                n, occurs = mark_occurrences(text.as_py() or "", [x["item_text"] or "" for x in items], span)
-                if n:
-                    out["rk"].append(rk)
-                    out["n_hit"].append(n)
-                    out["items"].append(sorted({str(x["item_id"]) for x, yes in zip(items, occurs, strict=True) if yes}))
-            yield bs.to_batches(pa.schema([("rk", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string()))]), out)
-
-    return run
+def _found(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, item_id_col: str, item_text_col: str, span: int) -> tuple[DataFrame, DataFrame]:
+    """(id, rk, n_words, n_hit, items_key) of every row, and (items_key, items) of the distinct sets of items."""
+    bench = items.select(F.col(item_id_col).cast("string").alias("item_id"), F.col(item_text_col).cast("string").alias("text")).where("item_id IS NOT NULL AND text IS NOT NULL")
+    named = bench.mapInArrow(_item_windows(span), "item_id string, m int, print long, words long").groupBy("print", "words", "m").agg(F.array_sort(F.collect_set("item_id")).alias("ids"))
+    named = materialise(named.withColumn("class", F.struct(F.xxhash64("ids").alias("a"), F.xxhash64(F.size("ids"), F.reverse("ids")).alias("b"))), "item_windows")
+    lengths = sorted(r.m for r in named.select("m").distinct().collect())  # at most span of them
+    base = docs.select(F.col(id_col).alias("id"), row_key(id_col, text_col).alias("rk"), F.col(text_col).cast("string").alias("text"))
+    id_type = base.schema["id"].dataType.simpleString()
+    seen = materialise(base.mapInArrow(_text_windows(span, lengths, IdFilter.of(named, "print")), f"id {id_type}, rk struct<a:long,b:long>, {_FOUND}"), "text_windows")
+    some = F.size("at") > 0
+    # equal rows are one text; its places meet the items' windows by fingerprint and by all words
+    texts = seen.where(some).groupBy("rk").agg(F.first("at").alias("at"))
+    places = texts.select("rk", F.explode("at").alias("p")).select("rk", F.col("p.pos").alias("pos"), F.col("p.m").alias("m"), F.col("p.print").alias("print"), F.col("p.words").alias("words"))
+    met = places.join(named.select("print", "words", "m", "class"), ["print", "words", "m"])
+    state = F.struct(F.lit(0).cast("long").alias("hit"), F.lit(0).alias("end"))
+    grown = lambda s, x: F.struct((s["hit"] + F.greatest(F.lit(0), x["pos"] + x["m"] - F.greatest(s["end"], x["pos"]))).alias("hit"), F.greatest(s["end"], x["pos"] + x["m"]).alias("end"))
+    spans, classes = F.array_sort(F.collect_set(F.struct("pos", "m"))), F.array_sort(F.collect_set("class"))
+    hits = met.groupBy("rk").agg(spans.alias("spans"), classes.alias("classes")).select("rk", F.aggregate("spans", state, grown)["hit"].alias("n_hit"), "classes")
+    hits = materialise(hits.withColumn("items_key", F.struct(F.xxhash64("classes").alias("a"), F.xxhash64(F.size("classes"), F.reverse("classes")).alias("b"))), "hits")
+    sets = hits.groupBy("items_key").agg(F.first("classes").alias("classes")).select("items_key", F.explode("classes").alias("class"))
+    of_class = named.groupBy("class").agg(F.first("ids").alias("ids"))
+    sets = materialise(sets.join(of_class, "class").groupBy("items_key").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))).alias("items")), "item_sets")
+    drop(named)
+    clean = seen.where(~some).select("id", "rk", "n_words", F.lit(0).cast("long").alias("n_hit"), F.lit(None).cast("struct<a:long,b:long>").alias("items_key"))
+    rest = seen.where(some).select("id", "rk", "n_words").join(hits.drop("classes"), "rk", "left").select("id", "rk", "n_words", F.coalesce("n_hit", F.lit(0).cast("long")).alias("n_hit"), "items_key")
+    return clean.unionByName(rest), sets
 
 
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text", span: int = 13) -> DataFrame:
     """(id, rk, n_words, n_hit, items) for each row of ``docs``; items: ids (as strings, sorted) with occurring windows."""
-    base = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).withColumn("rk", row_key("id", "text"))
-    bench = items.select(F.col(item_id_col).alias("item_id"), F.col(item_text_col).cast("string").alias("text")).where("item_id IS NOT NULL AND text IS NOT NULL").distinct().withColumn("item_key", row_key("item_id", "text"))
-    prints = materialise(bench.select("item_key", "text").mapInArrow(_item_prints(span), "item_key long, length long, print long, bit long"), "item_prints")
-    lengths = sorted(r.length for r in prints.where("length > 0").select("length").distinct().collect())  # below span
-    bits = np.zeros(BITS, bool)
-    for r in prints.select((F.col("bit") / 4096).cast("int").alias("word"), "bit").groupBy("word").agg(F.collect_set(F.col("bit") % 4096).alias("on")).toLocalIterator():  # at most BITS bits
-        bits[np.array(r.on, np.int64) + r.word * 4096] = True
-    seen = materialise(base.select("rk", "text").mapInArrow(_text_prints(span, lengths, np.packbits(bits).tobytes()), "rk long, n_words long, prints array<long>"), "text_prints")
-    met = seen.where(F.size("prints") > 0).select("rk", F.explode("prints").alias("print")).join(prints.select("print", "item_key"), "print").select("rk", "item_key").distinct()
-    grouped = materialise(met.join(bench.select("item_key", "item_id", F.col("text").alias("item_text")), "item_key").groupBy("rk").agg(F.collect_list(F.struct("item_id", "item_text")).alias("items")), "candidates")
-    hits = base.join(grouped, "rk").select("rk", "text", "items").mapInArrow(_extend(span), "rk long, n_hit long, items array<string>").dropDuplicates(["rk"])
-    facts = seen.groupBy("rk").agg(F.first("n_words").alias("n_words"))
-    return base.select("id", "rk").join(facts, "rk").join(materialise(hits, "hits"), "rk", "left").select("id", "rk", "n_words", F.coalesce("n_hit", F.lit(0).cast("long")).alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
+    rows, sets = _found(docs, items, id_col, text_col, item_id_col, item_text_col, span)
+    return rows.join(sets, "items_key", "left").select("id", "rk", "n_words", "n_hit", F.coalesce("items", F.array().cast("array<string>")).alias("items"))
+
+
+def contaminated_rows(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(rk) of the distinct rows (by ``row_key`` of id and text) that the contamination rule names."""
+    rows, _ = _found(docs, items, id_col, text_col, "item_id", "text", 13)
+    return rows.where(contaminated(F.col("n_hit"), F.col("n_words"))).select("rk").distinct()
 
 
 def contaminated(n_hit, n_words):
@@ -189,10 +167,12 @@ def contaminated(n_hit, n_words):
 
 
 def op5_winnowing(spark, sf_dir: str) -> DataFrame:
-    found = contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
-    return found.select(
-        F.col("id").alias("doc_id"), "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), contaminated(F.col("n_hit"), F.col("n_words")).alias("contaminated")
-    )
+    rows, sets = _found(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), "doc_id", "text", "item_id", "text", 13)
+    # digests once for each distinct set of items
+    digests = sets.select("items_key", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"))
+    hit = rows.where("items_key IS NOT NULL").join(digests, "items_key").drop("items_key")
+    clean = rows.where("items_key IS NULL").drop("items_key").withColumns({"n_items": F.lit(0).cast("long"), "items_sha256": F.sha2(F.lit("").cast("binary"), 256)})
+    return hit.unionByName(clean).select(F.col("id").alias("doc_id"), "n_words", "n_hit", "n_items", "items_sha256", contaminated(F.col("n_hit"), F.col("n_words")).alias("contaminated"))
 
 
 def sha(items: list[str]) -> str:

@@ -337,3 +337,21 @@ def test_registered_secret_query_against_plain_patterns(spark):
         r = got[d.doc_id]
         assert ([r.n_assign, r.n_access, r.n_hex], r.base_sha256) == (n, digest)
         assert {f"{k}:{a}:{b}" for a, _, k, b in spans} <= set(r.spans.split(","))
+
+
+def test_winnowing_with_one_passage_in_all_items_and_texts(spark):
+    rng = random.Random(8)
+    hot = " ".join(f"h{k}" for k in range(20))
+    words = lambda n: " ".join(rng.choice(["u1", "u2", "u3", "x"]) for _ in range(n))
+    items = [(k, f"{hot} own{k} {words(5)}" if k % 2 else f"own{k} {words(15)} {hot}") for k in range(300)] + [(1000 + k, hot) for k in range(50)]
+    docs = [(k, f"{words(k % 40)} {hot} {words(30)}") for k in range(1500)] + [(5, "same words " * 6)] * 700 + [(7000, " ".join(["x"] * 20000)), (7001, "own1 " * 3)]
+    items.append((2000, " ".join(["x"] * 200)))
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(6)
+    got = wn.contamination(df, spark.createDataFrame(items, "item_id long, text string")).collect()
+    assert len(got) == len(docs)
+    some = {r.id: r for r in got if r.id in (3, 77, 1499, 7000, 7001) or r.id == 5 and r.n_words == 12}
+    for i in (3, 77, 1499, 7001):
+        n, hit, ids = brute_contamination(docs[i][1] if i < 7000 else docs[-1][1], items)
+        assert (some[i].n_words, some[i].n_hit, some[i]["items"]) == (n, hit, ids), i
+    assert some[7000].n_hit == 20000 and some[7000]["items"] == ["2000"]
+    assert some[5].n_hit == 0 and len(some[3]["items"]) >= 350
