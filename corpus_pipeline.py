@@ -7,14 +7,13 @@ tokenizers are beyond SQL; tests/llm holds the stages against brute force.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from semcloak.llm.common import prepare, row_key, table
 from semcloak.llm.cube_mixing import mixed_documents
 from semcloak.llm.fast_dedup import keep_one
 from semcloak.llm.rank_language import held_out, learn_profiles, with_language
 from semcloak.llm.token_store import op9_token_store
-from semcloak.llm.winnowing import contaminated, contamination
+from semcloak.llm.winnowing import contaminated_rows
 from semcloak.runtime import materialise
 
 ORACLE_SQL = None
@@ -34,8 +33,7 @@ def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def uncontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows that the contamination rule leaves."""
-    found = contamination(docs, table(spark, sf_dir, "benchmark"))
-    bad = materialise(found.where(contaminated(F.col("n_hit"), F.col("n_words"))).select(F.col("rk").alias("__bad")).distinct(), "bad")
+    bad = materialise(contaminated_rows(docs, table(spark, sf_dir, "benchmark")).withColumnRenamed("rk", "__bad"), "bad")
     rows = docs.withColumn("__rk", row_key("doc_id", "text"))
     return rows.join(bad, rows["__rk"] == bad["__bad"], "left_anti").drop("__rk")
 
