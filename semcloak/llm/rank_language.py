@@ -18,6 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -170,15 +171,22 @@ def _predict(rows: list[tuple[str, int, int]]):
     return run
 
 
-def with_language(docs: DataFrame, profiles: list[tuple[str, int, int]], text_col: str = "text") -> DataFrame:
-    """The rows whose text is in some language (with letters, that is), passed on where they are; all columns stay."""
+def with_language(docs: DataFrame, profiles: list[tuple[str, int, int]], text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """The rows whose text is in some language (with letters, that is), passed on where they are; all columns stay.
+
+    A null language becomes the predicted one (``mis`` where no language was learnt); others stay as they are.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         prof = Profiles(profiles) if profiles else None
         for batch in batches:
             buf, bounds, nulls = bs.text_buffers(batch.column(batch.schema.get_field_index(text_col)))
-            found = [np.zeros(0, object)] + [_judge(prof, buf, bounds, nulls, i, j, "mis")[0] for i, j in bs.row_chunks(bounds, CHUNK)]
-            yield batch.filter(pa.array(np.concatenate(found) != "und", pa.bool_()))
+            found = np.concatenate([np.zeros(0, object)] + [_judge(prof, buf, bounds, nulls, i, j, "mis")[0] for i, j in bs.row_chunks(bounds, CHUNK)])
+            at = batch.schema.get_field_index(lang_col)
+            told = batch.column(at)
+            if told.null_count:
+                told = pc.if_else(told.is_null(), pa.array(found.tolist(), pa.string()).cast(told.type), told)
+            yield batch.set_column(at, batch.schema.field(at), told).filter(pa.array(found != "und", pa.bool_()))
         bs.give_back()
 
     return docs.mapInArrow(run, docs.schema)

@@ -128,3 +128,36 @@ def test_keep_one(odd_docs, no_docs):
     assert ids == [1, 2, 3, 6, 8, 9, 10, 11]  # 4 and 5 are near copies of 3, 7 of 6
     assert kept.where("doc_id IS NULL").count() == 2
     assert fd.keep_one(no_docs).count() == 0
+
+
+def test_rows_that_share_an_id(spark):
+    rng = random.Random(4)
+    text = lambda seed: " ".join(f"w{seed}x{k}" for k in range(30))
+    rows = [(1, text(1), "b"), (1, text(2), "a"), (1, text(2), "z"), (2, text(2) + " more", "c"), (3, text(3), "d"), (3, text(1), "e"), (4, text(4), "f"), (4, None, "g"), (4, "", "h"), (5, text(5), "i")]
+    rows += [(9, text(100 + k), "j") for k in range(20)] + [(9, text(5), "k")]
+    want = {(1, text(1)), (1, text(2)), (3, text(3)), (4, text(4)), (4, None), (4, ""), (5, text(5))} | {(9, text(100 + k)) for k in range(20)}
+    tags = set()
+    for order in (rows, rng.sample(rows, len(rows))):
+        df = spark.createDataFrame(order, "doc_id long, text string, tag string").repartition(5)
+        got = fd.keep_one(df).collect()
+        assert {(r.doc_id, r.text) for r in got} == want and len(got) == len(want)
+        tags |= {r.tag for r in got if r.text == text(2)}
+    assert len(tags) == 1  # of equal texts with one id the same row survives in every order
+    judged = fd.near_duplicates(df).collect()
+    assert {(r.component_id, r.kept) for r in judged if r.id == 1} == {(1, True)} and {r.component_id for r in judged if r.id == 2} == {1}
+
+
+def test_a_hot_bucket_moves_few_sets(spark, monkeypatch):
+    """Thousands of texts in one bucket and two components: only members near one of the other component have their sets dealt."""
+    monkeypatch.setattr(fd, "MEMBERS", 64)
+    monkeypatch.setattr(fd, "BLOCK", 2000)
+    v = spark.range(600).withColumnRenamed("id", "v")
+    group = F.when(F.col("v") < 4, F.col("v")).otherwise(F.lit(4) + F.pmod("v", F.lit(2)))
+    shared = v.select(F.lit(7).cast("long").alias("key"), "v", F.lit(20).cast("long").alias("n"))
+    comp = v.select("v", group.alias("comp"))
+    # components 0 and 1 have near sets, all others far ones
+    near = F.when(F.col("v") < 2, F.lit(0)).otherwise(group + 1)
+    grams = F.transform(F.sequence(F.lit(1), F.lit(20)), lambda k: (near * 1000 + k).cast("long"))
+    classes = v.select("v", F.unhex(F.repeat(F.lpad(F.hex(near * 257 + 1), 4, "0"), fd.KEPT)).alias("sk"))
+    more = fd._across(shared, comp, classes, v.select("v", grams.alias("grams")), 80)
+    assert [tuple(r) for r in more.collect()] == [(0, 1)]
