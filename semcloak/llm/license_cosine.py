@@ -56,16 +56,16 @@ TEMPLATES = (
 LEAST = 0.8
 #: The least share of a template's squared weights that a text at LEAST holds, with room for rounding.
 ENOUGH = 0.999 * LEAST * LEAST
-#: Terms are runs of a-z, digits and dots before a digit, after lower-casing.
-_BETWEEN = r"[^a-z0-9.]+|\.(?![0-9])"
+#: Terms are runs of a-z, digits and dots before a digit, after lower-casing. Java finds them ten times as fast as it splits between them.
+_TERM = r"(?:[a-z0-9]++|\.(?=[0-9]))++"
 
 
 def _terms(text):
-    return F.array_remove(F.split(F.lower(text), _BETWEEN), "")
+    return F.regexp_extract_all(F.lower(text), F.lit(_TERM), F.lit(0))
 
 
 def _plain_terms(text: str) -> list[str]:
-    return [t for t in re.split(_BETWEEN, text.lower()) if t]
+    return re.findall(_TERM, text.lower())
 
 
 @cache
