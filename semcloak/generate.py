@@ -22,11 +22,15 @@ from semcloak.runtime import materialise, ship
 
 PACK_CELLS = 1 << 22
 CURVE_MAP = "profile_sig string, region_id long, h_lo long, h_hi long, mass long, sens map<string,long>, status string"
+BLOCK_MAP = "h_lo long, h_hi long, status string"
 RECT_MAP = "profile_sig string, region_id long, x0 long, y0 long, x1 long, y1 long, mass long, sens map<string,long>, status string, steps long"
 
 
 class PackedCells:
-    """A grid's masses and types as arrays, ordered by curve position or by (gx, gy)."""
+    """A grid's masses and types as arrays, ordered by curve position or by (gx, gy).
+
+    Cells outside the grid, or without a position, are no part of the space and are left out; a cell without a mass has mass 0.
+    """
 
     def __init__(self, cells: DataFrame, side: int, curve: str | None = "hilbert"):
         order = max(1, (side - 1).bit_length())
@@ -34,7 +38,8 @@ class PackedCells:
         if size > PACK_CELLS:
             raise ValueError(f"{size} cells are more than one task should hold; use curve_growth_blocks")
         at = CURVES[curve](F.col("gx"), F.col("gy"), order) if curve else F.col("gx") * side + F.col("gy")
-        got = cells.groupBy("gx", "gy").agg(F.max("mass").alias("mass"), F.max("ftype").alias("ftype")).select(at.alias("at"), "mass", "ftype").toArrow()  # at most one row per cell
+        inside = cells.where(F.col("gx").between(0, side - 1) & F.col("gy").between(0, side - 1))
+        got = inside.groupBy("gx", "gy").agg(F.max(F.coalesce("mass", F.lit(0))).alias("mass"), F.max("ftype").alias("ftype")).select(at.alias("at"), "mass", "ftype").toArrow()  # at most one row per cell
         self.side, self.curve = side, curve
         self.mass = np.zeros(size, np.int64)
         pos = np.asarray(got.column("at").combine_chunks()) if got.num_rows else np.zeros(0, np.int64)
@@ -152,10 +157,14 @@ def quadrant_growth(cells: DataFrame, rects: DataFrame, prefs: DataFrame, side:
 # ---------------------------------------------------------------- one giant grid
 
 
-def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], block: int, strict: bool = False) -> DataFrame:
-    """(h_lo, h_hi) of one profile's intervals over a curve too long for one task.
+def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], block: int, strict: bool = False, size: int | None = None) -> DataFrame:
+    """(h_lo, h_hi, status) of one profile's intervals over a curve too long for one task.
+
+    ``cells``: (h, mass, ftype) for every curve position with mass; ``size``: the curve's length, by default the least power of
+    four beyond the greatest position. Whether there is anything to cover and whether the whole curve meets the bounds is known from
+    one aggregate, before any interval is sought: EMPTY and INFEASIBLE give one row with null bounds.
 
-    ``cells``: (h, mass, ftype) for every curve position with mass. Each block of ``block`` positions is scanned as if no
+    Each block of ``block`` positions is scanned as if no
     interval were open at its begin. The driver then chains the blocks (a few numbers each): where the true entry is an
     open interval, blocks whose least running excess shows that it cannot close there are passed in one step, other
     blocks are scanned again from the true entry, all of a round at once, later ones from the likely entry. Rounds go on until
@@ -172,6 +181,15 @@ def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], blo
     rows = materialise(cells.where("mass > 0").select(F.floor(F.col("h") / block).cast("long").alias("b"), "h", F.coalesce(own, F.lit(False)).alias("own"), *excess), "curve_blocks")
     t = len(types)
     names = [f"x{k}" for k in range(t)]
+    over = F.lit(False)
+    for c in names:
+        over = over | (F.col("own") & ((F.col(c) >= 0) if strict else (F.col(c) > 0)))
+    whole = rows.agg(F.coalesce(F.bool_or(over), F.lit(False)).alias("opens"), F.max("h").alias("last"), *[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in names]).first()
+    end = (size or 4 ** max(1, (max(whole.last or 0, 1).bit_length() + 1) // 2)) - 1
+    if (whole.last or 0) > end:
+        raise ValueError(f"position {whole.last} is beyond the curve's length {size}")
+    if not whole.opens or any(whole[c] > 0 or (strict and whole[c] == 0) for c in names):
+        return spark.createDataFrame([(None, None, ck.INFEASIBLE if whole.opens else ck.EMPTY)], BLOCK_MAP)
 
     STATE = "b long, lo array<long>, hi array<long>, open_at long, excess array<long>, total array<long>, least array<long>"
     state_schema = _arrow_type(STATE)
@@ -252,15 +270,15 @@ def curve_growth_blocks(cells: DataFrame, prefs: list[tuple[str, int, int]], blo
             found = part if found is None else found.unionByName(part)
     at = spark.createDataFrame([(b, s) for b, s in starts.items()] or [(-1, -1)], "b long, start long")
     found = materialise(found.join(F.broadcast(at), "b", "left").select(F.when(F.col("h_lo") < 0, F.col("start")).otherwise(F.col("h_lo")).alias("h_lo"), "h_hi"), "intervals")  # one row per block is sent
-    if open_at is None:
-        return found
-    return _blocks_backward(rows, found, names, open_at, state, block, strict)
+    if open_at is not None:
+        found = _blocks_backward(rows, found, names, open_at, state, block, strict, end)
+    alone = (F.col("h_lo") == 0) & (F.col("h_hi") == end)  # then it is the only one
+    return found.withColumn("status", F.when(alone, ck.DEGENERATE).otherwise(ck.OK))
 
 
-def _blocks_backward(rows: DataFrame, found: DataFrame, names: list[str], start: int, state: dict, block: int, strict: bool) -> DataFrame:
-    """The last interval grown backward; block by block from the end, a block is read only if it may suffice."""
+def _blocks_backward(rows: DataFrame, found: DataFrame, names: list[str], start: int, state: dict, block: int, strict: bool, end: int) -> DataFrame:
+    """The last interval, up to the curve's end, grown backward; block by block, a block is read only if it may suffice."""
     spark = rows.sparkSession
-    end = rows.agg(F.max("h").alias("h")).first().h
     need = np.zeros(len(names), np.int64)
     tail = rows.where(F.col("h") >= start).agg(*[F.sum(c).alias(c) for c in names]).first()
     need += np.array([tail[c] for c in names])
@@ -291,7 +309,7 @@ def _blocks_backward(rows: DataFrame, found: DataFrame, names: list[str], start:
             continue
         break
     else:
-        lo = 0
+        raise AssertionError("the whole curve meets the bounds, so some begin does")
     kept = found.where(F.col("h_hi") < lo)
     return kept.unionByName(spark.createDataFrame([(int(lo), int(end))], "h_lo long, h_hi long"))
 

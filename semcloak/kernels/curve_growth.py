@@ -67,17 +67,14 @@ def tail_backward(g: np.ndarray, found: list[tuple[int, int]], start: int, stric
 
     Returns the intervals left and the start reached (-1: not even the whole curve is enough).
     """
-    n = g.shape[1] - 1
-    kept = list(found)
-    lo = start
-    while lo > 0:
-        lo -= 1
-        if kept and kept[-1][1] >= lo:
-            lo = kept.pop()[0]
-        part = g[:, n] - g[:, lo]
-        if ((part < 0) if strict else (part <= 0)).all():
-            return kept, lo
-    return [], -1
+    part = g[:, -1:] - g[:, :start]
+    good = ((part < 0) if strict else (part <= 0)).all(0)
+    for lo, hi in found:
+        good[lo + 1 : hi + 1] = False  # an interval is swallowed whole
+    at = np.flatnonzero(good)
+    if not len(at):
+        return [], -1
+    return [f for f in found if f[1] < at[-1]], int(at[-1])
 
 
 def curve_map(mass: np.ndarray, sens: np.ndarray, num: np.ndarray, den: np.ndarray, strict: bool = False) -> CurveMap:

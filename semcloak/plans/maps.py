@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import functions as F
 
 from semcloak import audit as au
@@ -262,7 +264,19 @@ def w10_qg(spark, d):
 
 @query("cg_blocks", one_sql(final="SELECT h_lo, h_hi FROM m"))
 def cg_blocks(spark, d):
-    return gn.curve_growth_blocks(ip.with_h(one_cells(spark, d)).select("h", "mass", "ftype"), TENTH, 256)
+    return gn.curve_growth_blocks(ip.with_h(one_cells(spark, d)).select("h", "mass", "ftype"), TENTH, 256, size=N * N).select("h_lo", "h_hi")
+
+
+#: (kind, places, bound, side): with regions, without a solution, nothing to cover, a tail of cells without mass, the whole curve.
+BLOCK_CASES = (("lineitem", 12, TENTH, N), ("events", 15, [(PLACE, 1, 20)], N), ("events", 12, [("other", 1, 10)], N), ("events", 8, TENTH, 48), ("events", 12, [(PLACE, 3, 50)], N))
+_BLOCK_STATUS = "SELECT h_lo, h_hi, (SELECT status FROM status) AS status FROM m UNION ALL SELECT NULL, NULL, status FROM status WHERE NOT EXISTS (SELECT 1 FROM m)"
+
+
+@query("cg_blocks_cases", " UNION ALL ".join(f"SELECT {k} AS run, * FROM ({one_sql(kind, count, prefs, n=n, final=_BLOCK_STATUS)})" for k, (kind, count, prefs, n) in enumerate(BLOCK_CASES)))
+def cg_blocks_cases(spark, d):
+    """Block-parallel growth with its status: feasible, infeasible, empty, padded and near-degenerate curves."""
+    runs = [gn.curve_growth_blocks(ip.with_h(ip.cells(spark, d, kind, count, n), n).select("h", "mass", "ftype"), prefs, 300, size=N * N).withColumn("run", F.lit(k)) for k, (kind, count, prefs, n) in enumerate(BLOCK_CASES)]
+    return reduce(lambda a, b: a.unionByName(b), runs)
 
 
 for _name in ("zorder", "rowmajor"):

@@ -14,6 +14,7 @@ from semcloak import enforce as en
 from semcloak import features as ft
 from semcloak import generate as gn
 from semcloak import measures as ms
+from semcloak.kernels import curve_growth as ck
 from semcloak.plans import inputs as ip
 from semcloak.plans import workloads as wl
 from semcloak.plans.maps import one_map, personal_maps, positions_h, rect_map
@@ -43,6 +44,46 @@ def test_block_scan_with_two_types(spark):
     assert sorted((r.h_lo, r.h_hi) for r in gn.curve_growth_blocks(ip.with_h(c).select("h", "mass", "ftype"), prefs, 700).collect()) == one
 
 
+@pytest.mark.parametrize("seed", range(10))
+def test_block_scan_equals_the_walk_on_random_curves(spark, seed):
+    """Feasible, infeasible and empty profiles, one or two of them, cells without mass at the end, equality as a breach."""
+    rng = np.random.default_rng(seed)
+    n, kinds = 256, 1 + seed % 2
+    mass = rng.integers(0, 4, n)
+    mass[n - int(rng.integers(0, 40)) :] = 0
+    share = (0.02, 0.08, 0.2, 0.5, 0.0)[seed % 5]
+    code = np.where(rng.random(n) < share, rng.integers(1, kinds + 1, n), 0)
+    if seed == 7:
+        mass[:], code[:] = 1, 1  # all cells sensitive
+    prefs = [(f"t{k}", 1, int(rng.integers(4, 12))) for k in range(1, kinds + 1)]
+    sens = np.stack([np.where(code == k + 1, mass, 0) for k in range(kinds)])
+    cells = spark.createDataFrame([(h, int(m), f"t{c}" if c else None) for h, (m, c) in enumerate(zip(mass, code, strict=True)) if m], "h long, mass long, ftype string")
+    for strict in (False, True):
+        want = ck.curve_map(mass, sens, np.array([p[1] for p in prefs]), np.array([p[2] for p in prefs]), strict)
+        got = gn.curve_growth_blocks(cells, prefs, int(rng.integers(5, 90)), strict, n).collect()
+        rows = sorted((r.h_lo, r.h_hi) for r in got if r.h_lo is not None)
+        assert rows == list(zip(want.lo.tolist(), want.hi.tolist(), strict=True)) and {r.status for r in got} == {want.status}
+
+
+def test_block_scan_of_an_infeasible_profile_gives_no_region(spark):
+    cells = spark.range(64).select(F.col("id").alias("h"), F.lit(1).cast("long").alias("mass"), F.lit("t").alias("ftype"))
+    assert [tuple(r) for r in gn.curve_growth_blocks(cells, [("t", 1, 10)], 16).collect()] == [(None, None, "INFEASIBLE")]
+    reachable = cells.where("h < 60").withColumn("ftype", F.when(F.col("h").isin(2, 59), F.lit("t")))
+    got = sorted(tuple(r) for r in gn.curve_growth_blocks(reachable, [("t", 1, 20)], 16).collect())
+    assert got == [(2, 21, "OK"), (40, 63, "OK")]  # the curve's end, though its last cells have no mass
+    assert [tuple(r) for r in gn.curve_growth_blocks(cells.where("false"), [("t", 1, 20)], 16).collect()] == [(None, None, "EMPTY")]
+    with pytest.raises(ValueError, match="beyond"):
+        gn.curve_growth_blocks(cells, [("t", 1, 20)], 16, size=32)
+
+
+def test_cells_outside_the_grid_are_left_out(spark):
+    rows = [(x, y, 1, "t" if (x, y) == (1, 1) else None) for x in range(4) for y in range(4)] + [(-1, 0, 9, "t"), (0, 7, 9, "t"), (4, 0, 9, "t"), (None, 1, 9, "t"), (2, 3, None, None)]
+    cells = spark.createDataFrame(rows, "gx long, gy long, mass long, ftype string")
+    for curve in ("hilbert", None):
+        p = gn.PackedCells(cells, 4, curve)
+        assert p.mass.tolist() == [1] * 16 and p.sens(["t"]).sum() == 1
+
+
 def test_clusters_in_parallel_equal_the_single_run(spark):
     for kind, count, pref in (("lineitem", 8, (PLACE, 1, 5)), ("lineitem", 15, (PLACE, 1, 10)), ("events", 12, (PLACE, 1, 5)), ("uniform", 15, (PLACE, 1, 5)), ("events", 15, (PLACE, 1, 100))):
         c, r = ip.cells(spark, SF2, kind, count), ip.places(spark, SF2, count)
