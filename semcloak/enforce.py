@@ -17,24 +17,51 @@ def _disclosed(rows: DataFrame) -> DataFrame:
     return rows.withColumn("kind", F.when(inside, "region").otherwise("exact")).withColumn("out_gx", F.when(~inside, F.col("gx"))).withColumn("out_gy", F.when(~inside, F.col("gy")))
 
 
-def enforce_curve(positions: DataFrame, maps: DataFrame, strategy: str = "bucket", bits: int = 6) -> DataFrame:
+def _levels(regions: DataFrame, bits: int) -> DataFrame:
+    """Adds ``level``: the least k for which an interval spans at most 2^bits + 1 buckets of 2^(bits (k + 1)) positions."""
+    length = F.col("h_hi") - F.col("h_lo")
+    level = F.lit(0)
+    for k in range(1, -(-62 // bits)):
+        level = F.when(length >= F.lit(1 << bits * (k + 1)), k).otherwise(level) if bits * (k + 1) < 63 else level
+    return regions.withColumn("level", level)
+
+
+def enforce_curve(positions: DataFrame, maps: DataFrame, strategy: str = "bucket", bits: int = 6, salts: int = 1) -> DataFrame:
     """Positions (..., profile_sig, gx, gy, h) with kind, region_id and the disclosed cell (exact ones only).
 
-    ``bucket``: both sides meet on (profile_sig, h >> bits); an interval stands in each bucket it spans.
-    ``asof``: both sides are merged in curve order and the last interval's start is carried forward.
+    ``bucket``: both sides meet on (profile_sig, bucket of the curve); an interval stands in each bucket it spans, and long
+    intervals use wider buckets, so that none stands in more than 2^bits + 1 of them. Every width in use is a join of its own. A bucket
+    that holds most positions is split by the adaptive planner, or by ``salts``, which deals positions and repeats intervals.
+    ``asof``: per (profile_sig, 2^(2 bits) positions) both sides are merged in curve order and the last interval's start is carried
+    forward; an interval that reaches in from before stands at the bucket's begin.
     Neither compares every position with every interval.
     """
     regions = maps.where("h_lo IS NOT NULL").select("profile_sig", "region_id", "h_lo", "h_hi")
     if strategy == "bucket":
-        wide = regions.withColumn("bucket", F.explode(F.sequence(F.shiftright("h_lo", bits), F.shiftright("h_hi", bits))))
-        p = positions.withColumn("bucket", F.shiftright("h", bits)).alias("p")
-        within = (F.col("p.profile_sig") == F.col("r.profile_sig")) & (F.col("p.bucket") == F.col("r.bucket")) & F.col("p.h").between(F.col("r.h_lo"), F.col("r.h_hi"))
-        return _disclosed(p.join(wide.alias("r"), within, "left").select(*[f"p.{c}" for c in positions.columns], "r.region_id"))
+        leveled = _levels(regions, bits)
+        levels = sorted(r.level for r in leveled.select("level").distinct().collect())  # a handful
+        out, found = positions, F.lit(None).cast("long")
+        if salts > 1:
+            out = out.withColumn("_salt", F.pmod(F.xxhash64(*positions.columns), F.lit(salts)))
+        for k in levels or [0]:
+            width = min(bits * (k + 1), 62)
+            wide = leveled.where(F.col("level") == k).select("profile_sig", F.col("region_id").alias(f"_r{k}"), "h_lo", "h_hi", F.explode(F.sequence(F.shiftright("h_lo", width), F.shiftright("h_hi", width))).alias("bucket"))
+            if salts > 1:
+                wide = wide.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))))
+            p, r = out.withColumn("_bucket", F.shiftright("h", width)).alias("p"), wide.alias("r")
+            within = (F.col("p.profile_sig") == F.col("r.profile_sig")) & (F.col("p._bucket") == F.col("r.bucket")) & F.col("p.h").between(F.col("r.h_lo"), F.col("r.h_hi"))
+            if salts > 1:
+                within = within & (F.col("p._salt") == F.col("r._salt"))
+            out = p.join(r, within, "left").select(*[f"p.{c}" for c in out.columns], f"r._r{k}")
+            found = F.coalesce(found, F.col(f"_r{k}"))  # regions of a profile are disjoint: one width finds it
+        return _disclosed(out.withColumn("region_id", found).select(*positions.columns, "region_id"))
     if strategy != "asof":
         raise ValueError(strategy)
-    marks = regions.select("profile_sig", F.col("h_lo").alias("h"), F.lit(0).alias("_k"), F.struct("region_id", "h_hi").alias("_r"))
-    both = positions.withColumn("_k", F.lit(1)).withColumn("_p", F.struct(*positions.columns)).select("profile_sig", "h", "_k", "_p").unionByName(marks, allowMissingColumns=True)
-    last = F.last("_r", ignorenulls=True).over(Window.partitionBy("profile_sig").orderBy("h", "_k").rowsBetween(Window.unboundedPreceding, 0))
+    width = 2 * bits
+    spans = regions.withColumn("_b", F.explode(F.sequence(F.shiftright("h_lo", width), F.shiftright("h_hi", width))))
+    marks = spans.select("profile_sig", "_b", F.greatest("h_lo", F.shiftleft("_b", width)).alias("h"), F.lit(0).alias("_k"), F.struct("region_id", "h_hi").alias("_r"))
+    both = positions.withColumn("_k", F.lit(1)).withColumn("_b", F.shiftright("h", width)).withColumn("_p", F.struct(*positions.columns)).select("profile_sig", "_b", "h", "_k", "_p").unionByName(marks, allowMissingColumns=True)
+    last = F.last("_r", ignorenulls=True).over(Window.partitionBy("profile_sig", "_b").orderBy("h", "_k").rowsBetween(Window.unboundedPreceding, 0))
     seen = both.withColumn("_l", last).where("_k = 1")
     return _disclosed(seen.select("_p.*", F.when(F.col("_p.h") <= F.col("_l.h_hi"), F.col("_l.region_id")).alias("region_id")))
 

@@ -43,11 +43,10 @@ def u1(spark, d):
 
 @query("u2_lookup", PERSONAL_MAPS + f"SELECT o.request_id, m.region_id FROM {sq.hilbert(sq.orders(N), 6)} o JOIN (SELECT profile_id, string_agg(ftype || ':' || num || ':' || den, '|' ORDER BY ftype) AS profile_sig FROM (SELECT c_custkey AS profile_id, t.ftype, [5, 10, 20][((c_custkey // 63 + t.k) % 3 + 1)::INT] AS num, 100 AS den FROM customer, (VALUES ('ECONOMY', 0), ('LARGE', 1), ('MEDIUM', 2), ('PROMO', 3), ('SMALL', 4), ('STANDARD', 5)) t(ftype, k) WHERE (((c_custkey % 63 + 1) >> t.k) & 1) = 1) GROUP BY 1) s ON s.profile_id = o.user_id JOIN maps m ON m.profile_sig = s.profile_sig AND o.h BETWEEN m.h_lo AND m.h_hi")
 def u2(spark, d):
-    """Enforcement by binary search in each profile's sorted intervals (at most one per grid cell)."""
+    """Enforcement by binary search in the profiles' sorted intervals (at most one per grid cell and profile), sent once."""
     sigs, maps = personal_maps(spark, d)
-    packed = maps.where("h_lo IS NOT NULL").groupBy("profile_sig").agg(F.array_sort(F.collect_list(F.struct("h_lo", "h_hi"))).alias("m"))
-    p = positions_h(spark, d, sigs).join(packed, "profile_sig")
-    return p.select("request_id", sqlfuncs.cloak_lookup("h", F.col("m.h_lo"), F.col("m.h_hi")).alias("region_id")).where("region_id IS NOT NULL")
+    find = sqlfuncs.lookup_in(maps)
+    return positions_h(spark, d, sigs).select("request_id", find("profile_sig", "h").alias("region_id")).where("region_id IS NOT NULL")
 
 
 @query("u4_curve_growth_udtf", one_sql("uniform", 8, final="SELECT region_id, h_lo, h_hi, (SELECT status FROM status) AS status FROM m"))
@@ -100,6 +99,35 @@ def t3(spark, d):
     return _table(spark, e.groupBy(F.window("ts", "6 hours", "1 hour").alias("w")).agg(F.count("*").alias("n")), "complete").select(F.date_format("w.start", "yyyy-MM-dd HH").alias("start"), "n")
 
 
+#: Windows that a watermark of a day has closed when all events are in.
+_CLOSED = "(SELECT max(ts) - INTERVAL 1 DAY FROM events)"
+
+
+def _movers(spark, d):
+    from semcloak.grid import event_positions
+
+    return event_positions(_streamed(spark, d).withColumn("ts", F.col("ts").cast("timestamp")), N)
+
+
+@query("t2_daily_density", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, gx, gy, count(DISTINCT mover_id) AS mass FROM {sq.events(N)} WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= {_CLOSED} GROUP BY 1, 2, 3")
+def t2_density(spark, d):
+    """Distinct movers per cell and day, streamed: each day once, when it has closed."""
+    return _table(spark, st.daily_density_exact(_movers(spark, d), "1 day"), "append").select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "gx", "gy", "mass")
+
+
+@query("t3_sliding_density", f"SELECT strftime(s, '%Y-%m-%d %H') AS start, gx, gy, count(DISTINCT mover_id) AS mass FROM (SELECT gx, gy, mover_id, date_trunc('hour', ts) - to_hours(CAST(k AS BIGINT)) AS s FROM {sq.events(N)}, range(6) r(k)) WHERE s + INTERVAL 6 HOUR <= {_CLOSED} GROUP BY 1, 2, 3")
+def t3_density(spark, d):
+    """Distinct movers per cell in windows of six hours that begin every hour, streamed."""
+    return _table(spark, st.density_exact(_movers(spark, d), "6 hours", "1 hour", "1 day"), "append").select(F.date_format("window.start", "yyyy-MM-dd HH").alias("start"), "gx", "gy", "mass")
+
+
+@query("t8_update_counts", f"SELECT gx, gy, count(*) AS n FROM {sq.events(N)} GROUP BY 1, 2")
+def t8_update(spark, d):
+    """Observations per cell in update mode: the newest row of each cell."""
+    counts = _movers(spark, d).groupBy("gx", "gy").agg(F.count("*").alias("n"))
+    return st.run_once(counts, "s" + uuid.uuid4().hex, "update", f"{shared_dir(spark)}/semcloak/stream-{uuid.uuid4().hex}", ("gx", "gy"))
+
+
 @query("t4_sessions", "SELECT user_id, count(*) AS sessions, CAST(sum(n) AS BIGINT) AS disclosures FROM (SELECT user_id, s, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, (lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) IS NULL OR ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 30 MINUTE)::INT AS fresh FROM events)) GROUP BY 1, 2) GROUP BY 1")
 def t4(spark, d):
     e = _streamed(spark, d).withColumn("ts", F.col("ts").cast("timestamp"))

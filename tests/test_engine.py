@@ -14,6 +14,7 @@ from semcloak import enforce as en
 from semcloak import features as ft
 from semcloak import generate as gn
 from semcloak import measures as ms
+from semcloak.functions import sqlfuncs as sf
 from semcloak.kernels import curve_growth as ck
 from semcloak.plans import inputs as ip
 from semcloak.plans import workloads as wl
@@ -130,6 +131,27 @@ def test_enforcement_strategies_agree_and_plans_are_equi_joins(spark):
         en.enforce_curve(p, maps, "other")
 
 
+@pytest.mark.parametrize("salts", [1, 4])
+def test_enforcement_of_long_regions(spark, salts):
+    """A region over most of a long curve stands in few buckets; every strategy finds what the definition does."""
+    regions = [("p", 0, 3, 9), ("p", 1, 60, 70), ("p", 2, 1000, 1 << 21), ("p", 3, (1 << 21) + 5, (1 << 21) + 500), ("q", 0, 0, (1 << 22) - 1), ("q2", 0, 128, 191)]
+    maps = spark.createDataFrame(regions, "profile_sig string, region_id long, h_lo long, h_hi long")
+    rng = np.random.default_rng(1)
+    hs = [*rng.integers(0, 1 << 22, 400).tolist(), 0, 2, 3, 9, 10, 59, 60, 63, 64, 70, 71, 999, 1000, 1 << 21, (1 << 21) + 1, (1 << 21) + 5, 127, 128, 191, 192, 4095, 4096]
+    rows = [(k, s, int(h), 0, 0) for k, (h, s) in enumerate((h, s) for h in hs for s in ("p", "q", "q2", "none", None))]
+    p = spark.createDataFrame(rows, "request_id long, profile_sig string, h long, gx long, gy long").repartition(3)
+    want = {k: next((i for t, i, a, b in regions if t == s and a <= h <= b), None) for k, s, h, _, _ in rows}
+    for got in (en.enforce_curve(p, maps, "bucket", salts=salts), en.enforce_curve(p, maps, "asof")):
+        assert {r.request_id: r.region_id for r in got.collect()} == want and got.columns == [*p.columns, "region_id", "kind", "out_gx", "out_gy"]
+    find = sf.lookup_in(maps)
+    assert {r.request_id: r.x for r in p.select("request_id", find("profile_sig", "h").alias("x")).collect()} == want
+    arrays = maps.groupBy("profile_sig").agg(F.array_sort(F.collect_list(F.struct("h_lo", "h_hi", "region_id"))).alias("m"))
+    joined = p.join(arrays, "profile_sig", "left").select("request_id", sf.cloak_lookup("h", F.col("m.h_lo"), F.col("m.h_hi")).alias("x"))
+    assert {r.request_id: r.x for r in joined.collect()} == want
+    stored = en._levels(maps, 6).selectExpr("sum((h_hi >> 6 * (level + 1)) - (h_lo >> 6 * (level + 1)) + 1) AS n").first().n
+    assert stored < 6 * 66
+
+
 def test_rect_enforcement(spark):
     m = rect_map(spark, SF2, "lineitem", 8, [(PLACE, 1, 5)])
     p = ip.requests(spark, SF2).withColumn("profile_sig", F.lit("p"))
@@ -217,6 +239,19 @@ def test_late_positions_are_cloaked_but_enter_no_closed_window(spark, tmp_path):
     assert slide.count() > 0
 
 
+def test_exact_density_counts_a_mover_once(spark, tmp_path):
+    """A mover that comes back to a cell hours later in the same window counts once."""
+    schema = "mover_id long, ts timestamp, gx long, gy long"
+    at = lambda h: dt.datetime(2024, 1, 1) + dt.timedelta(hours=h)
+    for rows in ([(1, at(1), 5, 5), (2, at(2), 5, 5)], [(1, at(20), 5, 5)], [(1, at(23), 5, 5), (1, at(23), 6, 5)], [(9, at(100), 0, 0)]):
+        _files(spark, tmp_path, rows, schema, "d")
+    stream = lambda: st.file_stream(spark, f"{tmp_path}/d", schema)
+    got = {(r.window.start.day, r.gx): r.mass for r in st.run_once(st.daily_density_exact(stream()), "exact", "append", f"{tmp_path}/c1").collect()}
+    assert got == {(1, 5): 2, (1, 6): 1}
+    n = st.run_once(stream().groupBy("gx").agg(F.count("*").alias("n")), "upd", "update", f"{tmp_path}/c2", ("gx",))
+    assert {r.gx: r.n for r in n.collect()} == {5: 4, 6: 1, 0: 1}
+
+
 def test_rate_guard(spark, tmp_path):
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
