@@ -201,28 +201,41 @@ def qg_sparse(spark, d):
     return rect_map(spark, d, "uniform", 4, [(PLACE, 1, 5)], pitch=32, size=1, depth=1).select(*RECT_COLS)
 
 
-@query("rg_events")
+def rect_sql(kind="events", count=12, prefs=TENTH, n=N, pitch=PITCH, size="4", salt=0, depth=0, columns=", ".join(RECT_COLS), one_type=PLACE, **options):
+    """The oracle of ``rect_map``."""
+    mass = {"events": sq.density(sq.events(n)), "lineitem": sq.density(sq.lineitem(n)), "uniform": sq.uniform(n), "attraction": sq.attraction(n, 8 if n == 64 else max(2, n // 25), str(salt))}[kind]
+    places = sq.features(n, pitch, count, size, salt, one_type)
+    pieces = places
+    for _ in range(depth):
+        pieces = sq.quarters(pieces)
+    return sq.rect_map(sq.cells(mass, sq.raster(places)), pieces, prefs, n, columns, **options)
+
+
+STEPPED = ", ".join((*RECT_COLS, "steps"))
+
+
+@query("rg_events", rect_sql(columns=STEPPED))
 def rg_events(spark, d):
     return rect_map(spark, d).select(*RECT_COLS, "steps")
 
 
-@query("rg_lineitem")
+@query("rg_lineitem", rect_sql("lineitem", columns=STEPPED))
 def rg_lineitem(spark, d):
     return rect_map(spark, d, "lineitem").select(*RECT_COLS, "steps")
 
 
-@query("rg_strict")
+@query("rg_strict", rect_sql("uniform", strict=True))
 def rg_strict(spark, d):
     return rect_map(spark, d, "uniform", strict=True).select(*RECT_COLS)
 
 
-@query("rg_sum_score")
+@query("rg_sum_score", rect_sql("events", 15, MULTI, one_type=None, total_score=True))
 def rg_sum(spark, d):
     c, r = typed_cells(spark, d), ip.places(spark, d, 15, one_type=None)
     return gn.rect_growth(c, r, ip.prefs(spark, *MULTI), N, score="sum_ratio").select(*RECT_COLS)
 
 
-@query("rg_multi_type")
+@query("rg_multi_type", rect_sql("events", 15, MULTI, one_type=None))
 def rg_multi(spark, d):
     return gn.rect_growth(typed_cells(spark, d), ip.places(spark, d, 15, one_type=None), ip.prefs(spark, *MULTI), N).select(*RECT_COLS)
 
@@ -242,17 +255,17 @@ def rg_bbox(spark, d):
     return gn.rect_growth(irregular(spark, d), _boxes(spark, d), ip.prefs(spark, (PLACE, 3, 10)), N, footprint="bbox").select(*RECT_COLS)
 
 
-@query("qg_events")
+@query("qg_events", rect_sql(depth=1, columns=STEPPED))
 def qg_events(spark, d):
     return rect_map(spark, d, depth=1).select(*RECT_COLS, "steps")
 
 
-@query("qg_depth2")
+@query("qg_depth2", rect_sql(depth=2))
 def qg_depth2(spark, d):
     return rect_map(spark, d, depth=2).select(*RECT_COLS)
 
 
-@query("rg_components")
+@query("rg_components", rect_sql("lineitem", 8, [(PLACE, 1, 5)]))
 def rg_components(spark, d):
     return gn.rect_growth_components(ip.cells(spark, d, "lineitem", 8), ip.places(spark, d, 8), [(PLACE, 1, 5)], N)
 

@@ -117,3 +117,60 @@ CAST(8 * count(h_lo) AS BIGINT) AS map_bytes, (SELECT status FROM status) AS sta
 
 def regions(*types: str) -> str:
     return REGIONS.format(places="o.ftype IN (" + ", ".join(f"'{t}'" for t in types) + ")")
+
+
+def quarters(rects: str) -> str:
+    """Rectangles in four, halves rounded up to the left and below, pieces numbered 4 * feature_id + quarter."""
+    mx, my = "x0 + (x1 - x0 + 2) // 2", "y0 + (y1 - y0 + 2) // 2"
+    four = ((0, "x0", "y0", f"{mx} - 1", f"{my} - 1"), (1, mx, "y0", "x1", f"{my} - 1"), (2, "x0", my, f"{mx} - 1", "y1"), (3, mx, my, "x1", "y1"))
+    parts = " UNION ALL ".join(f"SELECT feature_id * 4 + {k} AS feature_id, ftype, {a} AS x0, {b} AS y0, {c} AS x1, {d} AS y1 FROM {rects}" for k, a, b, c, d in four)
+    return f"(SELECT * FROM ({parts}) WHERE x0 <= x1 AND y0 <= y1)"
+
+
+def rect_map(cells: str, rects: str, prefs: list[tuple[str, int, int]], n: int, columns: str, strict: bool = False, total_score: bool = False) -> str:
+    """Rectangle growth over disjoint inputs, one step a row: the growing rectangle, the inputs that wait and the regions made so far.
+
+    A step goes to the free side with the least score, then the most mass, then N, S, W, E; with no free side, to the smallest
+    box around a blocked side that is closed under what it meets. ``columns``: of region_id, x0, y0, x1, y1, mass, status, steps.
+    """
+    ks, m, less = range(len(prefs)), n + 1, "<" if strict else "<="
+    types = ", ".join(f"'{p[0]}'" for p in prefs)
+    at = lambda t, x, y: f"{t}[({x}) * {m} + ({y}) + 1]"
+    box = lambda t, r: f"({at(t, r + '.x1 + 1', r + '.y1 + 1')} - {at(t, r + '.x0', r + '.y1 + 1')} - {at(t, r + '.x1 + 1', r + '.y0')} + {at(t, r + '.x0', r + '.y0')})"
+    rect = lambda a, b, c, d: f"{{'x0': {a}, 'y0': {b}, 'x1': {c}, 'y1': {d}}}"
+    hull = lambda a, b: rect(*(f"{f}({a}.{c}, {b}.{c})" for f, c in (("least", "x0"), ("least", "y0"), ("greatest", "x1"), ("greatest", "y1"))))
+    meets = lambda a, b: f"({a}.x0 <= {b}.x1 AND {b}.x0 <= {a}.x1 AND {a}.y0 <= {b}.y1 AND {b}.y0 <= {a}.y1)"
+    apart = lambda rs, b: f"list_filter({rs}, lambda o: NOT {meets('o', b)})"
+    good = lambda r: f"({box('t', r)} = 0 OR (" + " AND ".join(f"{d} * {box(f's{k}', r)} - {a} * {box('t', r)} {less} 0" for k, (_, a, d) in zip(ks, prefs, strict=True)) + "))"
+    ratios = lambda r: [f"CAST({d} * {box(f's{k}', r)} AS DOUBLE) / ({a} * {box('t', r)})" for k, (_, a, d) in zip(ks, prefs, strict=True)]
+    score = lambda r: f"CASE WHEN {box('t', r)} = 0 THEN 0 ELSE {'(' + ' + '.join(ratios(r)) + ')' if total_score else 'greatest(' + ', '.join(ratios(r)) + ')'} END"
+    sides = [("cur.y1 + 1 < " + str(n), rect("cur.x0", "cur.y1 + 1", "cur.x1", "cur.y1 + 1")), ("cur.y0 > 0", rect("cur.x0", "cur.y0 - 1", "cur.x1", "cur.y0 - 1")), ("cur.x0 > 0", rect("cur.x0 - 1", "cur.y0", "cur.x0 - 1", "cur.y1")), (f"cur.x1 + 1 < {n}", rect("cur.x1 + 1", "cur.y0", "cur.x1 + 1", "cur.y1"))]
+    strips = "list_filter([" + ", ".join(f"CASE WHEN {cond} THEN {{'k': {k}, 's': {r}}} END" for k, (cond, r) in enumerate(sides)) + "], lambda c: c IS NOT NULL)"
+    whole = rect(0, 0, n - 1, n - 1)
+    sums = ", ".join(f"list(s{k} ORDER BY gx, gy) AS s{k}" for k in ks)
+    tables = lambda c: f"sum({c}) OVER (PARTITION BY gx ORDER BY gy)"
+    first = lambda c: f"sum({c}) OVER (PARTITION BY gy ORDER BY gx)"
+    own = ", ".join(f"CASE WHEN ftype = '{p[0]}' THEN mass ELSE 0 END AS s{k}" for k, p in zip(ks, prefs, strict=True))
+    every = ["t", *(f"s{k}" for k in ks)]
+    return f"""
+WITH RECURSIVE c AS MATERIALIZED (SELECT gx, gy, CAST(mass AS BIGINT) AS t, {own} FROM {cells}),
+g AS (SELECT a.x AS gx, b.y AS gy, {", ".join(f"coalesce(c.{v}, 0) AS {v}" for v in every)} FROM range({m}) a(x), range({m}) b(y) LEFT JOIN c ON c.gx = a.x - 1 AND c.gy = b.y - 1),
+p AS (SELECT gx, gy, {", ".join(f"{first(v)} AS {v}" for v in every)} FROM g),
+q AS (SELECT gx, gy, {", ".join(f"CAST({tables(v)} AS BIGINT) AS {v}" for v in every)} FROM p),
+sat AS MATERIALIZED (SELECT list(t ORDER BY gx, gy) AS t, {sums} FROM q),
+inputs AS MATERIALIZED (SELECT coalesce(list(r ORDER BY feature_id), []) AS rs FROM (SELECT feature_id, {rect("CAST(x0 AS BIGINT)", "CAST(y0 AS BIGINT)", "CAST(x1 AS BIGINT)", "CAST(y1 AS BIGINT)")} AS r FROM {rects} WHERE ftype IN ({types})), sat WHERE {" OR ".join(f"{box(f's{k}', 'r')} > 0" for k in ks)}),
+w AS (SELECT CAST(0 AS BIGINT) AS step, CAST(0 AS BIGINT) AS grown, rs[1] AS cur, rs[2:] AS waiting, rs[1:0] AS made, CASE WHEN len(rs) = 0 THEN 'EMPTY' WHEN NOT {good("z")} THEN 'INFEASIBLE' END AS status FROM inputs, sat, (SELECT {rect("CAST(0 AS BIGINT)", "CAST(0 AS BIGINT)", f"CAST({n - 1} AS BIGINT)", f"CAST({n - 1} AS BIGINT)")} AS z)
+UNION ALL
+SELECT step + 1, grown + CASE WHEN done THEN 0 ELSE 1 END,
+ CASE WHEN NOT done THEN nxt WHEN len(waiting) > 0 AND cur <> {whole} THEN waiting[1] ELSE cur END,
+ CASE WHEN NOT done THEN {apart("waiting", "nxt")} ELSE waiting[2:] END,
+ CASE WHEN NOT done THEN {apart("made", "nxt")} WHEN cur = {whole} THEN [cur] ELSE list_append(made, cur) END,
+ CASE WHEN done AND cur = {whole} THEN 'DEGENERATE' WHEN done AND len(waiting) = 0 THEN 'OK' END
+FROM (SELECT *, CASE WHEN len(free) > 0 THEN list_sort(list_transform(free, lambda f: {{'a': {score("f.b")}, 'm': -{box("t", "f.s")}, 'k': f.k, 'b': f.b}}))[1].b
+  ELSE list_sort(list_transform(list_transform(cands, lambda f: {{'k': f.k, 'b': list_reduce(list_prepend(f.b, flatten(list_transform(range(len(others)), lambda i: others))), lambda a, o: CASE WHEN {meets("a", "o")} THEN {hull("a", "o")} ELSE a END)}}), lambda f: {{'n': (f.b.x1 - f.b.x0 + 1) * (f.b.y1 - f.b.y0 + 1), 'k': f.k, 'b': f.b}}))[1].b END AS nxt
+ FROM (SELECT *, list_filter(cands, lambda f: len(list_filter(others, lambda o: {meets("o", "f.s")})) = 0) AS free
+  FROM (SELECT w.*, sat.*, list_concat(waiting, made) AS others, {good("cur")} OR cur = {whole} AS done, list_transform({strips}, lambda f: {{'k': f.k, 's': f.s, 'b': {hull("cur", "f.s")}}}) AS cands FROM w, sat WHERE status IS NULL)))
+),
+ended AS MATERIALIZED (SELECT * FROM w WHERE status IS NOT NULL),
+m AS MATERIALIZED (SELECT k - 1 AS region_id, r.x0, r.y0, r.x1, r.y1, {box("t", "r")} AS mass, status, grown AS steps FROM (SELECT unnest(made) AS r, unnest(range(1, len(made) + 1)) AS k, status, grown FROM ended), sat)
+SELECT {columns} FROM (SELECT * FROM m UNION ALL SELECT NULL, NULL, NULL, NULL, NULL, NULL, status, grown FROM ended WHERE len(made) = 0)"""
