@@ -11,11 +11,11 @@ from pyspark.sql.window import Window
 RECT = ("x0", "y0", "x1", "y1")
 
 
-def features_from_part(part: DataFrame, side: int, pitch: int, count: int, size: int | Column = 4, salt: int = 0, one_type: str | None = None) -> DataFrame:
+def features_from_part(part: DataFrame, side: int, pitch: int, count: int | Column, size: int | Column = 4, salt: int | Column = 0, one_type: str | None = None, keep: tuple[str, ...] = ()) -> DataFrame:
     """Disjoint rectangles from ``part``: each key has a slot of pitch x pitch cells and a jitter inside it.
 
     Takes the ``count`` keys from salt * count on (keys less than the number of slots apart have different slots).
-    ``size``: fixed side, or a column, at most the pitch.
+    ``size``: fixed side, or a column, at most the pitch. ``keep``: further columns of ``part``, such as those that tell runs apart.
     """
     per_row = side // pitch
     slots = per_row * per_row
@@ -26,8 +26,8 @@ def features_from_part(part: DataFrame, side: int, pitch: int, count: int, size:
     x0 = F.col("slot") % per_row * pitch + (key * 31) % (pitch - F.col("size") + 1)
     y0 = F.floor(F.col("slot") / per_row) * pitch + (key * 17) % (pitch - F.col("size") + 1)
     typed = F.lit(one_type) if one_type else F.col("p_type")
-    p = p.select(key.alias("feature_id"), typed.alias("ftype"), x0.cast("long").alias("x0"), y0.cast("long").alias("y0"), F.col("size"))
-    return p.select("feature_id", "ftype", "x0", "y0", (F.col("x0") + F.col("size") - 1).alias("x1"), (F.col("y0") + F.col("size") - 1).alias("y1"))
+    p = p.select(*keep, key.alias("feature_id"), typed.alias("ftype"), x0.cast("long").alias("x0"), y0.cast("long").alias("y0"), F.col("size"))
+    return p.select(*keep, "feature_id", "ftype", "x0", "y0", (F.col("x0") + F.col("size") - 1).alias("x1"), (F.col("y0") + F.col("size") - 1).alias("y1"))
 
 
 def size_class(part_size: Column) -> Column:
@@ -67,19 +67,25 @@ def drop_conflicts(features: DataFrame) -> DataFrame:
     return features.join(losers, "feature_id", "left_anti")
 
 
-def random_features(spark: SparkSession, side: int, count: int, size: int, seed: int, ftype: str = "place", reachable: set[tuple[int, int]] | None = None) -> DataFrame:
-    """``count`` disjoint squares at seeded random places (rejection sampling; ``count`` rows at the driver).
-
-    ``reachable``: cells that may be used, all if None.
-    """
-    rng, taken, rows, tries = random.Random(seed), set(), [], 0
-    while len(rows) < count and tries < 1000 * count:
+def random_squares(side: int, count: int, size: int, seed: int, reachable: set[tuple[int, int]] | None = None) -> list[tuple[int, int, int, int]]:
+    """``count`` disjoint squares at seeded random places, by rejection sampling; fewer where no place is found in 1000 tries each."""
+    rng, taken, out, tries = random.Random(seed), set(), [], 0
+    while len(out) < count and tries < 1000 * count:
         tries += 1
         x, y = rng.randrange(side - size + 1), rng.randrange(side - size + 1)
         cells = {(x + i, y + j) for i in range(size) for j in range(size)}
         if not cells & taken and (reachable is None or cells <= reachable):
             taken |= cells
-            rows.append((len(rows), ftype, x, y, x + size - 1, y + size - 1))
+            out.append((x, y, x + size - 1, y + size - 1))
+    return out
+
+
+def random_features(spark: SparkSession, side: int, count: int, size: int, seed: int, ftype: str = "place", reachable: set[tuple[int, int]] | None = None) -> DataFrame:
+    """``random_squares`` as places (``count`` rows at the driver).
+
+    ``reachable``: cells that may be used, all if None.
+    """
+    rows = [(k, ftype, *r) for k, r in enumerate(random_squares(side, count, size, seed, reachable))]
     return spark.createDataFrame(rows, "feature_id long, ftype string, x0 long, y0 long, x1 long, y1 long")
 
 

@@ -7,6 +7,7 @@ one block of the curve in a task.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -16,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from semcloak.curve import CURVES
+from semcloak.features import random_squares
 from semcloak.kernels import curve_growth as ck
 from semcloak.kernels import rect_growth as rk
 from semcloak.runtime import materialise, ship
@@ -62,10 +64,10 @@ def _by_profile(prefs: DataFrame) -> DataFrame:
     return rows.select("profile_sig", F.col("p.ftype").alias("types"), F.col("p.num").alias("num"), F.col("p.den").alias("den"))
 
 
-def _arrow_type(ddl: str) -> pa.Schema:
+def _arrow_type(ddl: str | T.StructType) -> pa.Schema:
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    return to_arrow_schema(T._parse_datatype_string(ddl))
+    return to_arrow_schema(T._parse_datatype_string(ddl) if isinstance(ddl, str) else ddl)
 
 
 def curve_growth(cells: DataFrame, prefs: DataFrame, side: int, strict: bool = False, emit_singletons: bool = False, curve: str = "hilbert") -> DataFrame:
@@ -154,6 +156,59 @@ def quadrant_growth(cells: DataFrame, rects: DataFrame, prefs: DataFrame, side:
     return rect_growth(cells, split_quadrants(rects, depth), prefs, side, **options)
 
 
+# ---------------------------------------------------------------- many runs at once
+
+
+def grow_runs(runs: DataFrame, densities: dict[str, DataFrame], side: int, method: str, strict: bool = False, timed: bool = False) -> DataFrame:
+    """Measures of many runs in one job: the columns of ``runs`` but ``boxes``, then regions, cells, avg_cells, map_bytes, status.
+
+    ``runs``: (density, num, den, boxes, ...) with ``density`` a name in ``densities`` and ``boxes`` the places (x0, y0, x1, y1) of one
+    type in processing order; where boxes is null, (objects, size, seed) places them at random. ``method``: curve, rect or
+    quadrant. A density is computed and packed once, however many runs use it; each run is a task's row. With ``timed`` also
+    elapsed_ms, the time of the growth itself on one core.
+    """
+    spark = runs.sparkSession
+    ship(spark)
+    blank = F.lit(None).cast("string").alias("ftype")
+    masses = {name: PackedCells(df.select("gx", "gy", "mass", blank), side, None).mass for name, df in densities.items()}
+    order = None
+    if method == "curve":
+        size = 1 << max(1, (side - 1).bit_length())
+        at = spark.range(side * side).select(CURVES["hilbert"](F.floor(F.col("id") / side).cast("long"), F.col("id") % side, size.bit_length() - 1).alias("h")).toArrow()  # one number a cell
+        order = np.asarray(at.column("h").combine_chunks()), size * size
+    sent = spark.sparkContext.broadcast((masses, order))
+    keys = [f for f in runs.schema if f.name != "boxes"]
+    measures = "regions long, cells long, avg_cells double, map_bytes long, status string" + (", elapsed_ms double" if timed else "")
+    schema = T.StructType([*keys, *T._parse_datatype_string(measures).fields])
+    arrow = _arrow_type(schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        masses, order = sent.value
+        for batch in batches:
+            for r in batch.to_pylist():
+                boxes = random_squares(side, r["objects"], r["size"], r["seed"]) if r["boxes"] is None else [(b["x0"], b["y0"], b["x1"], b["y1"]) for b in r["boxes"]]
+                mass = masses[r["density"]].reshape(side, side)
+                sens = np.zeros_like(mass)
+                for x0, y0, x1, y1 in boxes:
+                    sens[x0 : x1 + 1, y0 : y1 + 1] = mass[x0 : x1 + 1, y0 : y1 + 1]
+                num, den = np.array([r["num"]]), np.array([r["den"]])
+                if order:
+                    line = np.zeros((2, order[1]), np.int64)
+                    line[0, order[0]], line[1, order[0]] = mass.ravel(), sens.ravel()
+                began = time.perf_counter()
+                if order:
+                    m = ck.curve_map(line[0], line[1:], num, den, strict)
+                    count, cells, width = len(m.lo), int((m.hi - m.lo + 1).sum()), 8
+                else:
+                    m = rk.rect_map(mass, sens[None], num, den, rk.split(boxes, method == "quadrant"), strict)
+                    count, cells, width = len(m.rects), sum((x1 - x0 + 1) * (y1 - y0 + 1) for x0, y0, x1, y1 in m.rects), 16
+                took = (time.perf_counter() - began) * 1000
+                out = r | {"regions": count, "cells": cells, "avg_cells": cells / count if count else None, "map_bytes": width * count, "status": m.status, "elapsed_ms": took}
+                yield pa.RecordBatch.from_arrays([pa.array([out[f.name]], f.type) for f in arrow], schema=arrow)
+
+    return runs.repartition(max(1, spark.sparkContext.defaultParallelism * 4)).mapInArrow(run, schema)
+
+
 # ---------------------------------------------------------------- one giant grid
 
 

@@ -153,6 +153,17 @@ def rect_map(mass: np.ndarray, sens: np.ndarray, num: np.ndarray, den: np.ndarra
     return Growth(space, merge_touching_inputs(inputs), how).run()
 
 
+def split(rects: list[Rect], depth: int) -> list[Rect]:
+    """Every rectangle in four, halves rounded up to the left and below, ``depth`` times; in the order of the rectangles."""
+    for _ in range(depth):
+        out = []
+        for x0, y0, x1, y1 in rects:
+            mx, my = x0 + (x1 - x0 + 2) // 2, y0 + (y1 - y0 + 2) // 2
+            out += [r for r in ((x0, y0, mx - 1, my - 1), (mx, y0, x1, my - 1), (x0, my, mx - 1, y1), (mx, my, x1, y1)) if r[0] <= r[2] and r[1] <= r[3]]
+        rects = out
+    return rects
+
+
 def merge_touching_inputs(inputs: list[Rect]) -> list[Rect]:
     """Inputs that overlap (bounding boxes of arbitrary shapes) become their common box, at the first one's place."""
     out = list(inputs)

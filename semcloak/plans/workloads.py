@@ -8,12 +8,13 @@ from pyspark.sql import functions as F
 from semcloak import density as dn
 from semcloak import features as ft
 from semcloak import generate as gn
+from semcloak import grid as gr
 from semcloak import measures as ms
 from semcloak.kernels import curve_growth as ck
 from semcloak.plans import inputs as ip
 from semcloak.plans import sqltext as sq
 from semcloak.plans.catalog import query
-from semcloak.plans.maps import one_map, one_sql, rect_map, told
+from semcloak.plans.maps import one_map, one_sql, rect_map, rect_sql, told
 from semcloak.sensitivity import psens
 
 PLACE = ip.PLACE
@@ -27,27 +28,42 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
-def _bounds(spark):
-    return spark.createDataFrame([(f"{t:02d}", PLACE, t, 100) for t in BOUNDS], "profile_sig string, ftype string, num long, den long")
+def _bounds(spark, bounds=BOUNDS):
+    return F.broadcast(spark.createDataFrame([(t, t, 100) for t in bounds], "tau int, num long, den long"))  # a few rows
 
 
-def accuracy(spark, d, method, kinds, counts, salts, n=ip.N, pitch=ip.PITCH, size=4) -> DataFrame:
-    """(density, objects, salt, tau, regions, cells, avg_cells, map_bytes, status) of every run; one map job per input."""
-    out = []
-    for kind in kinds:
-        for count in counts:
-            for salt in salts:
-                c = ip.cells(spark, d, kind, count, n, pitch, size, salt)
-                if method == "curve":
-                    m = ms.curve_measures(gn.curve_growth(c, _bounds(spark), n))
-                else:
-                    r = ip.places(spark, d, count, n, pitch, size, salt)
-                    m = ms.rect_measures(gn.quadrant_growth(c, r, _bounds(spark), n, 0 if method == "rect" else 1))
-                out.append(m.select(F.lit(kind).alias("density"), F.lit(count).alias("objects"), F.lit(salt).alias("salt"), F.col("profile_sig").cast("int").alias("tau"), "regions", "cells", "avg_cells", "map_bytes", "status"))
-    return _union(out)
+def _runs(spark, d, runs: list[tuple], schema: str, n: int, pitch: int, bounds=BOUNDS) -> DataFrame:
+    """Runs (objects, salt, size, ...) with their bounds and their places from ``part``, one row each."""
+    names = [f.split()[0] for f in schema.split(", ")]
+    at = {c: names.index(c) for c in ("objects", "salt")}
+    most = max((r[at["salt"]] + 1) * r[at["objects"]] for r in runs)
+    part = gr.table(spark, d, "part").select("p_partkey").where(F.col("p_partkey") < most)
+    rows = part.join(F.broadcast(spark.createDataFrame(runs, schema)), (F.col("p_partkey") >= F.col("salt") * F.col("objects")) & (F.col("p_partkey") < (F.col("salt") + 1) * F.col("objects")))  # the listed runs
+    placed = ft.features_from_part(rows, n, pitch, F.col("objects"), F.col("size"), F.col("salt"), PLACE, keep=tuple(names[:-1]) + ("size",) if names[-1] != "size" else tuple(names))
+    box = F.struct("feature_id", "x0", "y0", "x1", "y1")
+    boxes = placed.groupBy(*names).agg(F.array_sort(F.collect_list(box)).alias("boxes"))
+    return boxes.crossJoin(_bounds(spark, bounds))
+
+
+def accuracy(spark, d, method, kinds, counts, salts, n=ip.N, pitch=ip.PITCH, size=4, bounds=BOUNDS) -> DataFrame:
+    """(density, objects, salt, tau, regions, cells, avg_cells, map_bytes, status) of every run; each density is read once, all runs are one job."""
+    named = {(k, s): f"{k}/{s if k == 'attraction' else 0}" for k in kinds for s in salts}
+    densities = {name: ip.density(spark, d, k, n, s if k == "attraction" else 0) for (k, s), name in named.items()}
+    runs = [(named[k, s], k, c, s, size) for k in kinds for c in counts for s in salts]
+    rows = _runs(spark, d, runs, "density string, kind string, objects int, salt int, size int", n, pitch, bounds)
+    out = gn.grow_runs(rows, densities, n, method)
+    return out.select(F.col("kind").alias("density"), "objects", "salt", "tau", "regions", "cells", "avg_cells", "map_bytes", "status")
+
+
+KINDS, COUNTS, SALTS = ("uniform", "attraction", "events", "lineitem"), (2, 4, 8, 12, 15), (0, 1, 2)
+
 
+RECT_MEASURES = "CAST(count(x0) AS BIGINT) AS regions, CAST(coalesce(sum((x1 - x0 + 1) * (y1 - y0 + 1)), 0) AS BIGINT) AS cells, CASE WHEN count(x0) > 0 THEN CAST(sum((x1 - x0 + 1) * (y1 - y0 + 1)) AS DOUBLE) / count(x0) END AS avg_cells, CAST(16 * count(x0) AS BIGINT) AS map_bytes, max(status) AS status"
 
-KINDS, COUNTS, SALTS = ("uniform", "attraction", "events", "lineitem"), (4, 8, 15), (0, 1)
+
+def rect_accuracy_sql(depth: int, kinds, counts, salts) -> str:
+    one = lambda k, c, s, t: f"SELECT '{k}' AS density, {c} AS objects, {s} AS salt, {t} AS tau, * FROM ({rect_sql(k, c, [(PLACE, t, 100)], salt=s, depth=depth, columns=RECT_MEASURES)})"
+    return " UNION ALL ".join(one(k, c, s, t) for k in kinds for c in counts for s in salts for t in BOUNDS)
 
 
 def accuracy_sql(kinds=KINDS, counts=COUNTS, salts=SALTS) -> str:
@@ -55,69 +71,65 @@ def accuracy_sql(kinds=KINDS, counts=COUNTS, salts=SALTS) -> str:
     return " UNION ALL ".join(one(k, c, s, t) for k in kinds for c in counts for s in salts for t in BOUNDS)
 
 
-@query("w1_cg", accuracy_sql())
-def w1_cg(spark, d):
-    return accuracy(spark, d, "curve", KINDS, COUNTS, SALTS)
+METHODS = (("curve", "cg"), ("rect", "rg"), ("quadrant", "qg"))
 
 
-@query("w1_rg")
-def w1_rg(spark, d):
-    return accuracy(spark, d, "rect", KINDS, COUNTS, SALTS)
+def _accuracy_oracle(method: str, kinds, counts, salts) -> str:
+    return accuracy_sql(kinds, counts, salts) if method == "curve" else rect_accuracy_sql(int(method == "quadrant"), kinds, counts, salts)
 
 
-@query("w1_qg")
-def w1_qg(spark, d):
-    return accuracy(spark, d, "quadrant", KINDS, COUNTS, SALTS)
+# one query per method and density: DuckDB slows down on unions of more than some fifty recursive queries
+for _kind in KINDS:
+    for _m, _name in METHODS:
 
+        def _w1(spark, d, method=_m, kind=_kind):
+            return accuracy(spark, d, method, (kind,), COUNTS, SALTS)
 
-BELL = (2, 6, 10, 15)
-_BY = ("density", "objects", "tau")
-W2 = f"SELECT density, objects, tau, count(*) AS runs, CAST(sum(regions) AS BIGINT) AS regions, CAST(sum(cells) AS BIGINT) AS cells, avg((status IN ('DEGENERATE', 'INFEASIBLE'))::INT) AS degeneration, CASE WHEN sum(regions) > 0 THEN CAST(sum(cells) AS DOUBLE) / CAST(sum(regions) AS DOUBLE) END AS avg_cells FROM ({accuracy_sql(('events',), BELL)}) GROUP BY 1, 2, 3"
+        query(f"w1_{_name}_{_kind}", _accuracy_oracle(_m, (_kind,), COUNTS, SALTS))(_w1)
 
 
-@query("w2_cg", W2)
-@query("c3_over_draws", W2)
-def w2_cg(spark, d):
-    return ms.over_draws(accuracy(spark, d, "curve", ("events",), BELL, SALTS), _BY)
+BELL, OBSERVED = (2, 6, 10, 15), ("events", "lineitem")
+_BY = ("density", "objects", "tau")
+_OVER = "SELECT density, objects, tau, count(*) AS runs, CAST(sum(regions) AS BIGINT) AS regions, CAST(sum(cells) AS BIGINT) AS cells, avg((status IN ('DEGENERATE', 'INFEASIBLE'))::INT) AS degeneration, CASE WHEN sum(regions) > 0 THEN CAST(sum(cells) AS DOUBLE) / CAST(sum(regions) AS DOUBLE) END AS avg_cells FROM ({}) GROUP BY 1, 2, 3"
+
+for _kind in OBSERVED:
+    for _m, _name in METHODS:
 
+        def _w2(spark, d, method=_m, kind=_kind):
+            return ms.over_draws(accuracy(spark, d, method, (kind,), BELL, SALTS), _BY)
 
-@query("w2_rg")
-def w2_rg(spark, d):
-    return ms.over_draws(accuracy(spark, d, "rect", ("events",), BELL, SALTS), _BY)
+        query(f"w2_{_name}_{_kind}", _OVER.format(_accuracy_oracle(_m, (_kind,), BELL, SALTS)))(_w2)
 
 
-@query("w2_qg")
-def w2_qg(spark, d):
-    return ms.over_draws(accuracy(spark, d, "quadrant", ("events",), BELL, SALTS), _BY)
+@query("c3_over_draws", _OVER.format(accuracy_sql(("events",), BELL, SALTS)))
+def c3(spark, d):
+    return ms.over_draws(accuracy(spark, d, "curve", ("events",), BELL, SALTS), _BY)
 
 
 def by_size(spark, d, method, n=128, pitch=16, count=6, sides=range(1, 11)) -> DataFrame:
-    out = []
-    for side in sides:
-        c = ip.cells(spark, d, "attraction", count, n, pitch, side)
-        prefs = spark.createDataFrame([(f"{t:02d}", PLACE, t, 100) for t in (5, 10)], "profile_sig string, ftype string, num long, den long")
-        if method == "curve":
-            m = ms.curve_measures(gn.curve_growth(c, prefs, n))
-        else:
-            m = ms.rect_measures(gn.quadrant_growth(c, ip.places(spark, d, count, n, pitch, side), prefs, n, 0 if method == "rect" else 1))
-        out.append(m.select(F.lit(side).alias("size"), F.col("profile_sig").cast("int").alias("tau"), "regions", "cells", "avg_cells", "map_bytes", "status"))
-    return _union(out)
+    rows = _runs(spark, d, [("a", count, 0, k) for k in sides], "density string, objects int, salt int, size int", n, pitch, (5, 10))
+    return gn.grow_runs(rows, {"a": ip.density(spark, d, "attraction", n)}, n, method).select("size", "tau", "regions", "cells", "avg_cells", "map_bytes", "status")
 
 
 W3 = " UNION ALL ".join(f"SELECT {s} AS size, {t} AS tau, * FROM ({one_sql('attraction', 6, [(PLACE, t, 100)], 128, 16, str(s), final=sq.MEASURES)})" for s in range(1, 11) for t in (5, 10))
 
 
+def _rect_w3(depth: int) -> str:
+    one = lambda s, t: f"SELECT {s} AS size, {t} AS tau, * FROM ({rect_sql('attraction', 6, [(PLACE, t, 100)], 128, 16, str(s), depth=depth, columns=RECT_MEASURES)})"
+    return " UNION ALL ".join(one(s, t) for s in range(1, 11) for t in (5, 10))
+
+
 @query("w3_cg", W3)
 def w3_cg(spark, d):
     return by_size(spark, d, "curve")
 
 
-@query("w3_rg")
+@query("w3_rg", _rect_w3(0))
 def w3_rg(spark, d):
     return by_size(spark, d, "rect")
 
 
-@query("w3_qg")
+@query("w3_qg", _rect_w3(1))
 def w3_qg(spark, d):
     return by_size(spark, d, "quadrant")
 
@@ -126,28 +138,24 @@ def objects_at_coverage(n: int, percent: int = 3, size: int = 4) -> int:
     return max(1, round(percent / 100 * n * n / (size * size)))
 
 
-def by_grid(spark, d, method, sides=(32, 64, 128), pitch=8, time=False) -> DataFrame:
-    """Measures at fixed coverage over growing grids; with ``time`` also wall-clock milliseconds of each map."""
+def by_grid(spark, d, method, sides=(32, 64, 128), pitch=8, timed=False, repeat=1) -> DataFrame:
+    """Measures at fixed coverage over growing grids; with ``timed`` also milliseconds of each of ``repeat`` growths on one core."""
     out = []
-    for n in sides:
-        count = objects_at_coverage(n)
-        c = ip.cells(spark, d, "attraction", count, n, pitch)
-        r = ip.places(spark, d, count, n, pitch)
-        make = lambda c=c, r=r, n=n: gn.curve_growth(c, ip.prefs(spark, (PLACE, 1, 10)), n) if method == "curve" else gn.quadrant_growth(c, r, ip.prefs(spark, (PLACE, 1, 10)), n, 0 if method == "rect" else 1)
-        measure = ms.curve_measures if method == "curve" else ms.rect_measures
-        if time:
-            rows, ms_ = ms.timed(lambda make=make, measure=measure: measure(make()).collect())  # one row
-            m = spark.createDataFrame([(n, count, r.regions, r.avg_cells, r.map_bytes, r.status, ms_) for r in rows], "grid_side int, objects int, regions long, avg_cells double, map_bytes long, status string, elapsed_ms double")
-        else:
-            m = measure(make()).select(F.lit(n).alias("grid_side"), F.lit(count).alias("objects"), "regions", "cells", "avg_cells", "map_bytes", "status")
-        out.append(m)
+    for n in sides:  # a grid is a job of its own: its density has another size
+        rows = _runs(spark, d, [("a", objects_at_coverage(n), 0, 4)], "density string, objects int, salt int, size int", n, pitch, (10,))
+        if timed:
+            rows = rows.withColumn("repeat", F.explode(F.sequence(F.lit(1), F.lit(repeat))))
+        more = ("repeat", "elapsed_ms") if timed else ()
+        m = gn.grow_runs(rows, {"a": ip.density(spark, d, "attraction", n)}, n, method, timed=timed)
+        out.append(m.select(F.lit(n).alias("grid_side"), "objects", "regions", "cells", "avg_cells", "map_bytes", "status", *more))
     return _union(out)
 
 
-for _m, _name in (("curve", "cg"), ("rect", "rg"), ("quadrant", "qg")):
+for _m, _name in METHODS:
 
     def _time(spark, d, method=_m):
-        return by_grid(spark, d, method, time=True)
+        runs = by_grid(spark, d, method, (32, 64, 128, 256), timed=True, repeat=10)
+        return runs.groupBy("grid_side", "objects", "regions", "map_bytes", "status").agg(F.avg("elapsed_ms").alias("elapsed_ms"), F.min("elapsed_ms").alias("least_ms"), F.count("*").alias("runs"))
 
     query(f"w4_time_{_name}")(_time)
 
@@ -160,32 +168,26 @@ def w5_cg(spark, d):
     return by_grid(spark, d, "curve")
 
 
-@query("w5_rg")
+def _rect_w5(depth: int) -> str:
+    return " UNION ALL ".join(f"SELECT {n} AS grid_side, {objects_at_coverage(n)} AS objects, * FROM ({rect_sql('attraction', objects_at_coverage(n), n=n, depth=depth, columns=RECT_MEASURES)})" for n in (32, 64, 128))
+
+
+@query("w5_rg", _rect_w5(0))
 def w5_rg(spark, d):
     return by_grid(spark, d, "rect")
 
 
-@query("w5_qg")
+@query("w5_qg", _rect_w5(1))
 def w5_qg(spark, d):
     return by_grid(spark, d, "quadrant")
 
 
-OBSERVED = ("events", "lineitem")
-
+for _m, _name in METHODS:
 
-@query("w8_cg", accuracy_sql(OBSERVED, (2, 8, 12), (0,)))
-def w8_cg(spark, d):
-    return accuracy(spark, d, "curve", OBSERVED, (2, 8, 12), (0,))
+    def _w8(spark, d, method=_m):
+        return accuracy(spark, d, method, OBSERVED, (2, 4, 8, 12), (0, 1))
 
-
-@query("w8_rg")
-def w8_rg(spark, d):
-    return accuracy(spark, d, "rect", OBSERVED, (2, 8, 12), (0,))
-
-
-@query("w8_qg")
-def w8_qg(spark, d):
-    return accuracy(spark, d, "quadrant", OBSERVED, (2, 8, 12), (0,))
+    query(f"w8_{_name}", _accuracy_oracle(_m, OBSERVED, (2, 4, 8, 12), (0, 1)))(_w8)
 
 
 def rect_wkt(maps: DataFrame) -> DataFrame:
@@ -282,23 +284,17 @@ def w16(spark, d):
 # ---------------------------------------------------------------- random placement, as the experiments have it
 
 
-def accuracy_random(spark, method, n=128, counts=(6, 20, 40, 60), seeds=(0, 1, 2), size=4, density=None) -> DataFrame:
+def accuracy_random(spark, method, n=128, counts=(6, 20, 40, 60), seeds=(0, 1, 2), size=4, density=None, bounds=BOUNDS, timed=False) -> DataFrame:
     """Means over seeds of randomly placed objects: (objects, tau, runs, regions, cells, degeneration, avg_cells)."""
     mass = dn.uniform_density(spark, n) if density is None else density
-    out = []
-    for count in counts:
-        for seed in seeds:
-            r = ft.random_features(spark, n, count, size, 1000 * seed + count, PLACE)
-            c = ft.cell_table(mass, ft.rasterise(r))
-            if method == "curve":
-                m = ms.curve_measures(gn.curve_growth(c, _bounds(spark), n))
-            else:
-                m = ms.rect_measures(gn.quadrant_growth(c, r, _bounds(spark), n, 0 if method == "rect" else 1))
-            out.append(m.select(F.lit(count).alias("objects"), F.col("profile_sig").cast("int").alias("tau"), "regions", "cells", "status"))
-    return ms.over_draws(_union(out), ("objects", "tau"))
-
-
-for _m, _name in (("curve", "cg"), ("rect", "rg"), ("quadrant", "qg")):
+    runs = spark.createDataFrame([("m", c, size, 1000 * s + c) for c in counts for s in seeds], "density string, objects int, size int, seed int").crossJoin(_bounds(spark, bounds))  # the listed runs
+    nowhere = F.lit(None).cast("array<struct<x0:long,y0:long,x1:long,y1:long>>")
+    out = gn.grow_runs(runs.withColumn("boxes", nowhere), {"m": mass}, n, method, timed=timed)
+    means = ms.over_draws(out, ("objects", "tau"))
+    return means if not timed else means.join(out.groupBy("objects", "tau").agg(F.avg("elapsed_ms").alias("elapsed_ms")), ["objects", "tau"])
+
+
+for _m, _name in METHODS:
 
     def _random(spark, d, method=_m):
         return accuracy_random(spark, method)

@@ -7,7 +7,6 @@ from semcloak import registry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events embeddings".split()
-SLOW = {"w1_cg", "w1_rg", "w1_qg", "w3_rg", "w3_qg", "w4_time_cg", "w4_time_rg", "w4_time_qg", "w2_rg", "w2_qg", "w8_rg", "w8_qg"}
 
 
 @pytest.fixture(scope="module")
@@ -22,7 +21,7 @@ def plain(v):
     return round(v, 9) if isinstance(v, float) else v if isinstance(v, bool | int) or v is None else str(v)
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.queries()) - SLOW))
+@pytest.mark.parametrize("name", sorted(registry.queries()))
 def test_query(spark, con, name):
     df = registry.queries()[name](spark, SF)
     rows = df.collect()
