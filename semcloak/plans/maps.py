@@ -245,7 +245,6 @@ def _boxes(spark, d):
 
 
 @query("rg_irregular")
-@query("w10_rg")
 def rg_irregular(spark, d):
     return gn.rect_growth(irregular(spark, d), _boxes(spark, d), ip.prefs(spark, (PLACE, 3, 10)), N).select(*RECT_COLS)
 
@@ -270,11 +269,6 @@ def rg_components(spark, d):
     return gn.rect_growth_components(ip.cells(spark, d, "lineitem", 8), ip.places(spark, d, 8), [(PLACE, 1, 5)], N)
 
 
-@query("w10_qg")
-def w10_qg(spark, d):
-    return gn.quadrant_growth(irregular(spark, d), _boxes(spark, d), ip.prefs(spark, (PLACE, 3, 10)), N).select(*RECT_COLS)
-
-
 @query("cg_blocks", one_sql(final="SELECT h_lo, h_hi FROM m"))
 def cg_blocks(spark, d):
     return gn.curve_growth_blocks(ip.with_h(one_cells(spark, d)).select("h", "mass", "ftype"), TENTH, 256, size=N * N).select("h_lo", "h_hi")

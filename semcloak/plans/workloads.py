@@ -14,7 +14,7 @@ from semcloak.kernels import curve_growth as ck
 from semcloak.plans import inputs as ip
 from semcloak.plans import sqltext as sq
 from semcloak.plans.catalog import query
-from semcloak.plans.maps import one_map, one_sql, rect_map, rect_sql, told
+from semcloak.plans.maps import RECT_COLS, one_map, one_sql, rect_map, rect_sql, told
 from semcloak.sensitivity import psens
 
 PLACE = ip.PLACE
@@ -231,6 +231,31 @@ def w10_cg(spark, d):
     return told(gn.curve_growth(irregular128(spark, d), ip.prefs(spark, (PLACE, 3, 10)), 128), PLACE)
 
 
+_CELLS128 = f"(SELECT gx, gy, min(label) AS feature_id, '{PLACE}' AS ftype FROM {sq.vectors(128)} WHERE label IN (0, 1) AND gx + 2 * gy < 140 GROUP BY 1, 2)"
+_BOXES128 = f"(SELECT feature_id, ftype, min(gx) AS x0, min(gy) AS y0, max(gx) AS x1, max(gy) AS y1 FROM {_CELLS128} GROUP BY 1, 2)"
+# the two boxes are one input where they overlap
+_INPUTS128 = f"(SELECT min(feature_id) AS feature_id, ftype, min(x0) AS x0, min(y0) AS y0, max(x1) AS x1, max(y1) AS y1 FROM (SELECT b.*, CASE WHEN EXISTS (SELECT 1 FROM {_BOXES128} o WHERE o.feature_id <> b.feature_id AND o.x0 <= b.x1 AND b.x0 <= o.x1 AND o.y0 <= b.y1 AND b.y0 <= o.y1) THEN -1 ELSE b.feature_id END AS part FROM {_BOXES128} b) GROUP BY part, ftype)"
+
+
+def _rect_w10(pieces: str) -> str:
+    return sq.rect_map(sq.cells(sq.uniform(128), _CELLS128), pieces, [(PLACE, 3, 10)], 128, ", ".join(RECT_COLS))
+
+
+def rect_w10(spark, d, depth: int):
+    c = irregular128(spark, d).where("ftype IS NOT NULL")
+    return gn.quadrant_growth(irregular128(spark, d), ft.bounding_boxes(c.select("feature_id", "ftype", "gx", "gy")), ip.prefs(spark, (PLACE, 3, 10)), 128, depth).select(*RECT_COLS)
+
+
+@query("w10_rg", _rect_w10(_INPUTS128))
+def w10_rg(spark, d):
+    return rect_w10(spark, d, 0)
+
+
+@query("w10_qg")
+def w10_qg(spark, d):
+    return rect_w10(spark, d, 1)
+
+
 # the step-wise walk over a 4 x 4 grid: two places of one type, bound 25 %
 WALK_PLACES = (2, 9, 10)
 W11 = f"""WITH RECURSIVE w(step, lo, hi, verdict) AS (
