@@ -161,3 +161,32 @@ def op_taxonomy(spark, d):
 def op_full_join(spark, d):
     e = ip.density(spark, d, "events").withColumnRenamed("mass", "seen")
     return e.join(typed_cells(spark, d), ["gx", "gy"], "full").select("gx", "gy", F.coalesce("seen", F.lit(0)).alias("seen"), F.coalesce("mass", F.lit(0)).alias("both"), "ftype")
+
+
+#: A request is in the sample if the hash of its number falls in the share's part of 2^32; the share may depend on a stratum.
+_DRAW = "(request_id + 1) * 2654435761 % 4294967296"
+
+
+@query("op_sample", f"SELECT request_id, gx, gy FROM {sq.orders(N)} WHERE {_DRAW} < 4294967296 // 20")
+def op_sample(spark, d):
+    """A twentieth of the requests for audits: the same rows however the data are partitioned."""
+    draw = F.pmod((F.col("request_id") + 1) * F.lit(2654435761), F.lit(1 << 32))
+    return ip.requests(spark, d).where(draw < (1 << 32) // 20).select("request_id", "gx", "gy")
+
+
+@query("op_sample_by", f"SELECT gx // 16 AS band, count(*) AS n FROM {sq.orders(N)} WHERE {_DRAW} < 4294967296 // (2 + gx // 16) GROUP BY 1")
+def op_sample_by(spark, d):
+    """A share of each stratum: half of the first band of columns, a third of the next, and so on."""
+    draw = F.pmod((F.col("request_id") + 1) * F.lit(2654435761), F.lit(1 << 32))
+    band = F.floor(F.col("gx") / 16)
+    return ip.requests(spark, d).withColumn("band", band).where(draw < F.floor(F.lit(1 << 32) / (2 + F.col("band")))).groupBy("band").agg(F.count("*").alias("n"))
+
+
+for _hint in ("merge", "shuffle_hash"):
+
+    def _hinted(spark, d, hint=_hint):
+        """Requests with their users' segments, both sides shuffled on the user: the plan where neither side is small."""
+        c = ip.gr.table(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+        return ip.requests(spark, d).join(c.hint(hint), "user_id").groupBy("segment").agg(F.count("*").alias("n"))
+
+    query(f"op_join_{_hint}", f"SELECT c_mktsegment AS segment, count(*) AS n FROM {sq.orders(N)} JOIN customer ON c_custkey = user_id GROUP BY 1")(_hinted)

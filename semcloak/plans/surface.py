@@ -14,11 +14,11 @@ from semcloak.grid import all_cells
 from semcloak.plans import inputs as ip
 from semcloak.plans import sqltext as sq
 from semcloak.plans.catalog import query
-from semcloak.plans.model import ONE
+from semcloak.plans.model import ONE, PERSONAL, personal
 from semcloak.plans.workloads import ascii_rows
 from semcloak.plans.maps import PERSONAL_MAPS, one_map, one_sql, personal_maps, positions_h, rect_map
 from semcloak.runtime import shared_dir
-from semcloak.sources import grid_source
+from semcloak.sources import grid_source, tables
 from semcloak.sources.maps import pack_curve, pack_rect
 from semcloak.streaming import stream as st
 
@@ -70,6 +70,28 @@ def src_grid(spark, d):
     return spark.read.format("cloakgrid").option("side", N).option("density", "checker").load().where("gx >= 10 AND gx < 20")
 
 
+@query("src_grid_curve", f"SELECT h, gx, gy, CAST(1 AS BIGINT) AS mass FROM {sq.hilbert(sq.grid(N), 6)} WHERE h >= 100 AND h < 1000")
+def src_grid_curve(spark, d):
+    grid_source.register(spark)
+    return spark.read.format("cloakgrid").option("side", N).option("order", "hilbert").load().where("h >= 100 AND h < 1000")
+
+
+@query("src_csv_features", f"SELECT feature_id, ftype, x0, y0, x1, y1 FROM {sq.features(N, ip.PITCH, 15)}")
+def src_csv(spark, d):
+    """Places written as CSV and read back."""
+    path = f"{shared_dir(spark)}/semcloak/features-{uuid.uuid4().hex}"
+    tables.write_rows(ip.places(spark, d, 15, one_type=None), path, "csv")
+    return tables.read_features(spark, path, "csv")
+
+
+@query("src_json_profiles", f"SELECT profile_id, ftype, num, den FROM {PERSONAL}")
+def src_json(spark, d):
+    """Profiles written as JSON and read back."""
+    path = f"{shared_dir(spark)}/semcloak/profiles-{uuid.uuid4().hex}"
+    tables.write_rows(personal(spark, d), path, "json")
+    return tables.read_profiles(spark, path, "json")
+
+
 def _streamed(spark, d):
     raw = spark.read.parquet(f"{d}/events.parquet")
     return spark.readStream.schema(raw.schema).parquet(f"{d}/events.parquet*")

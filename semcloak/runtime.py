@@ -33,7 +33,8 @@ def ship(spark: SparkSession) -> None:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir.
 
-    Only where the setting is absent (tests on one machine) a folder of our own is used and set.
+    Where the setting is absent, a local session gets a folder of its own; a cluster without it is refused, since a machine-local
+    folder would lose or split what executors write.
     """
     sc = spark.sparkContext
     where = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
@@ -41,14 +42,26 @@ def shared_dir(spark: SparkSession) -> str:
         set_by_user = sc._jsc.sc().getCheckpointDir()
         if set_by_user.isDefined():
             return set_by_user.get()
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir names no folder that driver and executors share")
         where = tempfile.mkdtemp(prefix="semcloak-shared-")
         sc.setCheckpointDir(where)
     return where
 
 
+def _scratch(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/semcloak/{spark.sparkContext.applicationId}"
+
+
+def release(spark: SparkSession) -> None:
+    """Delete all scratch tables of this application. Results that were not written elsewhere cannot be read afterwards."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(_scratch(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def write_table(df: DataFrame, label: str) -> str:
     """Write ``df`` as Parquet under a fresh name in the shared folder and return its path."""
-    path = f"{shared_dir(df.sparkSession)}/semcloak/{label}-{uuid.uuid4().hex}"
+    path = f"{_scratch(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return path
 

@@ -277,6 +277,51 @@ def test_hot_swap(spark, tmp_path):
     assert [r.kind for r in seen] == ["exact"]  # the newest version's region begins later
 
 
+def test_files_with_wrong_rows_are_refused(spark, tmp_path):
+    from semcloak.sources import tables
+
+    good, bad = (1, "a", 0, 0, 1, 1), (2, "a", 5, 0, 1, 1)
+    for kind in ("csv", "json"):
+        tables.write_rows(spark.createDataFrame([good], tables.FEATURES), f"{tmp_path}/f", kind)
+        assert [tuple(r) for r in tables.read_features(spark, f"{tmp_path}/f", kind).collect()] == [good]
+        tables.write_rows(spark.createDataFrame([good, bad], tables.FEATURES), f"{tmp_path}/f", kind)
+        with pytest.raises(Exception, match="refused: feature_id 2"):
+            tables.read_features(spark, f"{tmp_path}/f", kind).collect()
+        tables.write_rows(spark.createDataFrame([(7, "a", 1, 1)], tables.PROFILES), f"{tmp_path}/p", kind)
+        with pytest.raises(Exception, match="refused: profile_id 7"):
+            tables.read_profiles(spark, f"{tmp_path}/p", kind).collect()
+    with pytest.raises(ValueError):
+        tables.read_features(spark, "x", "xml")
+
+
+def test_curve_filters_reach_the_grid_source(spark):
+    from pyspark.sql.datasource import GreaterThanOrEqual, LessThan
+
+    from semcloak.sources.grid_source import GridReader
+
+    r = GridReader({"side": "8", "order": "hilbert", "parts": "2"})
+    assert list(r.pushFilters([GreaterThanOrEqual(("h",), 10), LessThan(("h",), 20), LessThan(("gx",), 2)])) == [LessThan(("gx",), 2)]
+    assert [x[0] for p in r.partitions() for x in r.read(p)] == list(range(10, 20))
+
+
+def test_scratch_tables_of_an_application_can_be_released(spark):
+    import os
+
+    from semcloak import runtime
+
+    path = runtime.write_table(spark.range(3), "x")
+    assert os.path.isdir(path)
+    runtime.release(spark)
+    assert not os.path.isdir(path)
+
+
+def test_join_hints_reach_the_plan(spark):
+    from semcloak import registry
+
+    q = registry.queries()
+    assert "SortMergeJoin" in plan(q["op_join_merge"](spark, SF)) and "ShuffledHashJoin" in plan(q["op_join_shuffle_hash"](spark, SF))
+
+
 def test_measures(spark):
     m = one_map(spark, SF2)
     r = ms.curve_measures(m).first()
