@@ -142,6 +142,13 @@ def _named(query: Query) -> set[str]:
     return {query} if isinstance(query, str) else set().union(*(_named(q) for q in query[1]))
 
 
+def _indexed(query: Query) -> Query:
+    """The query without the trigrams that the index does not hold (those beyond ASCII): they ask for nothing."""
+    if query is True or isinstance(query, str):
+        return query if query is True or query.isascii() else True
+    return _join(query[0], [_indexed(q) for q in query[1]])
+
+
 def _rows(query: Query, postings: dict[str, np.ndarray], n: int) -> np.ndarray:
     """Mask of the rows that satisfy a query."""
     if query is True:
@@ -158,9 +165,8 @@ class Scanner:
     def __init__(self, rules: tuple[Rule, ...] = RULES):
         self.rules = rules
         self.compiled = [re.compile(r.pattern) for r in rules]
-        self.queries = [trigram_query(r.pattern) for r in rules]
+        self.queries = [_indexed(trigram_query(r.pattern)) for r in rules]
         names = sorted(set().union(*(_named(q) for q in self.queries)))
-        names = [t for t in names if t.isascii()]
         self.names = names
         self.code_of = np.zeros(1 << 24, np.uint8 if len(names) < 255 else np.uint16)
         for k, t in enumerate(names):

@@ -107,6 +107,17 @@ def test_secret_index_loses_no_match():
                 assert found[k].tolist() == [0], (text, sc.rules[k].kind)
 
 
+def test_rules_beyond_ascii_lose_no_match():
+    from dataclasses import replace
+
+    rule = replace(si.RULES[0], pattern="clé=[a-z]+|motdépasse")
+    sc = si.Scanner((rule,))
+    for text, hit in (("la clé=abc", True), ("motdépasse", True), ("nothing", False)):
+        raw = np.frombuffer(text.encode(), np.uint8)
+        assert not hit or sc.candidates(raw, np.array([0, len(raw)]))[0].tolist() == [0]
+    assert si._indexed(si.trigram_query("abcdé")) == ("and", frozenset({"abc", "bcd"}))
+
+
 def test_trigram_queries():
     assert si.trigram_query("abcd") == ("and", frozenset({"abc", "bcd"}))
     assert si.trigram_query("[0-9]+") is True
