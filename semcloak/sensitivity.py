@@ -10,6 +10,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+#: Types that are broadcast at most.
+MOST_TYPES = 10_000
+
 
 def region_mass(cells: DataFrame, region_cells: DataFrame) -> DataFrame:
     """(region_id, mass) of regions given as (region_id, gx, gy)."""
@@ -26,7 +29,8 @@ def sensitivity(region_cells: DataFrame, cells: DataFrame, types: DataFrame | No
     at = region_cells.join(cells.select("gx", "gy", "mass", "ftype"), ["gx", "gy"], "left").withColumn("mass", F.coalesce("mass", F.lit(0).cast("long")))
     by_type = at.groupBy("region_id", "ftype").agg(F.sum("mass").alias("m"))
     total = by_type.groupBy("region_id").agg(F.sum("m").alias("mass"))
-    every = total.crossJoin(F.broadcast(types))  # regions x the fixed list of types
+    # regions x types: a row is due for each pair; the list of types is sent only if it is short
+    every = total.crossJoin(F.broadcast(types) if types.count() <= MOST_TYPES else types)
     s = every.join(by_type, ["region_id", "ftype"], "left").select("region_id", "ftype", F.coalesce("m", F.lit(0).cast("long")).alias("sens_mass"), "mass")
     return s.withColumn("psens", psens(F.col("sens_mass"), F.col("mass")))
 
