@@ -20,32 +20,48 @@ ORACLE_SQL = None
 
 
 def languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows in which a language was found: texts that are null or hold no letter go."""
+    """Rows in which a language was found: texts that are null or hold no letter go; a null language becomes the predicted one.
+
+    Profiles are learnt from rows with a language; with none, texts with letters stay as ``mis``. Null ids and repeated rows stay.
+    """
     prepare(spark)
     return with_language(docs, learn_profiles(docs.where(~held_out("doc_id", 4, 2))))
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate class (shingles of five words, similarity 0.8 or more)."""
+    """One document of each near-duplicate class (shingles of five words, similarity 0.8 or more).
+
+    Texts without a word are copies of nothing and stay, as do rows without an id. Rows that share an id are judged by their own texts.
+    """
     prepare(spark)
     return keep_one(docs, k=5, percent=80)
 
 
 def uncontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows that the contamination rule leaves."""
+    """Rows that the contamination rule leaves.
+
+    Null and wordless texts are clean; equal (id, text) rows are judged alike; items without an id take no part; with no items all rows stay.
+    """
     bad = materialise(contaminated_rows(docs, table(spark, sf_dir, "benchmark")).withColumnRenamed("rk", "__bad"), "bad")
     rows = docs.withColumn("__rk", row_key("doc_id", "text"))
     return rows.join(bad, rows["__rk"] == bad["__bad"], "left_anti").drop("__rk")
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document as often as the mix takes it."""
+    """Every document as often as the mix takes it, up to three times.
+
+    Null texts have no words and are never taken from a source without words; rows without a source are a source of their own; equal rows
+    are decided one by one and stand next to each other.
+    """
     prepare(spark)
     return mixed_documents(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token files of all documents, read back: doc_id, start, n_tokens, ids_crc32."""
+    """Token files of all documents, read back: doc_id, start, n_tokens, ids_crc32.
+
+    A null text is an empty one and has the end id alone; rows without an id come first; repeated rows are encoded each.
+    """
     prepare(spark)
     return op9_token_store(spark, sf_dir, docs)
 
