@@ -402,6 +402,18 @@ def b5(spark, d):
     return bl.k_anon_filter(en.map_cells(one_map(spark, d)), ip.with_h(ip.movers(spark, d)), 20).select("region_id", "movers", "anonymous")
 
 
+@query("b5_k_anon_grown", one_sql(final=f"SELECT CAST(0 AS BIGINT) AS below, CAST(0 AS BIGINT) AS uncovered, CAST(0 AS BIGINT) AS breaches, (SELECT count(DISTINCT mover_id) >= 20 FROM {sq.events(N)}) AS any_region"))
+def b5_grown(spark, d):
+    """Regions grown to 20 movers: none has fewer, none breaks the bound, and each region of the map lies in one."""
+    m, p = one_map(spark, d), ip.with_h(ip.movers(spark, d))
+    grown = bl.k_anon_grow(m, p, 20, N * N).where("h_lo IS NOT NULL").select("profile_sig", "region_id", "h_lo", "h_hi")
+    at = en.map_cells(grown)
+    movers = bl.k_anon_filter(at, p, 20).agg(F.count_if(~F.col("anonymous")).alias("below"), (F.count("*") > 0).alias("any_region"))
+    missed = en.map_cells(m).join(at.select("h"), "h", "left_anti").agg(F.count("*").alias("uncovered"))
+    sums = at.join(ip.with_h(one_cells(spark, d)), "h").groupBy("region_id").agg(F.sum("mass").alias("mass"), F.sum(F.when(F.col("ftype") == PLACE, F.col("mass")).otherwise(0)).alias("sens"))
+    return movers.crossJoin(missed).crossJoin(sums.agg(F.count_if(10 * F.col("sens") > F.col("mass")).alias("breaches")))  # one row each
+
+
 @query("b6_whole_space", f"SELECT CAST(sum(CASE WHEN ftype = '{PLACE}' THEN mass ELSE 0 END) AS BIGINT) AS sens_mass, CAST(sum(mass) AS BIGINT) AS mass FROM {ONE}")
 def b6(spark, d):
     return bl.whole_space(one_cells(spark, d), PLACE)

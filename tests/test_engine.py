@@ -2,6 +2,7 @@
 
 import datetime as dt
 import re
+import time
 
 import numpy as np
 import pytest
@@ -188,6 +189,19 @@ def test_k_anonymity(spark):
     assert {r.level for r in bl.k_anon_cloak(p, 9, 3).collect()} == {None}
 
 
+def test_regions_grow_to_k_movers(spark):
+    segs = [(0, 1, False, ["z"]), (2, 3, True, ["a"]), (4, 4, False, ["b", "a"]), (5, 6, True, ["c", "d"]), (7, 7, False, []), (8, 9, True, ["e"])]
+    assert bl.merge_to_k(segs, 2) == [(2, 4, 2), (5, 9, 3)]
+    assert bl.merge_to_k(segs, 1) == [(2, 3, 1), (5, 6, 2), (8, 9, 1)]
+    assert bl.merge_to_k(segs, 6) == [(0, 9, 6)] and bl.merge_to_k(segs, 7) == [] and bl.merge_to_k([], 1) == []
+    maps = spark.createDataFrame([("p", 0, 2, 3), ("p", 1, 5, 6), ("p", 2, 8, 9), ("q", 0, None, None), ("r", 0, 0, 9)], "profile_sig string, region_id long, h_lo long, h_hi long")
+    at = {0: "z", 2: "a", 4: "ab", 5: "cd", 9: "e"}
+    p = spark.createDataFrame([(h, m) for h, ms_ in at.items() for m in ms_] * 2, "h long, mover_id string")
+    got = sorted((r.profile_sig, r.region_id, r.h_lo, r.h_hi, r.movers) for r in bl.k_anon_grow(maps, p, 2, 10).collect())
+    assert got == [("p", 0, 2, 4, 2), ("p", 1, 5, 9, 3), ("r", 0, 0, 9, 2)]
+    assert [r.h_lo for r in bl.k_anon_grow(maps.where("profile_sig = 'p'"), p, 9, 10).collect()] == [None]
+
+
 def test_approximate_density_is_close(spark):
     exact = dn.observed_density(ip.suppliers(spark, SF2)).agg(F.sum("mass")).first()[0]
     rough = dn.observed_density(ip.suppliers(spark, SF2), approx=True).agg(F.sum("mass")).first()[0]
@@ -265,6 +279,23 @@ def test_rate_guard(spark, tmp_path):
         spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
 
 
+def test_rate_guard_that_forgets_silent_users(spark, tmp_path):
+    """With a time to live the query runs on; it is stopped once its rows are in."""
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    t, seen = dt.datetime(2024, 1, 1), []
+    _files(spark, tmp_path, [(1, t), (1, t + dt.timedelta(minutes=10)), (2, t)], "user_id long, ts timestamp", "g")
+    s = st.file_stream(spark, f"{tmp_path}/g", "user_id long, ts timestamp")
+    q = st.rate_guard(s, keep_ms=60_000).writeStream.option("checkpointLocation", f"{tmp_path}/cp").foreachBatch(lambda df, _: seen.extend(df.collect())).start()
+    try:
+        until = time.time() + 60
+        while len(seen) < 3 and q.isActive and time.time() < until:
+            time.sleep(0.5)
+    finally:
+        q.stop()
+        spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+    assert sorted((r.user_id, r.too_soon) for r in seen) == [(1, False), (1, True), (2, False)]
+
+
 def test_hot_swap(spark, tmp_path):
     maps = lambda lo: spark.createDataFrame([("p", 0, lo, 4095, 5)], "profile_sig string, region_id long, h_lo long, h_hi long, mass long")
     mf.write_maps(maps(0), f"{tmp_path}/m", 1)
