@@ -366,3 +366,16 @@ def test_winnowing_with_one_passage_in_all_items_and_texts(spark):
         assert (some[i].n_words, some[i].n_hit, some[i]["items"]) == (n, hit, ids), i
     assert some[7000].n_hit == 20000 and some[7000]["items"] == ["2000"]
     assert some[5].n_hit == 0 and len(some[3]["items"]) >= 350
+
+
+def test_licenses_of_several_levels_and_several_files(spark):
+    mit, apache, gpl = "Released under the MIT License.", "Licensed under the Apache License, Version 2.0.", "Licensed under the GNU General Public License, version 2."
+    rows = [
+        (1, mit, "a/LICENSE"), (2, "code", "a/b/c/d/x"), (3, apache, "a/b/c/LICENSE"), (4, "code", "a/b/c/y"), (5, "code", "a/b/z"), (6, "code", "ab/x"), (7, "code", "a"),
+        (8, gpl, "m/L1"), (9, mit, "m/L2"), (10, mit, "m/L3"), (11, "code", "m/n/x"), (12, gpl, "t/L1"), (13, apache, "t/L2"), (14, None, "t/x"), (15, "code", "t//u"), (16, "", "/root"),
+    ]
+    docs = spark.createDataFrame(rows + [(100 + k, f"v{k} words that are plain", None) for k in range(30)], "doc_id long, text string, where_ string").repartition(4)
+    got = {r.id: (r.license, r.origin) for r in lc.scan_licenses(docs, F.col("where_")).collect()}
+    assert [got[k][0] for k in (2, 4, 5, 6, 7)] == ["Apache-2.0", "Apache-2.0", "MIT", None, None]  # the nearest ancestor's, not a name's prefix
+    assert got[11] == ("MIT", "inherited") and got[8] == ("GPL-2.0", "own")  # the most frequent of a directory
+    assert got[14] == got[15] == ("Apache-2.0", "inherited") and got[16] == (None, "none")  # ties by name
