@@ -286,12 +286,15 @@ def cg_blocks_cases(spark, d):
     return reduce(lambda a, b: a.unionByName(b), runs)
 
 
+# other orders of the cells: bits interleaved, those of gx at even places as is usual, and row after row
+_ORDERS = {"zorder": " + ".join(f"((gx >> {k}) & 1) * {1 << 2 * k} + ((gy >> {k}) & 1) * {2 << 2 * k}" for k in range(6)), "rowmajor": f"gy * {N} + gx"}
+
 for _name in ("zorder", "rowmajor"):
 
     def _other(spark, d, curve=_name):
         return told(one_map(spark, d, curve=curve), PLACE)
 
-    query(f"cg_{_name}")(_other)
+    query(f"cg_{_name}", sq.curve_map(f"(SELECT *, CAST({_ORDERS[_name]} AS BIGINT) AS h FROM {ONE})", TENTH, END, sq.regions(PLACE)))(_other)
 
 
 # ---------------------------------------------------------------- profiles and enforcement

@@ -16,7 +16,7 @@ from semcloak.plans import sqltext as sq
 from semcloak.plans.catalog import query
 from semcloak.plans.model import ONE, PERSONAL, personal
 from semcloak.plans.workloads import ascii_rows
-from semcloak.plans.maps import PERSONAL_MAPS, one_map, one_sql, personal_maps, positions_h, rect_map
+from semcloak.plans.maps import PERSONAL_MAPS, one_map, one_sql, personal_maps, positions_h, rect_map, rect_sql
 from semcloak.runtime import shared_dir
 from semcloak.sources import grid_source, tables
 from semcloak.sources.maps import pack_curve, pack_rect
@@ -30,7 +30,7 @@ def e9(spark, d):
     return pack_curve(one_map(spark, d)).select(F.length("packed").cast("long").alias("bytes"), F.hex("packed").alias("packed"))
 
 
-@query("e9_packed_rect")
+@query("e9_packed_rect", rect_sql(columns="CAST(16 * count(*) AS BIGINT) AS bytes, string_agg(printf('%08X%08X%08X%08X', x0, y0, x1, y1), '' ORDER BY x0, y0, x1, y1) AS packed"))
 def e9_rect(spark, d):
     return pack_rect(rect_map(spark, d)).select(F.length("packed").cast("long").alias("bytes"), F.hex("packed").alias("packed"))
 

@@ -300,7 +300,7 @@ def w13(spark, d):
     return ms.posterior(region, cells, "hospital").withColumn("psens", psens(F.col("sens_mass"), F.col("mass")))
 
 
-@query("w16")
+@query("w16", " UNION ALL ".join(f"SELECT {k} AS depth, * FROM ({rect_sql('lineitem', 8, [(PLACE, 1, 5)], depth=k, columns=RECT_MEASURES)})" for k in (0, 1, 2)))
 def w16(spark, d):
     """Whole places against parts of them: subdivision depth 0, 1, 2."""
     return _union([ms.rect_measures(rect_map(spark, d, "lineitem", 8, [(PLACE, 1, 5)], depth=k)).select(F.lit(k).alias("depth"), "regions", "cells", "avg_cells", "map_bytes", "status") for k in (0, 1, 2)])
