@@ -354,6 +354,12 @@ def e6(spark, d):
     return en.enforce_rect(ip.requests(spark, d).withColumn("profile_sig", F.lit("p")), maps).select("request_id", "kind", "region_id")
 
 
+@query("e6_enforce_rect_map", f"SELECT o.request_id, CASE WHEN r.region_id IS NULL THEN 'exact' ELSE 'region' END AS kind, r.region_id FROM {sq.orders(N)} o LEFT JOIN ({rect_sql('lineitem', depth=1)}) r ON gx BETWEEN x0 AND x1 AND gy BETWEEN y0 AND y1")
+def e6_map(spark, d):
+    """Requests against a grown map of quadrants."""
+    return en.enforce_rect(ip.requests(spark, d).withColumn("profile_sig", F.lit("p")), rect_map(spark, d, "lineitem", depth=1)).select("request_id", "kind", "region_id")
+
+
 @query("e8_position_independence", "SELECT TRUE AS independent, count(*) AS regions FROM (" + one_sql(final="SELECT * FROM m") + ")")
 def e8(spark, d):
     maps = one_map(spark, d)
@@ -462,6 +468,16 @@ def c4(spark, d):
     return ms.curve_measures(one_map(spark, d)).select("map_bytes")
 
 
+_RECT_MEASURES = "CAST(count(x0) AS BIGINT) AS regions, CAST(sum((x1 - x0 + 1) * (y1 - y0 + 1)) AS BIGINT) AS cells, CAST(sum((x1 - x0 + 1) * (y1 - y0 + 1)) AS DOUBLE) / count(x0) AS avg_cells, CAST(16 * count(x0) AS BIGINT) AS map_bytes, max(status) AS status"
+
+for _depth, _name in ((0, "rg"), (1, "qg")):
+
+    def _rect_measures(spark, d, depth=_depth):
+        return ms.rect_measures(rect_map(spark, d, depth=depth)).select("regions", "cells", "avg_cells", "map_bytes", "status")
+
+    query(f"c1_c2_c4_{_name}", rect_sql(depth=_depth, columns=_RECT_MEASURES))(_rect_measures)
+
+
 @query("c6_degeneration_cg", PERSONAL_MAPS + "SELECT status, count(*) AS profiles FROM status GROUP BY 1")
 def c6(spark, d):
     return personal_maps(spark, d)[1].select("profile_sig", "status").distinct().groupBy("status").agg(F.count("*").alias("profiles"))
