@@ -165,19 +165,25 @@ def split(rects: list[Rect], depth: int) -> list[Rect]:
 
 
 def merge_touching_inputs(inputs: list[Rect]) -> list[Rect]:
-    """Inputs that overlap (bounding boxes of arbitrary shapes) become their common box, at the first one's place."""
-    out = list(inputs)
-    k = 0
-    while k < len(out):
-        a = out[k]
-        met = [j for j in range(len(out)) if j != k and a[0] <= out[j][2] and out[j][0] <= a[2] and a[1] <= out[j][3] and out[j][1] <= a[3]]
-        if met:
-            first = min([k, *met])
-            for j in met:
-                a = _hull(a, out[j])
-            out[first] = a
-            out = [r for j, r in enumerate(out) if j == first or j not in {k, *met}]
-            k = 0
-        else:
-            k += 1
-    return out
+    """Inputs that overlap (bounding boxes of arbitrary shapes) become their common box, at the first one's place.
+
+    Rounds over whole groups: boxes that overlap, directly or through others, are united at once, until no two boxes overlap.
+    """
+    boxes = np.array(inputs, np.int64).reshape(-1, 4)
+    while True:
+        n = len(boxes)
+        group = np.arange(n)
+        for i in range(0, n, 512):
+            a = boxes[i : i + 512, None]
+            meets = (a[..., 0] <= boxes[:, 2]) & (boxes[:, 0] <= a[..., 2]) & (a[..., 1] <= boxes[:, 3]) & (boxes[:, 1] <= a[..., 3])
+            for x in np.flatnonzero(meets.sum(1) > 1):
+                of = group[meets[x]]
+                if (of != of[0]).any():
+                    group[np.isin(group, of)] = of.min()
+        names, at = np.unique(group, return_inverse=True)
+        if len(names) == n:
+            return [tuple(r) for r in boxes.tolist()]
+        low, high = np.full((len(names), 2), np.iinfo(np.int64).max), np.full((len(names), 2), np.iinfo(np.int64).min)
+        np.minimum.at(low, at, boxes[:, :2])
+        np.maximum.at(high, at, boxes[:, 2:])
+        boxes = np.concatenate([low, high], axis=1)

@@ -314,3 +314,30 @@ def test_golden_walk(spark):
         sizes = [b - a + 1 for a, b in found]
         assert (len(found) + (left >= 0), len(found), max(sizes)) == (opened, closed, longest)
         assert math.isclose(np.mean(sizes), mean, abs_tol=1e-4)
+
+
+def test_touching_inputs_against_a_plain_form():
+    import random
+
+    from semcloak.kernels import rect_growth as rk
+
+    rng = random.Random(3)
+    for n in (0, 1, 2, 12, 40):
+        for size in (2, 6, 15):
+            boxes = [(x, y, x + rng.randrange(size), y + rng.randrange(size)) for x, y in ((rng.randrange(60), rng.randrange(60)) for _ in range(n))]
+            want = list(boxes)
+            again = True
+            while again:
+                again = False
+                for i in range(len(want)):
+                    for j in range(i + 1, len(want)):
+                        a, b = want[i], want[j]
+                        if a[0] <= b[2] and b[0] <= a[2] and a[1] <= b[3] and b[1] <= a[3]:
+                            want[i] = (min(a[0], b[0]), min(a[1], b[1]), max(a[2], b[2]), max(a[3], b[3]))
+                            del want[j]
+                            again = True
+                            break
+                    if again:
+                        break
+            assert rk.merge_touching_inputs(boxes) == want
+    assert rk.split([(0, 0, 4, 3), (5, 5, 5, 5), (7, 0, 7, 2)], 1) == [(0, 0, 2, 1), (3, 0, 4, 1), (0, 2, 2, 3), (3, 2, 4, 3), (5, 5, 5, 5), (7, 0, 7, 1), (7, 2, 7, 2)]
