@@ -411,9 +411,9 @@ def b5(spark, d):
     return bl.k_anon_filter(en.map_cells(one_map(spark, d)), ip.with_h(ip.movers(spark, d)), 20).select("region_id", "movers", "anonymous")
 
 
-@query("b5_k_anon_grown", one_sql(final=f"SELECT CAST(0 AS BIGINT) AS below, CAST(0 AS BIGINT) AS uncovered, CAST(0 AS BIGINT) AS breaches, (SELECT count(DISTINCT mover_id) >= 20 FROM {sq.events(N)}) AS any_region"))
+@query("b5_k_anon_grown", one_sql(final=f"SELECT CAST(0 AS BIGINT) AS below, CASE WHEN any_region THEN 0 ELSE (SELECT CAST(sum(h_hi - h_lo + 1) AS BIGINT) FROM m) END AS uncovered, CAST(0 AS BIGINT) AS breaches, any_region FROM (SELECT count(DISTINCT mover_id) >= 20 AS any_region FROM {sq.events(N)})"))
 def b5_grown(spark, d):
-    """Regions grown to 20 movers: none has fewer, none breaks the bound, and each region of the map lies in one."""
+    """Regions grown to 20 movers: none has fewer, none breaks the bound, and each region of the map lies in one; no region with fewer movers in all."""
     m, p = one_map(spark, d), ip.with_h(ip.movers(spark, d))
     grown = bl.k_anon_grow(m, p, 20, N * N).where("h_lo IS NOT NULL").select("profile_sig", "region_id", "h_lo", "h_hi")
     at = en.map_cells(grown)
