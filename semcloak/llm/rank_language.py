@@ -5,7 +5,8 @@ letter turned into one blank, blanks only at an n-gram's ends). A language's pro
 n-grams over all training rows, in order; a text's profile its TEXT_PROFILE most frequent ones. The distance is the
 sum of rank differences, with the greatest possible difference for an n-gram the language lacks.
 
-Learning reads text and language of the rows that ``is_training`` names; prediction reads text alone.
+Learning reads text and language of the rows that ``is_training`` names; prediction reads text alone. Texts are counted whole, a long
+one in pieces, so that a task's memory is bounded beside the text itself and its distinct n-grams.
 
 Cases: null texts and texts without a letter are ``und`` with score 0; ties go to the language that sorts first;
 rows with a null language teach nothing; with no training row at all everything is ``und``; repeated rows count as
@@ -14,6 +15,7 @@ often as they occur; null ids stay; extra columns are ignored.
 
 from __future__ import annotations
 
+import codecs
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,6 +32,10 @@ PROFILE = 400
 TEXT_PROFILE = 300
 #: Bytes of text that are worked on at a time: the n-grams of a chunk take some 150 times its bytes.
 CHUNK = 500_000
+#: Distinct n-grams that a learning task holds before it passes their counts on.
+HELD = 1 << 20
+#: Groups of n-grams of a language whose most frequent ones are found apart first.
+GROUPS = 8
 _U = np.uint64
 
 _LETTER = np.full(256, 32, np.uint8)
@@ -47,20 +53,23 @@ def letters(raw: np.ndarray) -> np.ndarray:
     return b
 
 
-def ngrams(b: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(code, row) of all n-grams; ``row``: the row of each byte. A row begins and ends with a blank."""
+def ngrams(b: np.ndarray, row: np.ndarray, starts: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(code, row) of all n-grams, or of those that begin in the first ``starts`` bytes; ``row``: the row of each byte.
+
+    A row begins and ends with a blank."""
     blank = b == 32
     x = b.astype(np.uint32)
-    codes, rows = [x[~blank]], [row[~blank]]
+    keep = ~blank[:starts]
+    codes, rows = [x[:starts][keep]], [row[:starts][keep]]
     if len(b) > 1:
         same = row[:-1] == row[1:]
-        keep = same & ~(blank[:-1] & blank[1:])
-        codes.append(((x[:-1] << 8) | x[1:])[keep])
-        rows.append(row[:-1][keep])
+        keep = (same & ~(blank[:-1] & blank[1:]))[:starts]
+        codes.append(((x[:-1] << 8) | x[1:])[:starts][keep])
+        rows.append(row[:-1][:starts][keep])
     if len(b) > 2:
-        keep = same[:-1] & same[1:] & ~blank[1:-1]
-        codes.append(((x[:-2] << 16) | (x[1:-1] << 8) | x[2:])[keep])
-        rows.append(row[:-2][keep])
+        keep = (same[:-1] & same[1:] & ~blank[1:-1])[:starts]
+        codes.append(((x[:-2] << 16) | (x[1:-1] << 8) | x[2:])[:starts][keep])
+        rows.append(row[:-2][:starts][keep])
     return np.concatenate(codes), np.concatenate(rows)
 
 
@@ -75,30 +84,63 @@ def _padded(buf: np.ndarray, bounds: np.ndarray, i: int, j: int) -> tuple[np.nda
     return out, row
 
 
+def _counted(codes: np.ndarray, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys (of << 24 | code) in order, and how often each occurs."""
+    key = np.sort((of.astype(_U) << _U(24)) | codes.astype(_U))
+    cut = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
+    return key[cut], np.diff(np.append(cut, len(key)))
+
+
+def _added(some: tuple[np.ndarray, np.ndarray], more: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Keys and counts of both."""
+    key, at = np.unique(np.concatenate([some[0], more[0]]), return_inverse=True)
+    return key, np.bincount(at, np.concatenate([some[1], more[1]]), len(key)).astype(np.int64)
+
+
+def _stretch(raw: np.ndarray, s: int, e: int) -> np.ndarray:
+    """Bytes s to e of a row's letters between two blanks; a letter's lead byte before s is seen."""
+    first = max(s - 1, 0)
+    seen = max(first - 1, 0)
+    blank = np.full(1, 32, np.uint8)
+    return np.concatenate([blank[: s == 0], letters(raw[seen : min(e - 1, len(raw))])[first - seen :], blank[: e >= len(raw) + 2]])
+
+
+def gram_counts(buf: np.ndarray, bounds: np.ndarray, i: int, j: int, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct n-grams of rows i to j as keys (``of`` its row << 24 | code), and how often each occurs."""
+    size = int(bounds[j] - bounds[i])
+    if j - i > 1 or size <= CHUNK:
+        codes, rows = ngrams(*_padded(buf, bounds, i, j))
+        return _counted(codes, of[rows])
+    raw, got = buf[int(bounds[i]) : int(bounds[j])], (np.zeros(0, _U), np.zeros(0, np.int64))
+    for s in range(0, size + 2, CHUNK):
+        b = _stretch(raw, s, min(s + CHUNK + 2, size + 2))
+        codes, rows = ngrams(b, np.zeros(len(b), np.int64), CHUNK)
+        got = _added(got, _counted(codes, of[rows]))
+    return got
+
+
 def _learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: dict[str, tuple[np.ndarray, np.ndarray]] = {}
     schema = pa.schema([("lang", pa.string()), ("gram", pa.int64()), ("n", pa.int64())])
+
+    def passed() -> Iterator[pa.RecordBatch]:
+        for name, (g, c) in held.items():
+            yield bs.to_batches(schema, {"lang": [name] * len(g), "gram": g.astype(np.int64), "n": c})
+        held.clear()
+
     for batch in batches:
         buf, bounds, _ = bs.text_buffers(batch.column("text"))
         langs = np.array(batch.column("lang").to_pylist(), object)
         for i, j in bs.row_chunks(bounds, CHUNK):
-            codes, rows = ngrams(*_padded(buf, bounds, i, j))
             names, of = np.unique(langs[i:j].astype(str), return_inverse=True)
-            key = np.sort((of[rows].astype(_U) << _U(24)) | codes.astype(_U))
-            cut = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
-            n = np.diff(np.append(cut, len(key)))
-            key = key[cut]
+            key, n = gram_counts(buf, bounds, i, j, of)
             for k, name in enumerate(names):
                 mine = (key >> _U(24)) == _U(k)
-                g, c = key[mine] & _U(0xFFFFFF), n[mine]
-                if name in held:
-                    old_g, old_c = held[name]
-                    u, at = np.unique(np.concatenate([old_g, g]), return_inverse=True)
-                    held[name] = u, np.bincount(at, np.concatenate([old_c, c]), len(u)).astype(np.int64)
-                else:
-                    held[name] = g, c
-    for name, (g, c) in held.items():
-        yield bs.to_batches(schema, {"lang": [name] * len(g), "gram": g.astype(np.int64), "n": c})
+                more = key[mine] & _U(0xFFFFFF), n[mine]
+                held[name] = _added(held[name], more) if name in held else more
+            if sum(len(g) for g, _ in held.values()) > HELD:
+                yield from passed()
+    yield from passed()
     bs.give_back()
 
 
@@ -116,10 +158,10 @@ class Profiles:
 
     def distances(self, codes: np.ndarray, rows: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         """Distance of each row to each language, and the greatest possible distance of each row."""
-        key = np.sort((rows.astype(_U) << _U(24)) | codes.astype(_U))
-        cut = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
-        times = np.diff(np.append(cut, len(key)))
-        key = key[cut]
+        return self.distances_of(*_counted(codes, rows), n)
+
+    def distances_of(self, key: np.ndarray, times: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """The same from distinct n-grams (row << 24 | code) and how often each occurs."""
         row, gram = (key >> _U(24)).astype(np.int64), (key & _U(0xFFFFFF)).astype(np.int64)
         order = np.lexsort((gram, -times, row))
         row, gram = row[order], gram[order]
@@ -135,24 +177,24 @@ class Profiles:
         return out, PROFILE * np.bincount(row, minlength=n).astype(float)
 
 
-def _has_letter(raw: bytes) -> bool:
-    return any(c.isalpha() for c in raw.decode("utf-8", "replace"))
+def _has_letter(raw: np.ndarray) -> bool:
+    read = codecs.getincrementaldecoder("utf-8")("replace").decode
+    return any(c.isalpha() for s in range(0, len(raw), CHUNK) for c in read(raw[s : s + CHUNK].tobytes()))
 
 
 def _judge(prof: Profiles | None, buf: np.ndarray, bounds: np.ndarray, nulls: np.ndarray, i: int, j: int, unknown: str = "und") -> tuple[np.ndarray, np.ndarray]:
     """Language and score of rows i to j; ``unknown`` names texts with letters where no language was learnt."""
-    b, row = _padded(buf, bounds, i, j)
-    some = (b != 32).astype(np.int64)
-    ascii_letters = np.bincount(row, some * (b < 128), j - i) > 0
-    other = np.bincount(row, some * (b >= 128), j - i) > 0
+    key, times = gram_counts(buf, bounds, i, j, np.arange(j - i))
+    row, code = (key >> _U(24)).astype(np.int64), key & _U(0xFFFFFF)
+    ascii_letters = np.bincount(row[code < 128], minlength=j - i) > 0
+    other = np.bincount(row[(code >= 128) & (code < 256)], minlength=j - i) > 0
     ok = ascii_letters & ~nulls[i:j]
     for r in np.flatnonzero(other & ~ascii_letters & ~nulls[i:j]):
-        ok[r] = _has_letter(buf[int(bounds[i + r]) : int(bounds[i + r + 1])].tobytes())
+        ok[r] = _has_letter(buf[int(bounds[i + r]) : int(bounds[i + r + 1])])
     names, score = np.full(j - i, "und", object), np.zeros(j - i)
     names[ok] = unknown
     if prof and ok.any():
-        codes, of = ngrams(b, row)
-        d, most = prof.distances(codes, of, j - i)
+        d, most = prof.distances_of(key, times, j - i)
         names[ok] = np.array(prof.langs, object)[d.argmin(1)[ok]]
         score[ok] = np.clip(1 - d.min(1)[ok] / np.maximum(most[ok], 1), 0, 1)
     return names, score
@@ -196,8 +238,12 @@ def learn_profiles(training: DataFrame, text_col: str = "text", lang_col: str =
     """(language, n-gram, rank) rows, PROFILE for each language at most, from all rows of ``training``."""
     rows = training.select(F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang")).where("text IS NOT NULL AND lang IS NOT NULL")
     counts = rows.mapInArrow(_learn, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
-    return [(r.lang, r.gram, r["rank"] - 1) for r in counts.withColumn("rank", rank).where(F.col("rank") <= PROFILE).select("lang", "gram", "rank").collect()]
+    # the most frequent of each group first, so that one task of a language sees GROUPS * PROFILE n-grams at most
+    counts = counts.withColumn("part", F.pmod("gram", F.lit(GROUPS)))
+    for keys in (("lang", "part"), ("lang",)):
+        rank = F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("n"), "gram"))
+        counts = counts.withColumn("rank", rank).where(F.col("rank") <= PROFILE)
+    return [(r.lang, r.gram, r["rank"] - 1) for r in counts.select("lang", "gram", "rank").collect()]
 
 
 def identify(docs: DataFrame, profiles: list[tuple[str, int, int]], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

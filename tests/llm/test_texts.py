@@ -4,11 +4,14 @@ import hashlib
 import random
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+from semcloak.llm import bytescan as bs
 from semcloak.llm import license_cosine as lc
 from semcloak.llm import rank_language as rl
 from semcloak.llm import secret_index as si
@@ -379,3 +382,57 @@ def test_licenses_of_several_levels_and_several_files(spark):
     assert [got[k][0] for k in (2, 4, 5, 6, 7)] == ["Apache-2.0", "Apache-2.0", "MIT", None, None]  # the nearest ancestor's, not a name's prefix
     assert got[11] == ("MIT", "inherited") and got[8] == ("GPL-2.0", "own")  # the most frequent of a directory
     assert got[14] == got[15] == ("Apache-2.0", "inherited") and got[16] == (None, "none")  # ties by name
+
+
+def plain_grams(text: str) -> Counter:
+    raw = bytearray()
+    data = text.encode()
+    for k, c in enumerate(data):
+        upper = c >= 0x80 and k and data[k - 1] == 0xC3 and c <= 0x9E and c != 0x97
+        raw += bytes([c + 0x20 if upper or 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32])
+    raw = b" " + bytes(raw) + b" "
+    grams = Counter()
+    for k in range(len(raw)):
+        for m in (1, 2, 3):
+            g = raw[k : k + m]
+            # blanks stand only at an n-gram's ends, and never alone
+            if len(g) == m and g.strip(b" ") and b" " not in g[1:-1]:
+                grams[int.from_bytes(g, "big")] += 1
+    return grams
+
+
+def random_text(rng: random.Random, n: int) -> str:
+    return "".join(rng.choice("abcdeABÉé×ß日  \n.,1") for _ in range(n))
+
+
+@pytest.mark.parametrize("chunk", [1, 2, 3, 7, 64, 500_000])
+def test_ngrams_of_long_texts_counted_in_pieces(monkeypatch, chunk):
+    monkeypatch.setattr(rl, "CHUNK", chunk)
+    rng = random.Random(chunk)
+    for _ in range(40):
+        texts = [random_text(rng, rng.randint(0, 60)) for _ in range(4)]
+        buf, bounds, _ = bs.text_buffers(pa.array(texts))
+        found = Counter()
+        for i, j in bs.row_chunks(bounds, chunk):
+            key, n = rl.gram_counts(buf, bounds, i, j, np.arange(i, j))
+            found.update(dict(zip(key.tolist(), n.tolist(), strict=True)))
+        assert found == {(r << 24) | g: n for r, t in enumerate(texts) for g, n in plain_grams(t).items()}
+
+
+def test_language_against_a_plain_form(spark):
+    rng = random.Random(5)
+    train = [("".join(rng.choice(a) for _ in range(rng.randint(1, 400))), lang) for lang, a in (("p", "abcd é"), ("q", "abxyz É"), ("r", "日本a ")) for _ in range(12)]
+    docs = [(k, random_text(rng, rng.randint(0, 300))) for k in range(60)]
+    ranked = {}
+    for lang in "pqr":
+        total = sum((plain_grams(t) for t, x in train if x == lang), Counter())
+        ranked[lang] = {g: k for k, (g, _) in enumerate(sorted(total.items(), key=lambda e: (-e[1], e[0]))[: rl.PROFILE])}
+    prof = rl.learn_profiles(spark.createDataFrame(train, "text string, lang string").repartition(5))
+    assert sorted(prof) == sorted((lang, g, k) for lang, ranks in ranked.items() for g, k in ranks.items())
+    got = {r.id: (r.lang_pred, r.score) for r in rl.identify(spark.createDataFrame(docs, "doc_id long, text string"), prof).collect()}
+    for k, text in docs:
+        mine = [g for g, _ in sorted(plain_grams(text).items(), key=lambda e: (-e[1], e[0]))[: rl.TEXT_PROFILE]]
+        away = {x: sum(abs(ranks[g] - i) if g in ranks else rl.PROFILE for i, g in enumerate(mine)) for x, ranks in ranked.items()}
+        best = min("pqr", key=lambda x: (away[x], x))
+        want = (best, 1 - away[best] / (rl.PROFILE * len(mine))) if any(c.isalpha() for c in text) else ("und", 0.0)
+        assert got[k][0] == want[0] and abs(got[k][1] - max(0, want[1])) < 1e-12, text
