@@ -13,8 +13,11 @@ Symbols are laid out step by step over the lanes; every lane is a coder of its o
 of a segment share the segment's table. Decoding can begin at any checkpoint of any block, so blocks and spans within
 blocks decode in parallel. A writing task holds one segment's ids (SEGMENT_TOKENS, or one document if that has more).
 
-Cases: null and empty texts have the end id alone; repeated ids are ordered by text; null ids come first;
-an empty table writes no block; extra columns are ignored.
+Parts are ranges of id, then of a text's first PLACE characters, its hash and the partition it comes from, so that rows that share an id,
+or are copies of one row, need not stand in one part.
+
+Cases: null and empty texts have the end id alone; repeated ids are ordered by the text's first PLACE characters, then by a hash of the
+text; null ids come first; an empty table writes no block; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -39,6 +42,8 @@ LANES = 2048
 BLOCK_TOKENS = 1 << 18
 SEGMENT_TOKENS = 1 << 22
 CHECKPOINT_STEPS = 64
+#: Characters of a text that place it among rows of the same id.
+PLACE = 64
 _LOW = np.uint64(1 << 31)
 _U = np.uint64
 #: Words, and pieces of words, that a worker remembers.
@@ -298,7 +303,9 @@ def write_token_files(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", t
     """Write the token files and return their path in the shared folder. Every text is tokenized once."""
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = base.repartitionByRange(parts, "id").sortWithinPartitions("id", "text")
+    placed = base.select("id", "text", F.substring("text", 1, PLACE).alias("begin"), F.xxhash64("text").alias("h"), F.spark_partition_id().alias("of"))
+    # rows alike but for where they come from are equal, so their order among each other changes no result
+    ordered = placed.repartitionByRange(parts, "id", "begin", "h", "of").sortWithinPartitions("id", "begin", "h", "text").select("id", "text")
     return write_table(ordered.mapInArrow(_write_segments(tokenizer, end_id, lean), FILE_SCHEMA), "token_files")
 
 

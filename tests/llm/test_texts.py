@@ -436,3 +436,21 @@ def test_language_against_a_plain_form(spark):
         best = min("pqr", key=lambda x: (away[x], x))
         want = (best, 1 - away[best] / (rl.PROFILE * len(mine))) if any(c.isalpha() for c in text) else ("und", 0.0)
         assert got[k][0] == want[0] and abs(got[k][1] - max(0, want[1])) < 1e-12, text
+
+
+def test_tokens_of_a_hot_id(spark):
+    from semcloak import _tokenizer_assets
+
+    path = str(_tokenizer_assets.path("word_bpe_49k.json"))
+    long = "the same beginning of all texts " * 3
+    texts = [f"{k} {long}" for k in range(300)] + [f"{long}{k}" for k in range(300)] + ["one text"] * 400
+    docs = spark.createDataFrame([(7, t) for t in texts] + [(k, "another text") for k in range(7)], "doc_id long, text string")
+    seen = []
+    for n in (3, 5):
+        files = ts.write_token_files(docs.repartition(n), path)
+        assert spark.read.parquet(files).select("part").distinct().count() > 4  # of 8
+        rows = ts.read_token_files(spark, files).orderBy("start").collect()
+        assert len(rows) == 1007 and [r.id for r in rows] == sorted(r.id for r in rows)
+        assert all(a.start + a.n_tokens == b.start for a, b in zip(rows, rows[1:], strict=False))
+        seen.append([tuple(r) for r in rows])
+    assert seen[0] == seen[1]
