@@ -45,21 +45,27 @@ def word_count(text: str):
 def source_targets(sizes: DataFrame, cap: int = CAP) -> DataFrame:
     """(source, n, source_size, target): one row per source. Input (source, size).
 
-    Sources whose cap is below their share fill up first: in the order of cap / weight a source is full
-    exactly if its ratio does not exceed the level that the rest would then have.
+    The excess of sources that are full is shared again until no further one is. Sources may be many: their places in the order are counted
+    in ranges, and each round is one aggregate, so that only a number per range and a few sums come to the driver.
     """
-    per = materialise(sizes.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("source_size")), "sources")
-    order = Window.orderBy(F.col("source").asc_nulls_last())
-    w = per.withColumn("weight", (F.row_number().over(order) - 1) % 3 + 1).withColumn("most", (cap * F.col("source_size")).cast("double"))
-    by_ratio = Window.orderBy((F.col("most") / F.col("weight")), F.col("source").asc_nulls_last())
-    before = by_ratio.rowsBetween(Window.unboundedPreceding, -1)
-    every = Window.partitionBy()
-    w = w.withColumn("total", F.sum("source_size").over(every).cast("double")).withColumn("weights", F.sum("weight").over(every))
-    w = w.withColumn("level", (F.col("total") - F.coalesce(F.sum("most").over(before), F.lit(0.0))) / (F.col("weights") - F.coalesce(F.sum("weight").over(before), F.lit(0))))
-    # the level falls no more once a source is not full: the first such level holds for all after it
-    w = w.withColumn("lam", F.min(F.when(F.col("most") > F.col("level") * F.col("weight"), F.struct((F.col("most") / F.col("weight")).alias("q"), "level"))).over(every)["level"])
-    full = F.col("lam").isNull() | (F.col("most") <= F.col("lam") * F.col("weight"))
-    return w.select("source", "n", "source_size", F.when(full, F.col("most")).otherwise(F.col("lam") * F.col("weight")).alias("target"))
+    order = F.col("source").asc_nulls_last()
+    per = sizes.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("source_size"))
+    per = materialise(per.repartitionByRange(order).withColumn("range", F.spark_partition_id()), "sources")
+    starts, before = [], 0
+    for r in per.groupBy("range").count().orderBy("range").collect():
+        starts.append((r["range"], before))
+        before += r["count"]
+    start = F.broadcast(per.sparkSession.createDataFrame(starts, "range int, before long"))
+    nth = F.col("before") + F.row_number().over(Window.partitionBy("range").orderBy(order)) - 1
+    w = materialise(per.join(start, "range").withColumn("weight", nth % 3 + 1).withColumn("most", cap * F.col("source_size")).drop("range", "before"), "weights")
+    full, n_full, level = F.lit(False), -1, 0.0
+    while True:
+        got = w.agg(F.sum("source_size").alias("total"), F.count_if(full).alias("n"), F.sum(F.when(full, F.col("most"))).alias("most"), F.sum(F.when(~full, F.col("weight"))).alias("weights")).first()
+        if got.n == n_full or not got.weights:
+            break
+        n_full, level = got.n, (got.total - (got.most or 0)) / got.weights
+        full = F.col("most") <= level * F.col("weight")
+    return w.select("source", "n", "source_size", F.when(full, F.col("most").cast("double")).otherwise(level * F.col("weight")).alias("target"))
 
 
 def flight(prob: np.ndarray, costs: np.ndarray, rng: np.random.Generator, leave: int = 0) -> np.ndarray:

@@ -155,6 +155,22 @@ def test_targets_by_refilling(spark, seed):
     assert all(abs(got[s] - want[s]) < 1e-6 * max(1, want[s]) for s in sizes)
 
 
+def test_targets_of_many_sources(spark):
+    rng = np.random.default_rng(8)
+    sizes = {f"host{k}": int(10 ** rng.uniform(0, 7)) for k in range(3000)} | {None: 5_000_000, "": 0}
+    df = spark.createDataFrame([(s, x // 2) for s, x in sizes.items()] + [(s, x - x // 2) for s, x in sizes.items()], "source string, size long").repartition(6)
+    out = cm.source_targets(df)
+    got, want = {r.source: r for r in out.collect()}, fill(sizes)
+    assert all(abs(got[s].target - want[s]) < 1e-9 * max(1, want[s]) and got[s].source_size == sizes[s] and got[s].n == 2 for s in sizes)
+    assert abs(sum(r.target for r in got.values()) / sum(sizes.values()) - 1) < 1e-9
+
+
+def test_targets_where_nothing_has_words(spark):
+    rows = cm.source_targets(spark.createDataFrame([("a", 0), (None, 0), ("b", 0)], "source string, size long")).collect()
+    assert sorted((r.source or "", r.target) for r in rows) == [("", 0.0), ("a", 0.0), ("b", 0.0)]
+    assert cm.source_targets(spark.createDataFrame([], "source string, size long")).collect() == []
+
+
 def test_flight_keeps_totals():
     rng = np.random.default_rng(1)
     sizes = rng.integers(1, 500, 400).astype(float)
