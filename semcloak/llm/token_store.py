@@ -43,7 +43,7 @@ BLOCK_TOKENS = 1 << 18
 SEGMENT_TOKENS = 1 << 22
 CHECKPOINT_STEPS = 64
 #: Characters of a text that place it among rows of the same id.
-PLACE = 64
+PLACE = 16
 _LOW = np.uint64(1 << 31)
 _U = np.uint64
 #: Words, and pieces of words, that a worker remembers.
