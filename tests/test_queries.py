@@ -1,5 +1,7 @@
 """Every registered query of the engine against its DuckDB oracle on the smallest tables."""
 
+from pathlib import Path
+
 import duckdb
 import pytest
 
@@ -34,3 +36,14 @@ def test_query(spark, con, name):
     mine = sorted([tuple(plain(r[c]) for c in cols) for r in rows], key=str)
     theirs = sorted([tuple(plain(r[rel.columns.index(c)]) for c in cols) for r in rel.fetchall()], key=str)
     assert mine == theirs
+
+
+#: A given table that Spark's tasks read for a query.
+READS = {
+    "h1_hilbert": "lineitem",
+}
+
+
+@pytest.mark.parametrize("name", READS)
+def test_query_reads_a_given_table(spark, name):
+    assert f"{READS[name]}.parquet" in {Path(f).name for f in registry.queries()[name](spark, SF).inputFiles()}
