@@ -41,6 +41,7 @@ def test_query(spark, con, name):
 #: A given table that Spark's tasks read for a query.
 READS = {
     "h1_hilbert": "lineitem",
+    "h2_hilbert_inverse": "orders",
 }
 
 
