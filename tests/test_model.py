@@ -269,6 +269,11 @@ def test_curve_columns(spark):
         assert tuple(curve_adjacency(spark, n).first()) == (n * n - 1, 0)
 
 
+def test_steps_of_the_curve_between_given_cells(spark):
+    some = spark.createDataFrame([(0, 0), (1, 0), (1, 1), (None, 0), (2, 2), (3, 3), (2, None)], "gx long, gy long")
+    assert tuple(curve_adjacency(spark, 4, cells=some).first()) == (2, 0)
+
+
 def test_sensitivity_cases(spark):
     cells = spark.createDataFrame([(0, 0, 1, "a"), (1, 0, 0, None), (2, 0, 1, None), (3, 0, 0, "a")], "gx long, gy long, mass long, ftype string")
     regions = spark.createDataFrame([(1, 0, 0), (2, 0, 0), (2, 2, 0), (3, 3, 0), (4, 9, 9)], "region_id long, gx long, gy long")

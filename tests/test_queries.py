@@ -42,6 +42,7 @@ def test_query(spark, con, name):
 READS = {
     "h1_hilbert": "lineitem",
     "h2_hilbert_inverse": "orders",
+    "h3_adjacency": "lineitem",
 }
 
 
