@@ -43,6 +43,7 @@ READS = {
     "h1_hilbert": "lineitem",
     "h2_hilbert_inverse": "orders",
     "h3_adjacency": "lineitem",
+    "m15_adjacent": "lineitem",
 }
 
 
