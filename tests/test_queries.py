@@ -44,6 +44,7 @@ READS = {
     "h2_hilbert_inverse": "orders",
     "h3_adjacency": "lineitem",
     "m15_adjacent": "lineitem",
+    "m16_merge": "lineitem",
 }
 
 
