@@ -214,6 +214,15 @@ def test_random_places_are_disjoint_and_seeded(spark):
     assert ft.overlapping_cells(ft.rasterise(a)).count() == 0
 
 
+def test_random_places_among_given_cells(spark):
+    cells = spark.range(32 * 32).select((F.col("id") % 32).alias("gx"), F.floor(F.col("id") / 32).alias("gy")).where("gx < 20 AND gx + gy > 8")
+    want = ft.random_squares(32, 12, 3, 5, {(r.gx, r.gy) for r in cells.collect()})
+    for given in (cells, cells.unionByName(cells.select((F.col("gx") + 64).alias("gx"), "gy")).unionByName(cells)):
+        got = ft.random_features_among(given, 32, 12, 3, 5).collect()
+        assert [tuple(r)[2:] for r in got] == want and [r.feature_id for r in got] == list(range(12))
+    assert ft.random_features_among(cells.where("gx < 2"), 32, 12, 3, 5).collect() == []
+
+
 def test_map_files(spark, tmp_path):
     m = one_map(spark, SF2)
     mf.write_maps(m, f"{tmp_path}/m", 1)

@@ -45,6 +45,7 @@ READS = {
     "h3_adjacency": "lineitem",
     "m15_adjacent": "lineitem",
     "m16_merge": "lineitem",
+    "q1_random": "lineitem",
 }
 
 
