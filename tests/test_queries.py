@@ -46,6 +46,7 @@ READS = {
     "m15_adjacent": "lineitem",
     "m16_merge": "lineitem",
     "q1_random": "lineitem",
+    "c12_overlap": "events",
 }
 
 
