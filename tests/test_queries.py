@@ -47,6 +47,7 @@ READS = {
     "m16_merge": "lineitem",
     "q1_random": "lineitem",
     "c12_overlap": "events",
+    "src_grid": "events",
 }
 
 
