@@ -48,6 +48,7 @@ READS = {
     "q1_random": "lineitem",
     "c12_overlap": "events",
     "src_grid": "events",
+    "src_grid_curve": "events",
 }
 
 
