@@ -49,6 +49,7 @@ READS = {
     "c12_overlap": "events",
     "src_grid": "events",
     "src_grid_curve": "events",
+    "u1_hilbert_sql": "lineitem",
 }
 
 
