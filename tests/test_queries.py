@@ -50,6 +50,7 @@ READS = {
     "src_grid": "events",
     "src_grid_curve": "events",
     "u1_hilbert_sql": "lineitem",
+    "w11": "events",
 }
 
 
