@@ -51,6 +51,7 @@ READS = {
     "src_grid_curve": "events",
     "u1_hilbert_sql": "lineitem",
     "w11": "events",
+    "w12": "lineitem",
 }
 
 
