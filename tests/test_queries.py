@@ -38,6 +38,20 @@ def test_query(spark, con, name):
     assert mine == theirs
 
 
+def test_rows_without_supplier_and_outside_the_grid(spark, tmp_path):
+    """Null is no mover; days before the first column's begin that divide to 0 are in it; the highest price lies above the last row."""
+    con = duckdb.connect()
+    odd = "l_orderkey % 3 = 0"
+    con.execute(f"COPY (SELECT * REPLACE (CASE WHEN {odd} THEN NULL ELSE l_suppkey END AS l_suppkey, CASE WHEN l_orderkey % 7 = 0 THEN TIMESTAMP '1994-12-20' WHEN l_orderkey % 17 = 0 THEN TIMESTAMP '2003-01-01' ELSE l_shipdate END AS l_shipdate, CASE WHEN l_orderkey % 11 = 0 THEN 105000.0 WHEN l_orderkey % 34 = 0 THEN NULL ELSE l_extendedprice END AS l_extendedprice) FROM '{SF}/lineitem.parquet') TO '{tmp_path}/lineitem.parquet' (FORMAT parquet)")
+    con.execute(f"COPY (FROM '{SF}/part.parquet') TO '{tmp_path}/part.parquet' (FORMAT parquet)")
+    for t in ("lineitem", "part"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet'")
+    for name in ("cg_lineitem", "p5_observed_lineitem"):
+        rel = con.sql(registry.oracle_sql()[name])
+        rows = registry.queries()[name](spark, str(tmp_path)).select(*rel.columns).collect()
+        assert sorted(map(tuple, rows), key=str) == sorted(rel.fetchall(), key=str)
+
+
 #: A given table that Spark's tasks read for a query.
 READS = {
     "h1_hilbert": "lineitem",
